@@ -38,7 +38,13 @@ _DOTTED = re.compile(r"[0-9]++(?:\.[0-9]++)*+")
 _CARD = re.compile(r"[0-9](?:[ -]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][ ().0-9-]+[0-9]")
 _DIGIT = re.compile(r"[0-9]")
-_RUN = re.compile(r"\(?[0-9]+(?:[ ().-]{1,3}[0-9]+)*")
+#: Candidate segments outside the base spans: a phone with its country code, four groups of four, a plain or dotted run.
+_RUN = re.compile(
+    r"\+[0-9]{1,3}[ .-]?\(?[0-9]{2,4}\)?(?:[ .-][0-9]{2,4}){1,3}(?![0-9])"
+    r"|(?<![0-9])[0-9]{4}(?:[ -]?[0-9]{4}){3}(?![0-9])"
+    r"|\(?[0-9]{3}\)?[ .-][0-9]{3}[ .-][0-9]{4}(?![0-9])"
+    r"|[0-9]+(?:[.-][0-9]+)*"
+)
 _AT = re.compile(r"[^\s@,;<>\"]+@[^\s@,;<>\"]+")
 _LUHN2 = (0, 2, 4, 6, 8, 1, 3, 5, 7, 9)
 
