@@ -1,8 +1,8 @@
 """Queries and oracle SQL of the training-data operators."""
 
-from . import pii
+from . import pii, simhash_bk
 
-MODULES = (pii,)
+MODULES = (pii, simhash_bk)
 
 
 def queries() -> dict:
