@@ -1,8 +1,8 @@
 """Queries and oracle SQL of the training-data operators."""
 
-from . import pii, simhash_bk
+from . import imatch, pii, simhash_bk
 
-MODULES = (pii, simhash_bk)
+MODULES = (pii, simhash_bk, imatch)
 
 
 def queries() -> dict:
