@@ -270,13 +270,11 @@ def redact(text: str, spans: list[tuple[int, int, int]]) -> str:
 
 def train(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", train_rows: int = TRAIN_ROWS) -> dict[str, np.ndarray]:
     """Weights from the `train_rows` documents with the least hash among those that hold a digit or '@'."""
-    rows = (
-        docs.select(F.xxhash64(F.col(id_col)).alias("h"), F.substring(F.col(text_col), 1, 20000).alias("t"))
-        .where(F.col("t").rlike("[0-9@]"))
-        .orderBy("h", "t")
-        .limit(train_rows)
-        .collect()
-    )
+    cand = docs.select(F.xxhash64(F.col(id_col)).alias("h"), F.col(text_col).alias("t")).where(F.col("t").rlike("[0-9@]"))
+    last = cand.select("h").orderBy("h").limit(train_rows).agg(F.max("h")).first()[0]  # only hashes go to the driver here
+    if last is None:
+        return fit([])
+    rows = cand.where(F.col("h") <= last).select("h", F.substring("t", 1, 20000).alias("t")).orderBy("h", "t").limit(train_rows).collect()
     return fit([r["t"] for r in rows])
 
 
