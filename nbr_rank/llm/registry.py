@@ -1,8 +1,8 @@
 """Queries and oracle SQL of the training-data operators."""
 
-from . import imatch, pii, simhash_bk
+from . import html_text, imatch, pii, simhash_bk, warc
 
-MODULES = (pii, simhash_bk, imatch)
+MODULES = (pii, simhash_bk, html_text, warc, imatch)
 
 
 def queries() -> dict:
