@@ -1,8 +1,8 @@
 """Queries and oracle SQL of the training-data operators."""
 
-from . import html_text, imatch, pii, simhash_bk, warc
+from . import html_text, imatch, pii, simhash_bk, spm, warc
 
-MODULES = (pii, simhash_bk, html_text, warc, imatch)
+MODULES = (pii, simhash_bk, html_text, warc, imatch, spm)
 
 
 def queries() -> dict:
