@@ -1,8 +1,8 @@
 """Queries and oracle SQL of the training-data operators."""
 
-from . import html_text, imatch, pii, simhash_bk, spm, toxicity, warc
+from . import decontam, html_text, imatch, pii, simhash_bk, spm, toxicity, warc
 
-MODULES = (toxicity, pii, simhash_bk, html_text, warc, imatch, spm)
+MODULES = (toxicity, pii, decontam, simhash_bk, html_text, warc, imatch, spm)
 
 
 def queries() -> dict:
