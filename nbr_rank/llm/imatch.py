@@ -34,38 +34,100 @@ PER_RATE = 24
 LEAST_TERMS = 4
 LEAST_SUBSETS = 4
 FLUSH_TERMS = 500_000
+CANDIDATES = 2_000_000
 
 
 def terms(text: bytes) -> set[bytes]:
     return set(text.lower().split())
 
 
-def document_frequency(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """term (binary), df: exact over all documents; tasks add up their own documents first."""
+def _counted(docs: DataFrame, text_col: str, schema: str, make) -> DataFrame:
+    """Rows of make(counter, documents) for every chunk of a task's documents; a chunk ends at FLUSH_TERMS terms."""
 
     def run(batches):
         df: Counter = Counter()
-
-        def out():
-            return pa.RecordBatch.from_arrays([pa.array(list(df), pa.binary()), pa.array(list(df.values()), pa.int64())], names=["term", "n"])
-
+        n = 0
         for b in batches:
             for t in b.column(0).to_pylist():
                 df.update(terms(t or b""))
+                n += 1
                 if len(df) > FLUSH_TERMS:
-                    yield out()
-                    df.clear()
-        yield out()
+                    yield make(df, n)
+                    df, n = Counter(), 0
+        yield make(df, n)
+
+    return docs.select(F.col(text_col).cast("binary")).mapInArrow(run, schema)
+
+
+def document_frequency(docs: DataFrame, text_col: str = "text") -> DataFrame:
+    """term (binary), df: exact over all documents; tasks add up their own documents first."""
+
+    def make(df, _):
+        return pa.RecordBatch.from_arrays([pa.array(list(df), pa.binary()), pa.array(list(df.values()), pa.int64())], names=["term", "n"])
+
+    return _counted(docs, text_col, "term binary, n long", make).groupBy("term").agg(F.sum("n").alias("df"))
+
+
+def frequent_terms(docs: DataFrame, low: float, n: int, text_col: str = "text", most: int = CANDIDATES) -> DataFrame:
+    """term, df of the terms in at least low * n documents, exact.
+
+    A term over the share in all documents is over it in some chunk of them: those candidates are few, and a second
+    pass counts nothing else. With more than `most` candidates all terms are counted instead.
+    """
+
+    def make(df, own):
+        found = [t for t, k in df.items() if k >= low * own]
+        return pa.RecordBatch.from_arrays([pa.array(found, pa.binary())], names=["term"])
+
+    candidates = _counted(docs, text_col, "term binary", make).distinct().limit(most + 1).toArrow().column(0).to_pylist()
+    if len(candidates) > most:
+        return document_frequency(docs, text_col).where(F.col("df") >= low * n)
+    candidates.sort()
+    shared = docs.sparkSession.sparkContext.broadcast(candidates)
+
+    def count(batches):
+        index = {t: i for i, t in enumerate(shared.value)}
+        df = np.zeros(len(index), np.int64)
+        for b in batches:
+            for t in b.column(0).to_pylist():
+                df[[index[w] for w in terms(t or b"") if w in index]] += 1
+        at = np.flatnonzero(df)
+        yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(df[at])], names=["i", "n"])
+
+    counts = docs.select(F.col(text_col).cast("binary")).mapInArrow(count, "i int, n long").groupBy("i").agg(F.sum("n").alias("df")).where(F.col("df") >= low * n)
+    rows = counts.toArrow().to_pydict()
+    return docs.sparkSession.createDataFrame(pa.table({"term": pa.array([candidates[i] for i in rows["i"]], pa.binary()), "df": pa.array(rows["df"], pa.int64())}))
+
+
+class Lexicon:
+    """The band's terms with their hashes and subset memberships, in arrays."""
+
+    def __init__(self, state: tuple):
+        self.terms, self.hash, self.start, self.subset = state
+        self.index: dict[bytes, int] = {}
+
+    @classmethod
+    def of(cls, found: list[bytes]) -> "Lexicon":
+        found = sorted(found)
+        h = np.array([xxhash.xxh64_intdigest(t, 0) for t in found], np.uint64)
+        member = subsets(h)
+        return cls((found, h, np.r_[0, np.cumsum(member.sum(1, dtype=np.int64))], np.nonzero(member)[1].astype(np.int16)))
+
+    def state(self) -> tuple:
+        """Plain values, to be broadcast."""
+        return self.terms, self.hash, self.start, self.subset
 
-    return docs.select(F.col(text_col).cast("binary")).mapInArrow(run, "term binary, n long").groupBy("term").agg(F.sum("n").alias("df"))
+    def lookup(self) -> dict[bytes, int]:
+        if not self.index:
+            self.index = {t: i for i, t in enumerate(self.terms)}
+        return self.index
 
 
-def lexicon(docs: DataFrame, low: float = LOW, high: float = HIGH, text_col: str = "text") -> dict[bytes, int]:
-    """Terms of the band with their hashes. At most mean distinct terms / low entries."""
+def lexicon(docs: DataFrame, low: float = LOW, high: float = HIGH, text_col: str = "text") -> Lexicon:
+    """Terms of the band. At most mean distinct terms / low entries."""
     n = docs.count()
-    rows = document_frequency(docs, text_col).where(F.col("df").between(low * n, max(high * n, 2))).select("term").toArrow()
-    found = rows.column(0).to_pylist()
-    return dict(zip(found, map(xxhash.xxh64_intdigest, found, repeat(0)), strict=True))
+    rows = frequent_terms(docs, low, n, text_col).where(F.col("df") <= max(high * n, 2)).select("term").toArrow()
+    return Lexicon.of([bytes(t) for t in rows.column(0).to_pylist()])
 
 
 def _spread(h: np.ndarray, step: int) -> np.ndarray:
@@ -88,18 +150,24 @@ def subsets(h: np.ndarray) -> np.ndarray:
     return np.concatenate(cols, axis=1)
 
 
-def sketch(text: bytes, lex: dict[bytes, int]) -> np.ndarray:
+def sketch(text: bytes, lex: Lexicon) -> np.ndarray:
     """One 16-bit hash per subset (0: no term of it), then that of all terms taken."""
     words = terms(text)
-    h = [lex[w] for w in words if w in lex]
-    if len(h) < LEAST_TERMS:
-        h = [xxhash.xxh64_intdigest(w, 0) for w in words]
-    h = np.array(sorted(h), np.uint64)
-    m = subsets(h)
-    sig = (m * _spread(h, 99)[:, None]).sum(0, dtype=np.uint64) if len(h) else np.zeros(m.shape[1], np.uint64)
-    has = m.any(0)
-    sig = np.append(np.where(has, _spread(sig, 7) % np.uint64(65535) + np.uint64(1), np.uint64(0)), _spread(h, 98).sum(dtype=np.uint64) >> np.uint64(48))
-    return sig.astype(np.uint16)
+    index = lex.lookup()
+    at = np.array(sorted(index[w] for w in words if w in index), np.int64)
+    if len(at) < LEAST_TERMS:
+        h = np.array(sorted(xxhash.xxh64_intdigest(w, 0) for w in words), np.uint64)
+        row, subset = np.nonzero(subsets(h))
+        weight = _spread(h, 99)[row]
+    else:
+        h = lex.hash[at]
+        lo, n = lex.start[at], lex.start[at + 1] - lex.start[at]
+        subset = lex.subset[np.repeat(lo - np.r_[0, np.cumsum(n)[:-1]], n) + np.arange(int(n.sum()))]
+        weight = np.repeat(_spread(h, 99), n)
+    sig = np.zeros(len(RATES) * PER_RATE, np.uint64)
+    np.add.at(sig, subset, weight)  # a sum over distinct sorted terms: order-free, so equal sets have equal hashes
+    sig = np.where(sig != 0, _spread(sig, 7) % np.uint64(65535) + np.uint64(1), np.uint64(0))
+    return np.append(sig, _spread(h, 98).sum(dtype=np.uint64) >> np.uint64(48)).astype(np.uint16)
 
 
 def likeness(a: np.ndarray, b: np.ndarray) -> float:
@@ -120,14 +188,15 @@ def render(sig: np.ndarray) -> str:
     return sig.astype(">u2").tobytes().hex()
 
 
-def fingerprints(docs: DataFrame, lex: dict[bytes, int], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def fingerprints(docs: DataFrame, lex: Lexicon, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, fingerprint."""
-    shared = docs.sparkSession.sparkContext.broadcast(lex)
+    shared = docs.sparkSession.sparkContext.broadcast(lex.state())
 
     def run(batches):
+        lex = Lexicon(shared.value)
         for b in batches:
             yield pa.RecordBatch.from_arrays(
-                [b.column(0), pa.array([render(sketch(t or b"", shared.value)) for t in b.column(1).to_pylist()], pa.string())], names=["doc_id", "fingerprint"]
+                [b.column(0), pa.array([render(sketch(t or b"", lex)) for t in b.column(1).to_pylist()], pa.string())], names=["doc_id", "fingerprint"]
             )
 
     return docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("binary")).mapInArrow(run, "doc_id long, fingerprint string")
@@ -156,12 +225,13 @@ def in_order(docs: DataFrame, id_col: str, text_col: str, parts: int) -> DataFra
 SCHEMA = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
 
 
-def edited_likeness(docs: DataFrame, lex: dict[bytes, int], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def edited_likeness(docs: DataFrame, lex: Lexicon, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Fingerprints of each text and of its edited form (last quarter replaced by the head of the next document)."""
     spark = docs.sparkSession
-    shared = spark.sparkContext.broadcast(lex)
+    shared = spark.sparkContext.broadcast(lex.state())
 
     def run(batches):
+        lex = Lexicon(shared.value)
         last = None  # bucket, id, text, sketch
         done = None  # the bucket whose carry row is past
         rows: list[tuple] = []
@@ -170,14 +240,14 @@ def edited_likeness(docs: DataFrame, lex: dict[bytes, int], id_col: str = "doc_i
             _, i, t, s = doc
             k = len(t) // 4
             edited = t[: len(t) - k] + nxt[2][:k]
-            e = sketch(edited.encode("utf-8", "surrogatepass"), shared.value) if k else s
+            e = sketch(edited.encode("utf-8", "surrogatepass"), lex) if k else s
             return i, len(t), hashlib.sha256(edited.encode("utf-8", "surrogatepass")).hexdigest(), render(s), render(e), likeness(s, e), likeness(s, nxt[3])
 
         for b in batches:
             for bucket, carry, i, t in zip(*(c.to_pylist() for c in b.columns), strict=True):
                 if carry and bucket == done:
                     continue
-                doc = (bucket, i, t, sketch(t.encode("utf-8", "surrogatepass"), shared.value))
+                doc = (bucket, i, t, sketch(t.encode("utf-8", "surrogatepass"), lex))
                 if last is not None:
                     rows.append(pair(last, doc))
                 last = None if carry else doc
@@ -187,7 +257,7 @@ def edited_likeness(docs: DataFrame, lex: dict[bytes, int], id_col: str = "doc_i
                 yield pa.RecordBatch.from_arrays([pa.array(c) for c in map(list, zip(*rows, strict=True))], schema=SHAPE)
                 rows.clear()
 
-    return in_order(docs, id_col, text_col, shuffle_partitions(spark)).mapInArrow(run, SCHEMA)
+    return in_order(docs, id_col, text_col, 3 * shuffle_partitions(spark)).mapInArrow(run, SCHEMA)
 
 
 SHAPE = pa.schema(
