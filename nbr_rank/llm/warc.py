@@ -30,7 +30,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import shared_dir, shuffle_partitions, table
+from .common import shared_dir, table
 
 # Fixed values of the archive format.
 DICT_MAGIC = 0x184D2A5D
@@ -259,7 +259,7 @@ def write_archives(pages: DataFrame, folder: str, archive_bytes: int = ARCHIVE_B
             yield flush()
 
     spark = pages.sparkSession
-    ordered = marked(pages).repartition(shuffle_partitions(spark), F.xxhash64("page_id", "sha1")).sortWithinPartitions("page_id", "sha1", "url")
+    ordered = marked(pages).sortWithinPartitions("page_id", "sha1", "url")  # a rerun task writes the same archives
     found = ordered.mapInArrow(run, "name string, records long").collect()  # names only: one per archive
     return spark.createDataFrame(found, "name string, records long")
 
