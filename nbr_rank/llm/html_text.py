@@ -13,7 +13,6 @@ table gives an empty result; only page_id, url and html are read.
 from __future__ import annotations
 
 import re
-from functools import lru_cache
 from html import unescape
 
 import numpy as np
@@ -192,7 +191,6 @@ def grow(x: np.ndarray, y: np.ndarray, depth: int = 8):
     return j, t, grow(x[left], y[left], depth - 1), grow(x[~left], y[~left], depth - 1)
 
 
-@lru_cache(maxsize=1)
 def trained():
     """The tree of the labelled pages."""
     x, y = [], []
@@ -212,8 +210,8 @@ def keep(tree, row: tuple[float, ...]) -> int:
     return tree
 
 
-def main_text(html: str, tree=None) -> str:
-    tree = trained() if tree is None else tree
+def main_text(html: str, tree) -> str:
+    """The kept blocks of a page, one a line."""
     found = blocks(html)
     return "\n".join(b[0] for b, row in zip(found, features(found), strict=True) if keep(tree, row))
 
