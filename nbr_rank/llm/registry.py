@@ -1,8 +1,8 @@
 """Queries and oracle SQL of the training-data operators."""
 
-from . import decontam, html_text, imatch, pii, simhash_bk, spm, suffix_dedup, toxicity, warc
+from . import ctw, decontam, html_text, imatch, pii, simhash_bk, spm, suffix_dedup, toxicity, warc
 
-MODULES = (toxicity, pii, decontam, simhash_bk, suffix_dedup, html_text, warc, imatch, spm)
+MODULES = (toxicity, pii, decontam, simhash_bk, ctw, suffix_dedup, html_text, warc, imatch, spm)
 
 
 def queries() -> dict:
