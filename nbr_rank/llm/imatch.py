@@ -212,10 +212,8 @@ def in_order(docs: DataFrame, id_col: str, text_col: str, parts: int) -> DataFra
     bucket = F.expr(f"size(filter(array({', '.join(f'{e}L' for e in edges if e > -(2**63))}), e -> key >= e))") if [e for e in edges if e > -(2**63)] else F.lit(0)
     d = d.withColumn("bucket", bucket)
     firsts = sorted((r["bucket"], r["k"]) for r in d.groupBy("bucket").agg(F.min("key").alias("k")).collect())
-    carry = F.lit(None).cast("int")
-    for i, (_, k) in enumerate(firsts):
-        carry = F.when(F.col("key") == k, F.lit(firsts[i - 1][0])).otherwise(carry)
-    d = d.withColumn("to", carry)
+    heads = [(k, firsts[i - 1][0]) for i, (_, k) in enumerate(firsts)]  # one row per bucket
+    d = d.join(F.broadcast(docs.sparkSession.createDataFrame(heads, "key long, to int")), "key", "left")
     one = lambda b, c: F.struct(F.col(b).alias("bucket"), F.lit(c).alias("carry"))
     d = d.withColumn("at", F.explode(F.when(F.col("to").isNull(), F.array(one("bucket", 0))).otherwise(F.array(one("bucket", 0), one("to", 1)))))
     d = d.select("at.bucket", "at.carry", "key", "doc_id", "text")
