@@ -503,7 +503,7 @@ def monte_carlo(spark, sf):
 query("monte_carlo_tight", f"WITH RECURSIVE {O.graph('next_part', 3)}, {O.push('false', 0)}, {O.replay(O.NEED)}, {O.ANSWER} {_SCORES}")(lambda spark, sf: _answer(baselines.monte_carlo(graph_of(spark, sf, "next_part"), T.random_sources(graph_of(spark, sf, "next_part").nodes, 3), CFG, tight=True)))
 query("push_walk_global", f"WITH RECURSIVE {_s_with(_LOOSE_W, 'next_user', 3)}, {O.push(f'residue > deg * {_R}', 30)}, {O.replay(O.NEED)}, {O.ANSWER} {_SCORES}")(lambda spark, sf: _answer(baselines.global_push_walk(graph_of(spark, sf, "next_user"), T.random_sources(graph_of(spark, sf, "next_user").nodes, 3), CFG)))
 _RT = "(SELECT eps / sqrt(m) FROM params) * sqrt(0.16 / src_deg / (SELECT a * lf FROM params))"
-query("push_walk_global_tight", f"WITH RECURSIVE {O.graph('customer_part', 3)}, {O.push(f'residue > deg * {_RT}', 16)}, {O.replay(O.NEED)}, {O.ANSWER} {_SCORES}")(lambda spark, sf: _answer(baselines.global_push_walk(graph_of(spark, sf, "customer_part"), T.random_sources(graph_of(spark, sf, "customer_part").nodes, 3), CFG, tight=True)))
+query("push_walk_global_tight", f"WITH RECURSIVE {O.graph('customer_part', 3)}, {O.push(f'residue > deg * {_RT}', 48)}, {O.replay(O.NEED)}, {O.ANSWER} {_SCORES}")(lambda spark, sf: _answer(baselines.global_push_walk(graph_of(spark, sf, "customer_part"), T.random_sources(graph_of(spark, sf, "customer_part").nodes, 3), CFG, tight=True)))
 
 
 def _base(name: str, graph: str, run):

@@ -9,6 +9,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..config import RankConfig
+from ..plans import kernel
 from ..session import stored
 from .graph import Graph
 
@@ -17,6 +18,8 @@ ARMS = ("ppr", "affinity", "pagerank", "degree", "proximity")
 
 def global_pagerank(g: Graph, cfg: RankConfig, tol: float = 1e-9, rounds_per_job: int = 6) -> DataFrame:
     """id, score: stop distribution of walks from a uniform start; dangling nodes absorb."""
+    if g.small:
+        return kernel.pagerank(g, cfg, tol)
     rounds = math.ceil(math.log(tol) / math.log(1 - cfg.alpha))
     adj = F.broadcast(g.adjacency) if g.small else g.adjacency
     state = g.nodes.select(F.col("id").alias("node"), F.lit(1.0 / g.n).alias("f"), F.lit(0.0).alias("score"))

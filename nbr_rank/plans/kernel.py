@@ -99,3 +99,26 @@ def truth(sources: DataFrame, g: Graph, cfg: RankConfig, tol: float = 1e-9) -> D
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(len(seen), src)), pa.array(csr.ids[seen]), pa.array(pi[seen])], names=["src", "dst", "pi"])
 
     return sources.select("src").distinct().mapInArrow(run, "src long, dst long, pi double")
+
+
+def pagerank(g: Graph, cfg: RankConfig, tol: float = 1e-9) -> DataFrame:
+    """id, score of walks from a uniform start, in one task over the arrays of a graph of checked size."""
+    spark = g.edges.sparkSession
+    shared = spark.sparkContext.broadcast(Csr.of(g).parts())
+    alpha = cfg.alpha
+
+    def run(batches):
+        for _ in batches:
+            pass
+        csr = Csr(*shared.value)
+        n = len(csr.ids)
+        owner = np.repeat(np.arange(n), csr.deg)
+        share = np.repeat(1 / np.maximum(csr.deg, 1), csr.deg)
+        f, pi, left = np.full(n, 1 / max(n, 1)), np.zeros(n), 1.0
+        while left > tol:
+            pi += np.where(csr.deg == 0, f, alpha * f)
+            f = np.bincount(csr.nbr, f[owner] * share, n) * (1 - alpha)
+            left *= 1 - alpha
+        yield pa.RecordBatch.from_arrays([pa.array(csr.ids), pa.array(pi)], names=["id", "score"])
+
+    return spark.range(1).coalesce(1).mapInArrow(run, "id long, score double")
