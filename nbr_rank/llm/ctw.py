@@ -302,10 +302,10 @@ def scored(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col
     below = total + SMOOTH * (kinds + 1)
 
     def score(left: pa.Table, right: pa.Table) -> pa.Table:
-        texts = [t.lower().split() for t in left.column("bytes").to_pylist()]
+        texts = left.column("bytes").to_pylist()
         words: set[bytes] = set()
-        for t in texts:
-            words.update(t)
+        for t in texts:  # split twice: the words of all texts at once are many times the texts
+            words.update(t.lower().split())
         index = {w: i for i, w in enumerate(sorted(words))}
         order = np.argsort(right.column("i").to_numpy())
         c = right.column("c").to_numpy()[order]
@@ -315,7 +315,8 @@ def scored(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col
         lb = np.log10((c + SMOOTH) / below)
         n, known_, base, own = [], [], [], []
         base_end = math.log10((ends + SMOOTH) / below)
-        for t in texts:
+        for text in texts:
+            t = text.lower().split()
             at = np.fromiter(map(index.__getitem__, t), np.int64, len(t))
             n.append(len(t) + 1)
             known_.append(int((c[at] > 0).sum()) + (1 if ends else 0))
