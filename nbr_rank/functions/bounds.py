@@ -11,8 +11,8 @@ from ..config import RankConfig
 
 
 def neighbor_floor(deg: Column, alpha: float) -> Column:
-    """Least score of an out-neighbour: one move to it, then a stop."""
-    return F.lit(alpha * (1 - alpha)) / deg
+    """Least score of an out-neighbour: one move to it, then a stop. A node without neighbours counts as degree 1."""
+    return F.lit(alpha * (1 - alpha)) / F.greatest(deg, F.lit(1))
 
 
 def _least(deg: Column, cfg: RankConfig) -> Column:
