@@ -256,7 +256,7 @@ def chunked(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     return got.select(F.pmod(F.xxhash64("doc_id", "bytes"), F.lit(n)).alias("chunk"), "doc_id", "bytes", "held_out")
 
 
-SCHEMA = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
+SCHEMA = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, bits_per_byte double"
 
 
 def scored(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -313,7 +313,7 @@ def scored(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col
         if len(c) != len(index):
             raise RuntimeError(f"a chunk has {len(index)} words, {len(c)} counted")
         lb = np.log10((c + SMOOTH) / below)
-        n, known_, base, own = [], [], [], []
+        n, known_, base, own, bits = [], [], [], [], []
         base_end = math.log10((ends + SMOOTH) / below)
         for text in texts:
             t = text.lower().split()
@@ -322,10 +322,11 @@ def scored(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col
             known_.append(int((c[at] > 0).sum()) + (1 if ends else 0))
             base.append(float(lb[at].sum()) + base_end)
             own.append(float(lp[at].sum()) + end_logp)
+            bits.append(-own[-1] * math.log2(10) / (sum(map(len, t)) + len(t) + 1))  # bytes coded: words, spaces, end
         k = len(texts)
         return pa.table(
-            [left.column("doc_id"), left.column("held_out"), pa.array(n, pa.int64()), pa.array(known_, pa.int64()), pa.array([total] * k, pa.int64()), pa.array(base, pa.float64()), pa.array(own, pa.float64())],
-            names=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"],
+            [left.column("doc_id"), left.column("held_out"), pa.array(n, pa.int64()), pa.array(known_, pa.int64()), pa.array([total] * k, pa.int64()), pa.array(base, pa.float64()), pa.array(own, pa.float64()), pa.array(bits, pa.float64())],
+            names=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "bits_per_byte"],
         )
 
     return rows.groupBy("chunk").cogroup(sent.groupBy("chunk")).applyInArrow(score, SCHEMA)
