@@ -1,8 +1,12 @@
-"""Every query of the engine by name, with its oracle SQL. Scores are rounded to 6 digits, counts are longs."""
+"""Every query of the engine by name, with its oracle SQL. Scores are rounded to 6 digits, counts are longs.
+
+Queries over a few random sources are replays for their SQL; `<name>_all` is the same query over all sources.
+"""
 
 from __future__ import annotations
 
 from collections.abc import Callable
+from contextvars import ContextVar
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -53,6 +57,27 @@ def oracle_sql() -> dict[str, str]:
     return dict(_SQL)
 
 
+_ALL = ContextVar("all_sources", default=False)
+
+
+def sources(g: G.Graph, k: int | None) -> DataFrame:
+    """k random sources; every node with an out-neighbour if k is None or an `_all` query is being built."""
+    return T.all_sources(g.nodes) if k is None or _ALL.get() else T.random_sources(g.nodes, k)
+
+
+def over_all(f: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
+    """The same query with every `sources` uncapped."""
+
+    def run(spark, sf):
+        mark = _ALL.set(True)
+        try:
+            return f(spark, sf)
+        finally:
+            _ALL.reset(mark)
+
+    return run
+
+
 def r6(c) -> F.Column:
     return F.round(c, 6)
 
@@ -60,7 +85,7 @@ def r6(c) -> F.Column:
 def _state(spark, sf, name, k=K, rule=None, slope=None, cfg=CFG):
     g = graph_of(spark, sf, name)
     c = cfg.filled(g.n)
-    s = T.random_sources(g.nodes, k)
+    s = sources(g, k)
     return g, c, s, methods.pushed_state(g, s, c, rule or push.adaptive(c), push.budget_of(c), slope if rule is not None else 1 / (F.lit(c.alpha) * F.col("w")))
 
 
@@ -130,7 +155,7 @@ def graph_giant_component(spark, sf):
 
 @query("sources_random", f"WITH {O.graph('customer_part', 20)} SELECT src FROM s")
 def sources_random(spark, sf):
-    return T.random_sources(graph_of(spark, sf, "customer_part").nodes, 20)
+    return sources(graph_of(spark, sf, "customer_part"), 20)
 
 
 @query("sources_inactive_customers", "SELECT o_custkey AS src FROM orders GROUP BY o_custkey HAVING max(o_orderdate) < TIMESTAMP '2001-01-01'")
@@ -209,7 +234,7 @@ def _shown(state):
 def push_one_round(spark, sf):
     g = graph_of(spark, sf, "customer_part")
     c = CFG.filled(g.n)
-    return _shown(push.push_round(push.start(T.random_sources(g.nodes, K), g, push.budget_of(c)), g, F.col("residue") > 0, c))
+    return _shown(push.push_round(push.start(sources(g, K), g, push.budget_of(c)), g, F.col("residue") > 0, c))
 
 
 for _g in ("customer_supplier", "customer_part", "next_part", "next_user", "page_links", "skewed"):
@@ -225,7 +250,7 @@ def adaptive_push_relational(spark, sf):
     """The same state by joins instead of the broadcast kernel."""
     g = graph_of(spark, sf, "customer_part")
     c = CFG.filled(g.n)
-    return _shown(push.run(push.start(T.random_sources(g.nodes, K), g, push.budget_of(c)), g, push.adaptive(c), c)[0])
+    return _shown(push.run(push.start(sources(g, K), g, push.budget_of(c)), g, push.adaptive(c), c)[0])
 
 
 @query("adaptive_frontier", f"{_P('customer_part', K, O.ADAPTIVE, 12)} SELECT count(*) AS n_left FROM state WHERE residue > deg / (0.2 * w)")
@@ -254,7 +279,7 @@ def global_push_cost(spark, sf):
 @query("forward_push_only", f"{_P('next_part', K, 'residue > deg * 0.0001', 40)} SELECT e.src, e.dst, round(coalesce(reserve, 0), 6) AS score FROM edges e JOIN s USING (src) LEFT JOIN state t ON t.src = e.src AND t.node = e.dst")
 def forward_push_only(spark, sf):
     g = graph_of(spark, sf, "next_part")
-    return baselines.forward_push_only(g, T.random_sources(g.nodes, K), 0.0001, CFG.filled(g.n)).select("src", "dst", r6("score").alias("score"))
+    return baselines.forward_push_only(g, sources(g, K), 0.0001, CFG.filled(g.n)).select("src", "dst", r6("score").alias("score"))
 
 
 @query("push_mass_check", f"{_P('customer_part', K, O.ADAPTIVE, 12)} SELECT src, round(sum(residue) + sum(reserve), 9) AS mass FROM state GROUP BY src")
@@ -277,7 +302,7 @@ def rule_ablation_cost(spark, sf):
     """Push cost and walks left under four push rules, on the same sources."""
     g = graph_of(spark, sf, "customer_part")
     c = CFG.filled(g.n)
-    s = T.random_sources(g.nodes, K)
+    s = sources(g, K)
     out = None
     for name, rule in (("never", push.never()), ("rounds_1", push.fixed_rounds(1)), ("rounds_2", push.fixed_rounds(2)), ("adaptive", push.adaptive(c))):
         st = methods.pushed_state(g, s, c, rule, push.budget_of(c), 1 / (F.lit(c.alpha) * F.col("w")) if name == "adaptive" else None)
@@ -297,7 +322,7 @@ SELECT target, node, round(residue, 9) AS residue, round(reserve, 9) AS reserve
 )
 def reverse_push_state(spark, sf):
     g = graph_of(spark, sf, "customer_part")
-    t = T.random_sources(g.nodes, 3).select(F.col("src").alias("target"), F.lit(0.01).alias("r_max"))
+    t = sources(g, 3).select(F.col("src").alias("target"), F.lit(0.01).alias("r_max"))
     return push.reverse_push(g, t, CFG.filled(g.n)).select("target", "node", F.round("residue", 9).alias("residue"), F.round("reserve", 9).alias("reserve"))
 
 
@@ -307,7 +332,7 @@ _NEED100 = "SELECT src, src AS start, 200 AS cnt, 1.0 / 200 AS credit FROM s"
 
 def _need100(spark, sf, name):
     g = graph_of(spark, sf, name)
-    return g, T.random_sources(g.nodes, 10).select(F.col("src").alias("start"), F.lit(0).cast("long").alias("lo"), F.lit(200).cast("long").alias("hi"))
+    return g, sources(g, 10).select(F.col("src").alias("start"), F.lit(0).cast("long").alias("lo"), F.lit(200).cast("long").alias("hi"))
 
 
 @query("walk_lengths", f"WITH RECURSIVE {O.graph('customer_part', 10)}, {O.replay(_NEED100)} SELECT CAST(steps AS BIGINT) AS steps, count(*) AS n_walks FROM ends GROUP BY steps")
@@ -362,7 +387,7 @@ def _answer(result):
 
 def _m7(spark, sf, name, k=K, **how):
     g = graph_of(spark, sf, name)
-    return g, methods.adaptive_one_hop(g, T.random_sources(g.nodes, k), CFG, **how)
+    return g, methods.adaptive_one_hop(g, sources(g, k), CFG, **how)
 
 
 query("one_hop_adaptive", _M7("customer_part", K, _SCORES))(lambda spark, sf: _answer(_m7(spark, sf, "customer_part")[1]))
@@ -385,13 +410,13 @@ _DELTA_W = "a * lf / (eps * eps * greatest(delta, alpha * (1 - alpha) / deg))"
 @query("one_hop_delta_pruned", f"WITH RECURSIVE {_s_with(_DELTA_W, 'part_copurchase', 3)}, {O.push(O.ADAPTIVE, 12)}, {O.replay(O.NEED)}, {O.ANSWER} {_SCORES}")
 def one_hop_delta_pruned(spark, sf):
     g = graph_of(spark, sf, "part_copurchase")
-    return _answer(methods.delta_pruned_one_hop(g, T.random_sources(g.nodes, 3), CFG))
+    return _answer(methods.delta_pruned_one_hop(g, sources(g, 3), CFG))
 
 
 @query("one_hop_generic_never", f"WITH RECURSIVE {O.graph('customer_part', 2)}, {O.push('false', 0)}, {O.replay(O.NEED)}, {O.ANSWER} {_SCORES}")
 def one_hop_generic_never(spark, sf):
     g = graph_of(spark, sf, "customer_part")
-    return _answer(baselines.monte_carlo(g, T.random_sources(g.nodes, 2), CFG, tight=True))
+    return _answer(baselines.monte_carlo(g, sources(g, 2), CFG, tight=True))
 
 
 @query("one_hop_single_source", _M7("customer_part", 2, "SELECT src, dst, round(sum(score), 6) AS score FROM (SELECT src, node AS dst, reserve AS score FROM state WHERE reserve > 0 UNION ALL SELECT src, dst, hit FROM hit) GROUP BY src, dst"))
@@ -407,7 +432,7 @@ def top_senders(spark, sf):
 
 @query("one_hop_reuse_none")
 def one_hop_reuse_none(spark, sf):
-    return _answer(_m7(spark, sf, "customer_part", 2, reuse="none")[1])
+    return _answer(_m7(spark, sf, "customer_part", None, reuse="none")[1])
 
 
 @query("one_hop_reuse_eager", _M7("next_user", 3, _SCORES))
@@ -444,7 +469,7 @@ def cover_matching(spark, sf):
 @query("cover_split_delta", f"WITH {O.graph('customer_supplier', 50)} SELECT e.src, bool_and(alpha * (1 - alpha) / d.deg >= 0.001) AS mirrorable FROM edges e JOIN s USING (src) JOIN nodes d ON d.id = e.dst, params GROUP BY e.src")
 def cover_split_delta(spark, sf):
     g = graph_of(spark, sf, "customer_supplier")
-    return cover.split_mirrorable(g, T.random_sources(g.nodes, 50), CFG.filled(g.n), 0.001)
+    return cover.split_mirrorable(g, sources(g, 50), CFG.filled(g.n), 0.001)
 
 
 @query(
@@ -468,13 +493,13 @@ def one_hop_cover_side(spark, sf):
 @query("one_hop_cover_matching")
 def one_hop_cover_matching(spark, sf):
     g = graph_of(spark, sf, "customer_supplier")
-    return _answer(methods.cover_one_hop(g, T.random_sources(g.nodes, 3), CFG.from_map({"rng": "xxhash"}), scope="needed"))
+    return _answer(methods.cover_one_hop(g, T.all_sources(g.nodes), CFG.from_map({"rng": "xxhash"})))
 
 
 @query("mirror_identity", f"WITH RECURSIVE {O.graph('customer_supplier', 2)}, {O.truth()} SELECT t.src, t.dst, round(t.pi * s.deg / d.deg, 6) AS mirrored FROM truth t JOIN s USING (src) JOIN nodes d ON d.id = t.dst JOIN edges e ON e.src = t.src AND e.dst = t.dst")
 def mirror_identity(spark, sf):
     g = graph_of(spark, sf, "customer_supplier")
-    t = baselines.power_iteration(g, T.random_sources(g.nodes, 2), CFG).withColumnRenamed("pi", "score")
+    t = baselines.power_iteration(g, sources(g, 2), CFG).withColumnRenamed("pi", "score")
     return estimate.mirror(t, g).select(F.col("dst").alias("src"), F.col("src").alias("dst"), r6("score").alias("mirrored"))
 
 
@@ -482,13 +507,13 @@ def mirror_identity(spark, sf):
 @query("power_iteration_one_hop", f"WITH RECURSIVE {O.graph('customer_part', 3)}, {O.truth()} SELECT t.src, t.dst, round(pi, 6) AS pi FROM truth t JOIN edges e ON e.src = t.src AND e.dst = t.dst")
 def power_iteration_one_hop(spark, sf):
     g = graph_of(spark, sf, "customer_part")
-    return baselines.power_iteration(g, T.random_sources(g.nodes, 3), CFG).select("src", "dst", r6("pi").alias("pi"))
+    return baselines.power_iteration(g, sources(g, 3), CFG).select("src", "dst", r6("pi").alias("pi"))
 
 
 @query("power_iteration_all_dangling", f"WITH RECURSIVE {O.graph('page_links', 5)}, {O.truth()} SELECT src, dst, round(pi, 6) AS pi FROM truth")
 def power_iteration_all_dangling(spark, sf):
     g = graph_of(spark, sf, "page_links")
-    return baselines.power_iteration(g, T.random_sources(g.nodes, 5), CFG, restrict=False).select("src", "dst", r6("pi").alias("pi"))
+    return baselines.power_iteration(g, sources(g, 5), CFG, restrict=False).select("src", "dst", r6("pi").alias("pi"))
 
 
 _LOOSE_W = "a * lf / (eps * eps * delta)"
@@ -497,17 +522,17 @@ _LOOSE_W = "a * lf / (eps * eps * delta)"
 @query("monte_carlo", f"WITH RECURSIVE {_s_with(_LOOSE_W, 'next_user', 3)}, {O.push('false', 0)}, {O.replay(O.NEED)}, {O.ANSWER} {_SCORES}")
 def monte_carlo(spark, sf):
     g = graph_of(spark, sf, "next_user")
-    return _answer(baselines.monte_carlo(g, T.random_sources(g.nodes, 3), CFG))
+    return _answer(baselines.monte_carlo(g, sources(g, 3), CFG))
 
 
-query("monte_carlo_tight", f"WITH RECURSIVE {O.graph('next_part', 3)}, {O.push('false', 0)}, {O.replay(O.NEED)}, {O.ANSWER} {_SCORES}")(lambda spark, sf: _answer(baselines.monte_carlo(graph_of(spark, sf, "next_part"), T.random_sources(graph_of(spark, sf, "next_part").nodes, 3), CFG, tight=True)))
-query("push_walk_global", f"WITH RECURSIVE {_s_with(_LOOSE_W, 'next_user', 3)}, {O.push(f'residue > deg * {_R}', 30)}, {O.replay(O.NEED)}, {O.ANSWER} {_SCORES}")(lambda spark, sf: _answer(baselines.global_push_walk(graph_of(spark, sf, "next_user"), T.random_sources(graph_of(spark, sf, "next_user").nodes, 3), CFG)))
+query("monte_carlo_tight", f"WITH RECURSIVE {O.graph('next_part', 3)}, {O.push('false', 0)}, {O.replay(O.NEED)}, {O.ANSWER} {_SCORES}")(lambda spark, sf: _answer(baselines.monte_carlo(graph_of(spark, sf, "next_part"), sources(graph_of(spark, sf, "next_part"), 3), CFG, tight=True)))
+query("push_walk_global", f"WITH RECURSIVE {_s_with(_LOOSE_W, 'next_user', 3)}, {O.push(f'residue > deg * {_R}', 30)}, {O.replay(O.NEED)}, {O.ANSWER} {_SCORES}")(lambda spark, sf: _answer(baselines.global_push_walk(graph_of(spark, sf, "next_user"), sources(graph_of(spark, sf, "next_user"), 3), CFG)))
 _RT = "(SELECT eps / sqrt(m) FROM params) * sqrt(0.16 / src_deg / (SELECT a * lf FROM params))"
-query("push_walk_global_tight", f"WITH RECURSIVE {O.graph('customer_part', 3)}, {O.push(f'residue > deg * {_RT}', 48)}, {O.replay(O.NEED)}, {O.ANSWER} {_SCORES}")(lambda spark, sf: _answer(baselines.global_push_walk(graph_of(spark, sf, "customer_part"), T.random_sources(graph_of(spark, sf, "customer_part").nodes, 3), CFG, tight=True)))
+query("push_walk_global_tight", f"WITH RECURSIVE {O.graph('customer_part', 3)}, {O.push(f'residue > deg * {_RT}', 48)}, {O.replay(O.NEED)}, {O.ANSWER} {_SCORES}")(lambda spark, sf: _answer(baselines.global_push_walk(graph_of(spark, sf, "customer_part"), sources(graph_of(spark, sf, "customer_part"), 3), CFG, tight=True)))
 
 
 def _base(name: str, graph: str, run):
-    query(name)(lambda spark, sf: run(graph_of(spark, sf, graph), T.random_sources(graph_of(spark, sf, graph).nodes, 2)).select("src", "dst", r6("score").alias("score")))
+    query(name)(lambda spark, sf: run(graph_of(spark, sf, graph), T.all_sources(graph_of(spark, sf, graph).nodes)).select("src", "dst", r6("score").alias("score")))
 
 
 _X = RankConfig()
@@ -522,7 +547,7 @@ _base("hub_indexed_tight", "next_user", lambda g, s: baselines.as_one_hop(g, s,
 @query("measure_floor_violations", f"WITH RECURSIVE {O.graph('customer_part', 3)}, {O.truth()} SELECT count(*) AS n_pairs, count(CASE WHEN pi < 0.16 / s.deg - 1e-9 THEN 1 END) AS n_below FROM truth t JOIN edges e ON e.src = t.src AND e.dst = t.dst JOIN s ON s.src = t.src")
 def measure_floor_violations(spark, sf):
     g = graph_of(spark, sf, "customer_part")
-    t = baselines.power_iteration(g, T.random_sources(g.nodes, 3), CFG).join(g.nodes.select(F.col("id").alias("src"), "deg"), "src")
+    t = baselines.power_iteration(g, sources(g, 3), CFG).join(g.nodes.select(F.col("id").alias("src"), "deg"), "src")
     return t.agg(F.count("*").alias("n_pairs"), F.count(F.when(F.col("pi") < 0.16 / F.col("deg") - 1e-9, 1)).alias("n_below"))
 
 
@@ -536,15 +561,15 @@ SELECT src, round(sum(pi / log2(r + 1)) / sum(pi / log2(b + 1)), 6) AS ndcg FROM
 def measure_ndcg(spark, sf):
     """NDCG of an order that knows the even neighbours only."""
     g = graph_of(spark, sf, "next_part")
-    t = stored(baselines.power_iteration(g, T.random_sources(g.nodes, 4), CFG).withColumn("pi", F.round("pi", 9)), "truth")
+    t = stored(baselines.power_iteration(g, sources(g, 4), CFG).withColumn("pi", F.round("pi", 9)), "truth")
     half = t.where("dst % 2 = 0").select("src", "dst", F.col("pi").alias("score"))
     return measures.ndcg(half, t).select("src", r6("ndcg").alias("ndcg"))
 
 
 @query("measure_ndcg_adaptive")
 def measure_ndcg_adaptive(spark, sf):
-    g, res = _m7(spark, sf, "customer_part", 10)
-    t = baselines.power_iteration(g, T.random_sources(g.nodes, 10), CFG)
+    g, res = _m7(spark, sf, "customer_part", None)
+    t = baselines.power_iteration(g, T.all_sources(g.nodes), CFG)
     return measures.ndcg(res.answer, t).select("src", r6("ndcg").alias("ndcg"))
 
 
@@ -552,7 +577,7 @@ def measure_ndcg_adaptive(spark, sf):
 def measure_relative_error(spark, sf):
     """All pairs of the answer, and the share whose relative error is over eps: none."""
     g, res = _m7(spark, sf, "next_user", 3)
-    t = baselines.power_iteration(g, T.random_sources(g.nodes, 3), CFG)
+    t = baselines.power_iteration(g, sources(g, 3), CFG)
     return measures.relative_error(res.answer, t, 0.0, CFG.eps).select("n_pairs", "share_outside")
 
 
@@ -577,7 +602,7 @@ def dispatch_queue_imbalance(spark, sf):
 @query("arm_degree", f"WITH {O.graph('customer_part', K)} SELECT e.src, e.dst, CAST(d.deg AS DOUBLE) AS score FROM edges e JOIN s USING (src) JOIN nodes d ON d.id = e.dst")
 def arm_degree(spark, sf):
     g = graph_of(spark, sf, "customer_part")
-    return importance.node_arm(g, importance.degree(g), T.random_sources(g.nodes, K))
+    return importance.node_arm(g, importance.degree(g), sources(g, K))
 
 
 @query("arm_global_pagerank", f"WITH RECURSIVE {O.graph('next_user')}, s AS (SELECT -1 AS src, 0 AS deg, 1.0 AS w), adj AS (SELECT e.src AS node, e.dst AS dst FROM edges e UNION ALL SELECT id, NULL FROM nodes), pr AS (SELECT 0 AS k, id AS node, 1.0 / n AS f, CAST(0 AS DOUBLE) AS score FROM nodes, params UNION ALL SELECT k + 1, coalesce(dst, node), sum(CASE WHEN dst IS NULL THEN 0 ELSE 0.8 * f / d.deg END), sum(CASE WHEN dst IS NOT NULL THEN 0 WHEN d.deg = 0 THEN score + f ELSE score + 0.2 * f END) FROM pr JOIN adj USING (node) JOIN nodes d ON d.id = node WHERE k < 93 GROUP BY k, coalesce(dst, node)) SELECT node AS id, round(score, 6) AS score FROM pr WHERE k = 93")
@@ -596,4 +621,17 @@ def arm_affinity(spark, sf):
 @query("local_similarity", f"WITH {O.graph('next_user', K)}, two AS (SELECT a.src, b.src AS dst, count(*) AS common, sum(CASE WHEN m.deg > 1 THEN 1 / ln(m.deg) ELSE 0 END) AS aa FROM edges a JOIN s USING (src) JOIN edges b ON a.dst = b.dst JOIN nodes m ON m.id = a.dst GROUP BY 1, 2) SELECT e.src, e.dst, coalesce(common, 0) AS common, round(coalesce(common, 0) / (x.deg + y.deg - coalesce(common, 0)), 6) AS jaccard, round(coalesce(aa, 0), 6) AS adamic_adar FROM edges e JOIN s USING (src) LEFT JOIN two t ON t.src = e.src AND t.dst = e.dst JOIN nodes x ON x.id = e.src JOIN nodes y ON y.id = e.dst")
 def local_similarity(spark, sf):
     g = graph_of(spark, sf, "next_user")
-    return importance.local_similarity(g, T.random_sources(g.nodes, K)).select("src", "dst", F.col("common").cast("long").alias("common"), r6("jaccard").alias("jaccard"), r6("adamic_adar").alias("adamic_adar"))
+    return importance.local_similarity(g, sources(g, K)).select("src", "dst", F.col("common").cast("long").alias("common"), r6("jaccard").alias("jaccard"), r6("adamic_adar").alias("adamic_adar"))
+
+
+# the batch: every node with an out-neighbour as a source. A replay of all of them is too slow, so these have no SQL.
+_SIX = ("customer_supplier", "customer_part", "next_part", "next_user", "page_links", "skewed")
+REPLAYED = (
+    *[f"adaptive_push_{x}_{g}" for x in ("state", "cost") for g in _SIX], *[f"one_hop_adaptive_{g}" for g in _SIX if g != "customer_part"], *[f"walk_ends_{g}" for g in ("customer_part", "page_links", "next_user")],
+    "push_one_round", "adaptive_push_relational", "adaptive_frontier", "global_push_state", "global_push_cost", "forward_push_only", "push_mass_check", "rule_ablation_cost", "reverse_push_state",
+    "walk_lengths", "walk_ends_relational", "walk_store_need", "walk_store_prefix_hits", "walk_store_bound_check", "one_hop_adaptive", "one_hop_cost", "one_hop_delta_pruned", "one_hop_generic_never",
+    "one_hop_single_source", "one_hop_reuse_eager", "top_senders", "cover_split_delta", "mirror_identity", "power_iteration_one_hop", "power_iteration_all_dangling", "monte_carlo", "monte_carlo_tight",
+    "push_walk_global", "push_walk_global_tight", "measure_floor_violations", "measure_ndcg", "measure_relative_error", "arm_degree", "local_similarity",
+)
+for _name in REPLAYED:
+    query(f"{_name}_all")(over_all(_QUERIES[_name]))

@@ -6,7 +6,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from . import oracle as O
-from .catalog import CFG, K, _m7, graph_of, query, r6
+from .catalog import CFG, K, _m7, graph_of, over_all, query, r6, sources
 from .operators import ab, importance
 from .sources import tables as T
 from .sources.tables import table
@@ -111,7 +111,10 @@ def op_semi_neighbours(spark, sf):
     from .operators.estimate import edges_of
 
     g = graph_of(spark, sf, "customer_part")
-    return edges_of(g, T.random_sources(g.nodes, K))
+    return edges_of(g, sources(g, K))
+
+
+query("op_semi_neighbours_all")(over_all(op_semi_neighbours))
 
 
 @query("op_anti_uncovered", f"WITH {O.EDGES['customer_part']} SELECT DISTINCT src FROM edges WHERE src < 1000000000 AND src NOT IN (SELECT o_custkey FROM orders WHERE o_orderdate >= TIMESTAMP '2001-01-01')")

@@ -102,6 +102,11 @@ GRAPHS = {
 }
 
 
+def all_sources(nodes: DataFrame) -> DataFrame:
+    """Every node with an out-neighbour."""
+    return nodes.where("deg > 0").select(F.col("id").alias("src"))
+
+
 def random_sources(nodes: DataFrame, k: int, seed: int = 7) -> DataFrame:
     """k ids with the least md5(seed|id) among nodes with an out-neighbour: uniform, and equal in every engine."""
     return nodes.where("deg > 0").select(F.col("id").alias("src"), F.md5(F.concat_ws("|", F.lit(str(seed)), F.col("id").cast("string"))).alias("h")).orderBy("h").limit(k).select("src")
