@@ -481,7 +481,7 @@ s AS (SELECT DISTINCT e.dst AS src, d.deg, a * lf * d.deg / (eps * eps * alpha *
 SELECT x.dst AS src, x.src AS dst, round(score * ds.deg / dt.deg, 6) AS score FROM answer x JOIN q ON q.src = x.dst JOIN nodes ds ON ds.id = x.src JOIN nodes dt ON dt.id = x.dst""",
 )
 def one_hop_cover_side(spark, sf):
-    """Customers mirrored from solved suppliers (every tenth supplier, to keep the replay small)."""
+    """A replay of mirroring: every tenth supplier solved, three customers mirrored; the whole is one_hop_cover_side_all."""
     g = graph_of(spark, sf, "customer_supplier")
     q = stored(T.random_sources(g.nodes.where(F.col("id") < T.OFFSET), 3), "q")
     s = g.edges.join(q, "src", "left_semi").where("dst % 10 = 3").select(F.col("dst").alias("src")).distinct()
@@ -490,6 +490,13 @@ def one_hop_cover_side(spark, sf):
     return estimate.mirror(back, g).select("src", "dst", r6("score").alias("score"))
 
 
+@query("one_hop_cover_side_all")
+def one_hop_cover_side_all(spark, sf):
+    """The whole side cover solved, and every edge of every uncovered source mirrored."""
+    g = graph_of(spark, sf, "customer_supplier")
+    return _answer(methods.cover_one_hop(g, T.all_sources(g.nodes), CFG.from_map({"rng": "xxhash"}), cover=cover.side_cover(g, T.OFFSET)))
+
+
 @query("one_hop_cover_matching")
 def one_hop_cover_matching(spark, sf):
     g = graph_of(spark, sf, "customer_supplier")

@@ -23,3 +23,13 @@ def test_queries_without_sql_cover_all_sources(spark):
         assert {(r["src"], r["dst"]) for r in rows(spark, name).collect()} == {(r["src"], r["dst"]) for r in catalog.graph_of(spark, SF, "next_user").edges.collect()}
     n = catalog.graph_of(spark, SF, "customer_part").nodes.where("deg > 0").count()
     assert rows(spark, "measure_ndcg_adaptive").count() == n == rows(spark, "adaptive_push_cost_customer_part_all").count()
+
+
+def test_side_cover_answers_every_edge(spark):
+    from nbr_rank.plans import baselines
+
+    g = catalog.graph_of(spark, SF, "customer_supplier")
+    got = {(r["src"], r["dst"]): r["score"] for r in rows(spark, "one_hop_cover_side_all").collect()}
+    truth = {(r["src"], r["dst"]): r["pi"] for r in baselines.power_iteration(g, catalog.T.all_sources(g.nodes), catalog.CFG).collect()}
+    assert set(got) == set(truth) == {(r["src"], r["dst"]) for r in g.edges.collect()}
+    assert all(abs(got[e] - pi) <= catalog.CFG.eps * pi + 1e-6 for e, pi in truth.items())
