@@ -1,8 +1,8 @@
 """Language-model scores by context-tree weighting over binary-decomposed bytes.
 
 Texts are coded as their lower-cased words, each followed by a space, and a line end at the end. A byte is eight
-binary decisions; the context of a decision is the bits of its byte so far and up to `depth` bytes before it, back to
-the start of the word (older places hold a padding value). In every node of the context tree, Krichevsky-Trofimov
+binary decisions; the context of a decision is the bits of its byte so far and up to `depth` bytes before it, across
+word boundaries, back to the start of the text (older places hold a padding value). In every node of the context tree, Krichevsky-Trofimov
 estimates from the counts of the training texts are mixed with what the longer contexts say:
 
     P(node) = 1/2 KT(node) + 1/2 product of P(child) over the children (leaf: KT alone)
@@ -10,9 +10,10 @@ estimates from the counts of the training texts are mixed with what the longer c
 The counts fix all block probabilities, so they are computed bottom-up in one go, and with them the mixed chance of
 each next bit: w KT + (1 - w) deeper, w = KT / (KT + product of the children).
 
-As contexts end at the word, a word's code length depends on the word only. Words are counted once for all documents
-(in chunks first), coded once each, and sent back to the chunks that hold them. The tree is cut by the last context
-byte: each task works on whole subtrees, and only the root's 255 bit nodes pass through the driver.
+(context, byte) events are counted at every position: first within a chunk of the texts, where each is kept once, then
+by hash bucket for all chunks. Their scores go back to the chunks the same way (as 4-byte floats; sums are double).
+The tree is cut by the last context byte: each task works on whole subtrees of the distinct events, and only the root's
+255 bit nodes pass through the driver.
 
 A word model (add-0.1 unigram over words and document ends) gives the base score from the same counts.
 
@@ -29,6 +30,7 @@ from collections import Counter
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401 - pa.compute
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -37,8 +39,9 @@ from .common import crc_mod10, shuffle_partitions, stored, table
 DEPTH = 6
 SMOOTH = 0.1
 CHUNK_BYTES = 16 << 20
-BROADCAST_EVENTS = 4_000_000
-BATCH_WORDS = 300_000
+BLOCK_BYTES = 4 << 20
+BUCKETS = 256
+MERGE_EVENTS = 4_000_000
 SPACE, END = 0x20, 0x0A
 
 
@@ -74,11 +77,6 @@ def word_events(words: list[bytes], depth: int = DEPTH) -> tuple[np.ndarray, np.
     return key << 8 | data[at], np.repeat(np.arange(len(words)), n)
 
 
-def end_event(depth: int = DEPTH) -> int:
-    """The key of a line end at a word's start."""
-    return SPACE << 8 * depth | END
-
-
 def tree(key: np.ndarray, n: np.ndarray, depth: int = DEPTH) -> tuple[np.ndarray, np.ndarray]:
     """Works through whole depth-1 subtrees. key: distinct, ascending; n: their counts.
 
@@ -150,32 +148,69 @@ def _whole(batches, names: tuple[str, ...]) -> list[np.ndarray]:
     return [got.column(c).to_numpy() if got is not None else np.zeros(0, np.int64) for c in names]
 
 
-def fit_events(vocabulary: DataFrame, ends: int, depth: int = DEPTH) -> DataFrame:
-    """key, logp: every event of the vocabulary (word, c) and the end event, scored by the tree of their counts."""
+def text_events(texts: list[bytes], depth: int = DEPTH) -> tuple[np.ndarray, np.ndarray]:
+    """(event key of every coded byte, number of coded bytes per text): contexts run over word ends from the text's start."""
+    pad = bytes(depth - 1) + b" "
+    coded = [b" ".join([*t.lower().split(), b"\n"]) for t in texts]
+    n = np.array([len(t) for t in coded], np.int64)
+    data = np.frombuffer(b"".join(x for t in coded for x in (pad, t)), np.uint8).astype(np.int64)
+    keep = np.ones(len(data), bool)
+    keep[((np.cumsum(n + depth) - n - depth)[:, None] + np.arange(depth)).ravel()] = False
+    key = data.copy()
+    for d in range(1, depth + 1):
+        key[depth:] |= data[depth - d : len(data) - d] << 8 * (depth - d + 1)
+    return key[keep], n
+
 
-    def events(batches):
-        words: list[bytes] = []
-        counts: list[int] = []
+def blocks(texts: list[bytes]):
+    """Runs of texts of about BLOCK_BYTES: (first, after the last)."""
+    at, size = 0, 0
+    for i, t in enumerate(texts):
+        size += len(t)
+        if size >= BLOCK_BYTES:
+            yield at, i + 1
+            at, size = i + 1, 0
+    if at < len(texts):
+        yield at, len(texts)
 
-        def out():
-            key, owner = word_events(words, depth)
-            uniq, inv = np.unique(key, return_inverse=True)
-            n = np.bincount(inv, np.array(counts, float)[owner], len(uniq)).astype(np.int64)
-            return pa.RecordBatch.from_arrays([pa.array(uniq), pa.array(n)], names=["key", "n"])
 
-        for b in batches:
-            words += b.column(0).to_pylist()
-            counts += b.column(1).to_pylist()
-            if len(words) >= BATCH_WORDS:
-                yield out()
-                words, counts = [], []
-        if words:
-            yield out()
+def merged(keys: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct keys, ascending, and the sums of their counts."""
+    if not keys:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    key, n = np.concatenate(keys), np.concatenate(counts)
+    order = np.argsort(key, kind="stable")
+    key, n = key[order], n[order]
+    first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]]) if len(key) else np.zeros(0, np.int64)
+    return key[first], np.add.reduceat(n, first) if len(key) else n
+
+
+def tallied(key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct keys, ascending, and how often each occurs."""
+    key = np.sort(key)
+    first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]]) if len(key) else np.zeros(0, np.int64)
+    return key[first], np.diff(np.r_[first, len(key)])
+
+
+def bucket_of(key: np.ndarray) -> np.ndarray:
+    """A bucket of 0 .. BUCKETS - 1 by hash, so that common contexts spread."""
+    return ((key * np.int64(-7046029254386353131)) >> 40 & (BUCKETS - 1)).astype(np.int16)
+
+
+def packed(x: np.ndarray) -> bytes:
+    """An int64 array by byte planes, compressed: neighbours of a sorted array share their upper bytes."""
+    return len(x).to_bytes(8, "little") + pa.compress(np.ascontiguousarray(x.astype("<i8").view(np.uint8).reshape(-1, 8).T).tobytes(), "zstd", asbytes=True)
+
 
-    spark = vocabulary.sparkSession
-    own = spark.createDataFrame([(end_event(depth), ends)], "key long, n long")
-    found = vocabulary.select("word", "c").mapInArrow(events, "key long, n long").unionByName(own)
-    found = stored(found.groupBy("key").agg(F.sum("n").alias("n")), "ctw_events")
+def unpacked(b: bytes) -> np.ndarray:
+    n = int.from_bytes(b[:8], "little")
+    planes = np.frombuffer(pa.decompress(b[8:], 8 * n, "zstd", asbytes=True), np.uint8).reshape(8, n)
+    return np.ascontiguousarray(planes.T).view("<i8").ravel()
+
+
+def fit_events(found: DataFrame, depth: int = DEPTH) -> DataFrame:
+    """b, key, logp: every event of found (key, n) with its bucket, scored by the tree of the counts."""
+    spark = found.sparkSession
     last = F.shiftright("key", 8 * depth)
     dealt = found.withColumn("last", last).repartition(shuffle_partitions(spark), "last").drop("last")
 
@@ -185,7 +220,6 @@ def fit_events(vocabulary: DataFrame, ends: int, depth: int = DEPTH) -> DataFram
         root = tree(key[order], n[order], depth)[1]
         at = np.flatnonzero(root.any(1))
         yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), *[pa.array(root[at, i]) for i in range(3)]], names=["node", "n0", "n1", "deeper"])
-
     total = dealt.mapInArrow(roots, "node int, n0 double, n1 double, deeper double").groupBy("node").agg(*[F.sum(c).alias(c) for c in ("n0", "n1", "deeper")]).collect()
     root = np.zeros((256, 3))
     for r in total:
@@ -197,40 +231,69 @@ def fit_events(vocabulary: DataFrame, ends: int, depth: int = DEPTH) -> DataFram
         order = np.argsort(key)
         key = key[order]
         p, _ = tree(key, n[order], depth)
-        yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(event_scores(key, p, w, est))], names=["key", "logp"])
+        yield pa.RecordBatch.from_arrays([pa.array(bucket_of(key)), pa.array(key), pa.array(event_scores(key, p, w, est))], names=["b", "key", "logp"])
 
-    return stored(dealt.mapInArrow(scores, "key long, logp double"), "ctw_scores")
+    return stored(dealt.mapInArrow(scores, "b short, key long, logp double"), "ctw_scores")
 
 
-def score_words(vocabulary: DataFrame, events: DataFrame, depth: int = DEPTH) -> DataFrame:
-    """vocabulary (word, ...) with logp: log10 chance of the word and its space at a word's start."""
-    spark = vocabulary.sparkSession
-    rest = [c for c in vocabulary.columns if c != "word"]
-    if events.count() <= BROADCAST_EVENTS:
-        t = events.toArrow()
-        key, logp = t.column("key").to_numpy(), t.column("logp").to_numpy()
-        order = np.argsort(key)
-        shared = spark.sparkContext.broadcast((key[order], logp[order]))
+def chunk_events(chunk: int, keys: list[np.ndarray], counts: list[np.ndarray]) -> pa.RecordBatch:
+    """chunk, b, keys, counts: the distinct events of a chunk by bucket."""
+    key, n = merged(keys, counts)
+    bucket = bucket_of(key)
+    order = np.argsort(bucket, kind="stable")
+    at = np.searchsorted(bucket[order], np.arange(BUCKETS + 1))
+    own = [(i, order[at[i] : at[i + 1]]) for i in range(BUCKETS) if at[i] < at[i + 1]]
+    cols = [pa.array([chunk] * len(own), pa.int64()), pa.array([i for i, _ in own], pa.int16()), pa.array([packed(key[x]) for _, x in own], pa.binary()), pa.array([packed(n[x]) for _, x in own], pa.binary())]
+    return pa.RecordBatch.from_arrays(cols, names=["chunk", "b", "keys", "counts"])
 
-        def run(batches):
-            key, logp = shared.value
-            at = None
-            for b in batches:
-                at = b.schema.get_field_index("word")
-                words = b.column(at).to_pylist()
-                own, owner = word_events(words, depth) if words else (np.zeros(0, np.int64), np.zeros(0, np.int64))
-                yield b.append_column("logp", pa.array(np.bincount(owner, logp[np.searchsorted(key, own)], len(words)) if words else np.zeros(0)))
 
-        return vocabulary.mapInArrow(run, ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in vocabulary.schema) + ", logp double")
+def all_counts(pieces: DataFrame) -> DataFrame:
+    """key, n: events of all chunks (b, keys, counts) with their counts in the training texts."""
 
-    def split(batches):
-        for b in batches:
-            words = b.column(0).to_pylist()
-            own, owner = word_events(words, depth) if words else (np.zeros(0, np.int64), np.zeros(0, np.int64))
-            yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(owner)), pa.array(own)], names=["word", "key"])
+    def add(got: pa.Table) -> pa.Table:
+        keys, counts, size = [], [], 0
+        for k, c in zip(got.column("keys"), got.column("counts"), strict=True):
+            keys.append(unpacked(k.as_py()))
+            counts.append(unpacked(c.as_py()))
+            size += len(keys[-1])
+            if size > MERGE_EVENTS and size > 2 * len(keys[0]):
+                key, n = merged(keys, counts)
+                keys, counts, size = [key], [n], len(key)
+        key, n = merged(keys, counts)
+        return pa.table([pa.array(key), pa.array(n)], names=["key", "n"])
+
+    return pieces.select("b", "keys", "counts").groupBy("b").applyInArrow(add, "key long, n long")
 
-    total = vocabulary.select("word").mapInArrow(split, "word binary, key long").join(events, "key").groupBy("word").agg(F.sum("logp").alias("logp"))
-    return vocabulary.join(total, "word").select("word", *rest, "logp")
+
+def sent_back(pieces: DataFrame, events: DataFrame) -> DataFrame:
+    """chunk, b, logp: the scores of each chunk's events in the order of its keys, as packed floats."""
+
+    def look(left: pa.Table, right: pa.Table) -> pa.Table:
+        key, logp = right.column("key").to_numpy(), right.column("logp").to_numpy()
+        order = np.argsort(key)
+        key, logp = key[order], logp[order].astype("<f4")
+        found = [logp[np.searchsorted(key, unpacked(k.as_py()))].tobytes() for k in left.column("keys")]
+        return pa.table([left.column("chunk"), left.column("b"), pa.array(found, pa.binary())], names=["chunk", "b", "logp"])
+
+    return pieces.select("chunk", "b", "keys").groupBy("b").cogroup(events.groupBy("b")).applyInArrow(look, "chunk long, b short, logp binary")
+
+
+def text_scores(texts: list[bytes], buckets: list[int], logp: list[bytes], depth: int = DEPTH) -> tuple[np.ndarray, np.ndarray]:
+    """(log10 chance, bytes coded) of each text of a chunk, from what was sent back for it."""
+    keys = [tallied(text_events(texts[i:j], depth)[0])[0] for i, j in blocks(texts)]
+    key = merged(keys, keys)[0]
+    order = np.argsort(bucket_of(key), kind="stable")
+    got = np.concatenate([np.frombuffer(logp[i], "<f4") for i in np.argsort(buckets)])
+    if len(got) != len(key):
+        raise RuntimeError(f"a chunk has {len(key)} events, {len(got)} scored")
+    score = np.empty(len(key))
+    score[order] = got
+    total, size = [], []
+    for i, j in blocks(texts):
+        own, n = text_events(texts[i:j], depth)
+        total.append(np.add.reduceat(score[np.searchsorted(key, own)], np.cumsum(n) - n))
+        size.append(n)
+    return np.concatenate(total), np.concatenate(size)
 
 
 def chunked(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -286,19 +349,46 @@ def scored(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col
         if seen:
             yield out()
 
+    def tally(batches):
+        now, keys, counts, held_out, size = None, [], [], {False: [], True: []}, 0
+
+        def take():
+            for held, texts in held_out.items():
+                if texts:
+                    key, n = tallied(text_events(texts, depth)[0])
+                    keys.append(key)
+                    counts.append(n * (not held))
+                    texts.clear()
+
+        for b in batches:
+            for chunk, text, held in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
+                if chunk != now:
+                    take()
+                    if keys:
+                        yield chunk_events(now, keys, counts)
+                    now, keys[:], counts[:], size = chunk, [], [], 0
+                held_out[held].append(text)
+                size += len(text)
+                if size >= BLOCK_BYTES:
+                    take()
+                    size = 0
+        take()
+        if keys:
+            yield chunk_events(now, keys, counts)
+
     # rows of a chunk must come together; within a block only its parts need sorting
     own = rows.select("chunk", "bytes", "held_out")
     spark = docs.sparkSession
     in_files = "_metadata" in (rows._jdf.queryExecution().analyzed().toString())
     own = own.sortWithinPartitions("chunk") if in_files else own.repartition(shuffle_partitions(spark), "chunk").sortWithinPartitions("chunk")
+    kept = stored(own.mapInArrow(tally, "chunk long, b short, keys binary, counts binary"), "ctw_chunks")
     pieces = own.mapInArrow(count, "chunk long, i int, word binary, n long")
     places = stored(pieces.groupBy("word").agg(F.sum("n").alias("c"), F.collect_list(F.struct("chunk", "i")).alias("places")), "ctw_words")
     known = places.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count(F.when(F.col("c") > 0, 1)).alias("v")).first()
     ends = rows.where("not held_out").count()
     total, kinds = known["n"] + ends, known["v"] + (1 if ends else 0)
-    events = fit_events(places.select("word", "c"), ends, depth)
-    end_logp = events.where(F.col("key") == end_event(depth)).first()["logp"]
-    sent = score_words(places, events, depth).select("c", "logp", F.explode("places").alias("at")).select("at.chunk", "at.i", "c", "logp")
+    words = places.select("c", F.explode("places").alias("at")).select("at.chunk", "at.i", "c", F.lit(None).cast("short").alias("b"), F.lit(None).cast("binary").alias("logp"))
+    sent = words.unionByName(sent_back(kept, fit_events(stored(all_counts(kept), "ctw_events"), depth)), allowMissingColumns=True)
     below = total + SMOOTH * (kinds + 1)
 
     def score(left: pa.Table, right: pa.Table) -> pa.Table:
@@ -307,13 +397,14 @@ def scored(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col
         for t in texts:  # split twice: the words of all texts at once are many times the texts
             words.update(t.lower().split())
         index = {w: i for i, w in enumerate(sorted(words))}
-        order = np.argsort(right.column("i").to_numpy())
-        c = right.column("c").to_numpy()[order]
-        lp = right.column("logp").to_numpy()[order]
+        of_words = right.filter(pa.compute.is_valid(right.column("i")))
+        of_events = right.filter(pa.compute.is_valid(right.column("b")))
+        c = of_words.column("c").to_numpy()[np.argsort(of_words.column("i").to_numpy())]
+        total_logp, coded = text_scores(texts, of_events.column("b").to_pylist(), of_events.column("logp").to_pylist(), depth)
         if len(c) != len(index):
             raise RuntimeError(f"a chunk has {len(index)} words, {len(c)} counted")
         lb = np.log10((c + SMOOTH) / below)
-        n, known_, base, own, bits = [], [], [], [], []
+        n, known_, base = [], [], []
         base_end = math.log10((ends + SMOOTH) / below)
         for text in texts:
             t = text.lower().split()
@@ -321,11 +412,10 @@ def scored(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col
             n.append(len(t) + 1)
             known_.append(int((c[at] > 0).sum()) + (1 if ends else 0))
             base.append(float(lb[at].sum()) + base_end)
-            own.append(float(lp[at].sum()) + end_logp)
-            bits.append(-own[-1] * math.log2(10) / (sum(map(len, t)) + len(t) + 1))  # bytes coded: words, spaces, end
+        bits = -total_logp * math.log2(10) / coded  # bytes coded: words, spaces, end
         k = len(texts)
         return pa.table(
-            [left.column("doc_id"), left.column("held_out"), pa.array(n, pa.int64()), pa.array(known_, pa.int64()), pa.array([total] * k, pa.int64()), pa.array(base, pa.float64()), pa.array(own, pa.float64()), pa.array(bits, pa.float64())],
+            [left.column("doc_id"), left.column("held_out"), pa.array(n, pa.int64()), pa.array(known_, pa.int64()), pa.array([total] * k, pa.int64()), pa.array(base, pa.float64()), pa.array(total_logp), pa.array(bits)],
             names=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "bits_per_byte"],
         )
 

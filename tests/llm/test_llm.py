@@ -166,6 +166,32 @@ def test_context_tree_scores(spark, messy, nothing):
     assert ctw.scored(messy).count() == messy.count() and ctw.scored(nothing).count() == 0
 
 
+def test_context_tree_runs_over_words(spark):
+    texts = [b"One  two", b"", b"two one"]
+    key, n = ctw.text_events(texts, 3)
+    want = []
+    for t in (b"\0\0 one two \n", b"\0\0 \n", b"\0\0 two one \n"):
+        want += [t[i - 1] << 24 | t[i - 2] << 16 | t[i - 3] << 8 | t[i] for i in range(3, len(t))]
+    assert key.tolist() == want and n.tolist() == [9, 1, 9]
+    x = np.array([-3, 0, 5, 1 << 55])
+    assert (ctw.unpacked(ctw.packed(x)) == x).all() and len(ctw.unpacked(ctw.packed(x[:0]))) == 0
+    docs = [(i, "ab cd " * 20) for i in range(40)] + [(100, "ab cd ab cd"), (101, "cd ab ab cd"), (102, "ab ab cd cd")]
+    got = {r["doc_id"]: r for r in ctw.scored(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    assert got[100]["base_score"] == pytest.approx(got[102]["base_score"]) and got[100]["score"] > got[102]["score"] + 0.5
+    # against the tree itself
+    train = [t.encode() for i, t in docs if zlib.crc32(str(i).encode()) % 10]
+    key, n = ctw.tallied(ctw.text_events([t.encode() for _, t in docs])[0])
+    seen, c = ctw.tallied(ctw.text_events(train)[0])
+    count = np.zeros(len(key), np.int64)
+    count[np.searchsorted(key, seen)] = c
+    p, root = ctw.tree(key, count)
+    logp = ctw.event_scores(key, p, *ctw.root_mix(root))
+    for i, t in docs:
+        own = ctw.text_events([t.encode()])[0]
+        assert got[i]["score"] == pytest.approx(logp[np.searchsorted(key, own)].sum(), rel=1e-6)
+        assert got[i]["bits_per_byte"] == pytest.approx(-got[i]["score"] * math.log2(10) / len(own))
+
+
 def test_suffix_dedup_against_brute_force(spark, messy, nothing):
     rng = random.Random(5)
     depth = 40
