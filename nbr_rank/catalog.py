@@ -31,7 +31,7 @@ def graph_of(spark: SparkSession, sf_dir: str, name: str) -> G.Graph:
     """The built graph, kept for the session."""
     key = (spark.sparkContext.applicationId, sf_dir, name)
     if key not in _GRAPHS:
-        _GRAPHS[key] = G.build(T.GRAPHS[name](spark, sf_dir))
+        _GRAPHS[key] = G.build((T.GRAPHS.get(name) or getattr(T, name))(spark, sf_dir))
     return _GRAPHS[key]
 
 

@@ -6,8 +6,10 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from . import oracle as O
-from .catalog import CFG, K, _m7, graph_of, over_all, query, r6, sources
+from .catalog import CFG, K, graph_of, over_all, query, r6, sources
+from .config import RankConfig
 from .operators import ab, importance
+from .plans import methods
 from .sources import tables as T
 from .sources.tables import table
 from .streaming import events as st
@@ -338,12 +340,52 @@ def st_stateful_funnel(spark, sf):
     return _plain(st.run(st.stateful_funnel(st.log_stream(spark, sf))), "seen", "returned")
 
 
+def _arm_scores(spark, sf):
+    """Per arm, when called: src, dst, score for all edges of all inactive customers to their friends."""
+    g = graph_of(spark, sf, "customer_customer")
+    s = T.inactive_customers(spark, sf).join(g.nodes.where("deg > 0"), F.col("src") == F.col("id"), "left_semi")
+    meetings = importance.proximity(T.buyer_meetings(spark, sf)).groupBy(F.col("a").alias("src"), F.col("b").alias("dst")).agg(F.sum("n").cast("double").alias("score"))
+    return {
+        "ppr": lambda: methods.adaptive_one_hop(g, s, RankConfig()).answer,
+        "affinity": lambda: importance.affinity(g, meetings.withColumnRenamed("score", "weight"), 4).join(s, "src", "left_semi"),
+        "pagerank": lambda: importance.node_arm(g, importance.global_pagerank(g, RankConfig()), s),
+        "degree": lambda: importance.node_arm(g, importance.degree(g), s),
+        "proximity": lambda: meetings.join(s, "src", "left_semi"),
+    }
+
+
+def _inactive_picks(spark, sf, arms=importance.ARMS):
+    """Per arm: the best two active friends of every inactive customer. Active: customers whose last order is not before the date."""
+    g = graph_of(spark, sf, "customer_customer")
+    active = g.nodes.select("id").join(T.inactive_customers(spark, sf).withColumnRenamed("src", "id"), "id", "left_anti")
+    scores = _arm_scores(spark, sf)
+    return {arm: importance.pick_senders(scores[arm](), active, 2) for arm in arms}
+
+
 @query("ab_senders_by_arm")
 def ab_senders_by_arm(spark, sf):
-    """Best two active neighbours of inactive customers by the proposed score and by degree, side by side."""
-    g, res = _m7(spark, sf, "customer_part", 10)
-    s = T.random_sources(g.nodes, 10)
-    active = g.nodes.select("id")
-    a = importance.pick_senders(res.answer, active, 2).withColumn("arm", F.lit("ppr"))
-    b = importance.pick_senders(importance.node_arm(g, importance.degree(g), s), active, 2).withColumn("arm", F.lit("degree"))
-    return a.unionByName(b)
+    """Best two active friends of all inactive customers by each of the five arms."""
+    out = None
+    for arm, picks in _inactive_picks(spark, sf).items():
+        x = picks.withColumn("arm", F.lit(arm))
+        out = x if out is None else out.unionByName(x)
+    return out
+
+
+# over all inactive customers and their active friends; the queries without _all are replays of 40 customers and all neighbours
+@query("pick_senders_degree_all")
+def pick_senders_degree_all(spark, sf):
+    return _inactive_picks(spark, sf, ("degree",))["degree"].select("src", "sender")
+
+
+@query("sender_overlap_all")
+def sender_overlap_all(spark, sf):
+    p = _inactive_picks(spark, sf, ("degree", "proximity"))
+    return ab.sender_overlap(p["degree"], p["proximity"])
+
+
+@query("sender_lift_all")
+def sender_lift_all(spark, sf):
+    p = _inactive_picks(spark, sf, ("degree", "proximity"))
+    x = ab.interaction_lift(p["degree"], p["proximity"], importance.proximity(T.buyer_meetings(spark, sf)))
+    return x.select(*[r6(c).alias(c) for c in x.columns])

@@ -70,6 +70,18 @@ def skewed(spark, sf_dir):
     return _two_way(folded)
 
 
+def buyer_meetings(spark, sf_dir):
+    """a, b, kind, ts: successive buyers of a part, both ways, at the later order; the friends of the sender arms."""
+    o, li = table(spark, sf_dir, "orders"), table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey").distinct()
+    w = W.partitionBy("l_partkey").orderBy("o_orderdate", "o_orderkey")
+    x = o.join(li, o.o_orderkey == li.l_orderkey).select(F.col("o_custkey").alias("a"), F.lead("o_custkey").over(w).alias("b"), F.lead("o_orderdate").over(w).alias("ts")).where("b is not null and a <> b")
+    return x.unionByName(x.select(F.col("b").alias("a"), F.col("a").alias("b"), "ts")).select("a", "b", F.lit("part").alias("kind"), "ts")
+
+
+def customer_customer(spark, sf_dir):
+    return buyer_meetings(spark, sf_dir).select(F.col("a").alias("src"), F.col("b").alias("dst")).distinct()
+
+
 def embedding_knn(spark, sf_dir, k: int = 10):
     """k nearest by cosine (ties: lower id). Blocks of queries meet all vectors; only the k best of a block leave it."""
     v = table(spark, sf_dir, "embeddings").select("vec_id", "embedding")

@@ -33,3 +33,21 @@ def test_side_cover_answers_every_edge(spark):
     truth = {(r["src"], r["dst"]): r["pi"] for r in baselines.power_iteration(g, catalog.T.all_sources(g.nodes), catalog.CFG).collect()}
     assert set(got) == set(truth) == {(r["src"], r["dst"]) for r in g.edges.collect()}
     assert all(abs(got[e] - pi) <= catalog.CFG.eps * pi + 1e-6 for e, pi in truth.items())
+
+
+def test_arms_pick_active_friends_of_all_inactive_customers(spark):
+    g = catalog.graph_of(spark, SF, "customer_customer")
+    inactive = {r["src"] for r in catalog.T.inactive_customers(spark, SF).collect()}
+    friends = {}
+    for r in g.edges.collect():
+        if r["dst"] not in inactive:
+            friends.setdefault(r["src"], set()).add(r["dst"])
+    picks = {}
+    for r in rows(spark, "ab_senders_by_arm").collect():
+        picks.setdefault((r["arm"], r["src"]), set()).add(r["sender"])
+    want = {s for s in inactive if friends.get(s)}
+    assert want and set(picks) == {(a, s) for a in ("ppr", "affinity", "pagerank", "degree", "proximity") for s in want}
+    assert all(p <= friends[s] and len(p) == min(2, len(friends[s])) for (_, s), p in picks.items())
+    deg = {r["id"]: r["deg"] for r in g.nodes.collect()}
+    best = {(s, d) for s in want for d in sorted(friends[s], key=lambda d: (-deg[d], d))[:2]}
+    assert {(r["src"], r["sender"]) for r in rows(spark, "pick_senders_degree_all").collect()} == best
