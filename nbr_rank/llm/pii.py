@@ -274,7 +274,7 @@ def train(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", train
     last = cand.select("h").orderBy("h").limit(train_rows).agg(F.max("h")).first()[0]  # only hashes go to the driver here
     if last is None:
         return fit([])
-    rows = cand.where(F.col("h") <= last).select("h", F.substring("t", 1, 20000).alias("t")).orderBy("h", "t").limit(train_rows).collect()
+    rows = cand.where(F.col("h") <= last).select("h", "t").orderBy("h", "t").limit(train_rows).collect()
     return fit([r["t"] for r in rows])
 
 

@@ -52,7 +52,7 @@ def style(text: str) -> list[float]:
     """Constant, length, and the shares of capitals, marks, distinct words, line ends."""
     n = max(1, len(text))
     words = text.split()
-    upper = sum(map(str.isupper, text[:20000])) / min(n, 20000)
+    upper = sum(map(str.isupper, text)) / n
     marks = sum(text.count(c) for c in "#*$%&!|<>{}=") / n
     return [1.0, np.log(n) / 10, upper, min(1.0, 10 * marks), len(set(words)) / max(1, len(words)), min(1.0, 50 * text.count("\n") / n)]
 

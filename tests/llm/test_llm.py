@@ -305,6 +305,13 @@ def test_sentencepiece(spark, messy, nothing):
     assert {r["text"] for r in spm.decode(spm.encode_decode(messy)).collect()} == set(texts.values())
 
 
+def test_style_and_pii_fitting_see_whole_texts(spark, monkeypatch):
+    assert toxicity.style("a" * 20_000 + "B" * 20_000)[2] == 0.5
+    text = "plain 1 " * 3000 + "call +1 (269) 555-3296"
+    monkeypatch.setattr(pii, "fit", lambda texts: texts)
+    assert pii.train(spark.createDataFrame([(1, text)], "doc_id long, text string")) == [text]
+
+
 def test_toxicity(spark, messy, nothing):
     rng = random.Random(4)
     plain = ["".join(rng.choice(["the", "re", "ing", "an", "to", "er"]) for _ in range(rng.randint(1, 3))) for _ in range(300)]
