@@ -5,6 +5,7 @@ Queries over a few random sources are replays for their SQL; `<name>_all` is the
 
 from __future__ import annotations
 
+from array import array
 from collections.abc import Callable
 from contextvars import ContextVar
 
@@ -601,7 +602,7 @@ def dispatch_waves(spark, sf):
 @query("dispatch_queue_imbalance")
 def dispatch_queue_imbalance(spark, sf):
     """Gap between workers against the longest last task, for three orders of the same jobs."""
-    d = [float(r["deg"]) for r in graph_of(spark, sf, "next_user").nodes.orderBy("id").limit(2000).collect()]
+    d = array("d", (r["deg"] for r in graph_of(spark, sf, "next_user").nodes.select("id", "deg").orderBy("id").toLocalIterator()))  # 8 bytes a job
     rows = [(o, q, *dispatch.imbalance(dispatch.simulate_queue(d, q, o))) for o in ("lpt", "given", "random") for q in (2, 5, 10, 15)]
     return spark.createDataFrame(rows, "job_order string, workers int, gap double, longest_last double")
 

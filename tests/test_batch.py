@@ -51,3 +51,11 @@ def test_arms_pick_active_friends_of_all_inactive_customers(spark):
     deg = {r["id"]: r["deg"] for r in g.nodes.collect()}
     best = {(s, d) for s in want for d in sorted(friends[s], key=lambda d: (-deg[d], d))[:2]}
     assert {(r["src"], r["sender"]) for r in rows(spark, "pick_senders_degree_all").collect()} == best
+
+
+def test_queue_takes_every_job(spark, monkeypatch):
+    ids = spark.range(3000).withColumnRenamed("id", "src")
+    g = catalog.G.build(ids.selectExpr("src", "(src + 1) % 3000 as dst").unionByName(ids.where("src < 500").selectExpr("2999 as src", "src + 1 as dst")))
+    monkeypatch.setattr(catalog, "graph_of", lambda *a: g)
+    got = {(r["job_order"], r["workers"]): r["longest_last"] for r in rows(spark, "dispatch_queue_imbalance").collect()}
+    assert len(got) == 12 and got["given", 2] == 501.0  # the hub has the highest id
