@@ -2,8 +2,8 @@
 
 Texts are coded as their lower-cased words, each followed by a space, and a line end at the end. A byte is eight
 binary decisions; the context of a decision is the bits of its byte so far and up to `depth` bytes before it, across
-word boundaries, back to the start of the text (older places hold a padding value). In every node of the context tree, Krichevsky-Trofimov
-estimates from the counts of the training texts are mixed with what the longer contexts say:
+word boundaries, back to the start of the text (older places hold a padding value). In every node of the context
+tree, Krichevsky-Trofimov estimates from the counts of the training texts are mixed with what the longer contexts say:
 
     P(node) = 1/2 KT(node) + 1/2 product of P(child) over the children (leaf: KT alone)
 
@@ -12,8 +12,9 @@ each next bit: w KT + (1 - w) deeper, w = KT / (KT + product of the children).
 
 (context, byte) events are counted at every position: first within a chunk of the texts, where each is kept once, then
 by hash bucket for all chunks. Their scores go back to the chunks the same way (as 4-byte floats; sums are double).
-The tree is cut by the last context byte: each task works on whole subtrees of the distinct events, and only the root's
-255 bit nodes pass through the driver.
+The tree is cut by the last two context bytes: a task works through whole subtrees of the distinct events one lot
+after another, and only the sums for the contexts of one byte and of none (at most 256 * 255 bit nodes, whatever the
+corpus) pass through the driver.
 
 A word model (add-0.1 unigram over words and document ends) gives the base score from the same counts.
 
@@ -31,18 +32,21 @@ from collections import Counter
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401 - pa.compute
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.errors import AnalysisException
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import crc_mod10, shuffle_partitions, stored, table
 
 DEPTH = 6
+TOP = 2  # contexts of so many bytes and more stay within a task
 SMOOTH = 0.1
 CHUNK_BYTES = 16 << 20
 BLOCK_BYTES = 4 << 20
 BUCKETS = 256
 MERGE_EVENTS = 4_000_000
-SPACE, END = 0x20, 0x0A
+LOT_EVENTS = 300_000
+_MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
 
 
 def lgamma(x: np.ndarray) -> np.ndarray:
@@ -64,33 +68,42 @@ def log_kt(n0: np.ndarray, n1: np.ndarray) -> np.ndarray:
     return lgamma(n0 + 0.5) + lgamma(n1 + 0.5) - lgamma(n0 + n1 + 1.0) - math.log(math.pi)
 
 
-def word_events(words: list[bytes], depth: int = DEPTH) -> tuple[np.ndarray, np.ndarray]:
-    """(event key, index of its word): key holds the context, last byte first, and the coded byte."""
-    pad = bytes(depth - 1) + b" "
-    data = np.frombuffer(b"".join(pad + w + b" " for w in words), np.uint8).astype(np.int64)
-    n = np.array([len(w) + 1 for w in words], np.int64)
-    first = np.cumsum(n + depth) - n  # where each word's first coded byte stands
-    at = np.repeat(first - np.r_[0, np.cumsum(n)[:-1]], n) + np.arange(int(n.sum()))
-    key = np.zeros(len(at), np.int64)
-    for d in range(1, depth + 1):
-        key = key << 8 | data[at - d]
-    return key << 8 | data[at], np.repeat(np.arange(len(words)), n)
+def coded(text: bytes) -> bytes:
+    """The bytes that are scored: lower-cased words, a space after each, a line end."""
+    return b" ".join([*text.lower().split(), b"\n"])
 
 
-def tree(key: np.ndarray, n: np.ndarray, depth: int = DEPTH) -> tuple[np.ndarray, np.ndarray]:
-    """Works through whole depth-1 subtrees. key: distinct, ascending; n: their counts.
+def text_events(texts: list[bytes], depth: int = DEPTH) -> tuple[np.ndarray, np.ndarray]:
+    """(event key of every byte, number of bytes per text) of coded texts.
 
-    Returns each event's 8 mixed bit chances by contexts of one byte and more, and for the root's bit nodes
-    (255 rows) the counts of zeros, of ones and the sum of the children's log probabilities.
+    A key holds the context, last byte first, and the byte itself; contexts run from the text's start over word ends.
+    """
+    if depth > 6:
+        raise ValueError("a key has room for six context bytes")
+    pad = bytes(depth - 1) + b" "
+    n = np.array([len(t) for t in texts], np.int64)
+    data = np.frombuffer(b"".join([*(x for t in texts for x in (pad, t)), bytes(8)]), np.uint8)
+    # eight bytes from each place on as one little-endian number: context bytes, oldest lowest, then the coded byte
+    own = np.ndarray((len(data) - 8,), "<u8", data, 0, (1,))
+    at = np.repeat(np.arange(len(texts)) * depth, n) + np.arange(int(n.sum()))
+    v = own[at]
+    context = v & np.uint64((1 << 8 * depth) - 1)
+    return (context << np.uint64(8) | (v >> np.uint64(8 * depth)) & np.uint64(255)).view(np.int64), n
+
+
+def tree(key: np.ndarray, n: np.ndarray, depth: int = DEPTH, top: int = 1) -> tuple[np.ndarray, tuple[np.ndarray, ...]]:
+    """Works through whole subtrees of contexts of `top` bytes. key: distinct, ascending; n: their counts.
+
+    Returns each event's 8 mixed bit chances by contexts of `top` bytes and more, and for the bit nodes of the contexts
+    that are one byte shorter (numbered context * 256 + bit node) the counts of zeros, of ones and the sum of the
+    children's log probabilities.
     """
-    root = np.zeros((256, 3))
     p = np.zeros((len(key), 8))
-    if not len(key):
-        return p, root
+    above: list[tuple[np.ndarray, ...]] = []
     below: list | None = None  # per bit: (an entry of each child node, log P of the child)
     entries, counts = key, n.astype(float)
     of_event = np.arange(len(key))
-    for d in range(depth, 0, -1):
+    for d in range(depth, top - 1, -1) if len(key) else ():
         if d < depth:
             up = (entries >> 16) << 8 | entries & 255
             entries, parent = np.unique(up, return_inverse=True)
@@ -117,51 +130,47 @@ def tree(key: np.ndarray, n: np.ndarray, depth: int = DEPTH) -> tuple[np.ndarray
                 w = np.exp(kt - both)[run][of_event]
                 p[:, j] = w * chance[of_event] + (1 - w) * p[:, j]
             own.append((np.flatnonzero(lead), logp))
-            if d == 1:
-                at = (1 << j) | (entries[lead] & 255) >> (8 - j)
-                np.add.at(root, at, np.stack([n0, n1, logp], 1))
+            if d == top:
+                above.append(((entries[lead] >> 16) << 8 | (1 << j) | (entries[lead] & 255) >> (8 - j), n0, n1, logp))
         below = own
-    return p, root
-
-
-def root_mix(root: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Per bit node of the root: weight of its own estimate and its estimates of (zero, one)."""
-    n0, n1, deeper = root.T
-    kt = log_kt(n0, n1)
-    w = np.exp(kt - np.logaddexp(kt, deeper))
-    return w, np.stack([(n0 + 0.5) / (n0 + n1 + 1), (n1 + 0.5) / (n0 + n1 + 1)], 1)
+    at, *rest = (np.concatenate(x) for x in zip(*above, strict=True)) if above else (np.zeros(0, np.int64), *[np.zeros(0)] * 3)
+    names, inverse = np.unique(at, return_inverse=True)
+    return p, (names, *(np.bincount(inverse, x, len(names)) for x in rest))
+
+
+def top_mix(names: np.ndarray, n0: np.ndarray, n1: np.ndarray, deeper: np.ndarray, top: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    """From the sums for the contexts of top - 1 bytes: per shorter context, longest first, (weight of its own
+    estimate, its estimates of zero and one) for all 256 ** bytes * 256 bit nodes."""
+    out = []
+    for d in range(top - 1, -1, -1):
+        size = 256 ** (d + 1)
+        w, est = np.ones(size), np.full((size, 2), 0.5)
+        kt = log_kt(n0, n1)
+        both = np.logaddexp(kt, deeper)
+        w[names] = np.exp(kt - both)
+        est[names] = np.stack([(n0 + 0.5) / (n0 + n1 + 1), (n1 + 0.5) / (n0 + n1 + 1)], 1)
+        out.append((w, est))
+        if d:
+            up = (names >> 16) << 8 | names & 255
+            names, inverse = np.unique(up, return_inverse=True)
+            n0, n1, deeper = (np.bincount(inverse, x, len(names)) for x in (n0, n1, both - math.log(2)))
+    return out
 
 
-def event_scores(key: np.ndarray, p: np.ndarray, w: np.ndarray, est: np.ndarray) -> np.ndarray:
+def event_scores(key: np.ndarray, p: np.ndarray, mixes: list[tuple[np.ndarray, np.ndarray]], depth: int = DEPTH) -> np.ndarray:
     """log10 of each event's chance, all depths mixed."""
     sym = key & 255
     out = np.zeros(len(key))
     for j in range(8):
         node, bit = (1 << j) | sym >> (8 - j), sym >> (7 - j) & 1
-        out += np.log10(w[node] * est[node, bit] + (1 - w[node]) * p[:, j])
+        q = p[:, j]
+        for d, (w, est) in zip(range(len(mixes) - 1, -1, -1), mixes, strict=True):
+            at = (key >> 8 * (depth - d + 1)) << 8 | node
+            q = w[at] * est[at, bit] + (1 - w[at]) * q
+        out += np.log10(q)
     return out
 
 
-def _whole(batches, names: tuple[str, ...]) -> list[np.ndarray]:
-    batches = list(batches)
-    got = pa.Table.from_batches(batches) if batches else None
-    return [got.column(c).to_numpy() if got is not None else np.zeros(0, np.int64) for c in names]
-
-
-def text_events(texts: list[bytes], depth: int = DEPTH) -> tuple[np.ndarray, np.ndarray]:
-    """(event key of every coded byte, number of coded bytes per text): contexts run over word ends from the text's start."""
-    pad = bytes(depth - 1) + b" "
-    coded = [b" ".join([*t.lower().split(), b"\n"]) for t in texts]
-    n = np.array([len(t) for t in coded], np.int64)
-    data = np.frombuffer(b"".join(x for t in coded for x in (pad, t)), np.uint8).astype(np.int64)
-    keep = np.ones(len(data), bool)
-    keep[((np.cumsum(n + depth) - n - depth)[:, None] + np.arange(depth)).ravel()] = False
-    key = data.copy()
-    for d in range(1, depth + 1):
-        key[depth:] |= data[depth - d : len(data) - d] << 8 * (depth - d + 1)
-    return key[keep], n
-
-
 def blocks(texts: list[bytes]):
     """Runs of texts of about BLOCK_BYTES: (first, after the last)."""
     at, size = 0, 0
@@ -192,6 +201,29 @@ def tallied(key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return key[first], np.diff(np.r_[first, len(key)])
 
 
+class Lookup:
+    """Values of distinct keys, found through a table of hash heads: all keys asked for must be there."""
+
+    def __init__(self, key: np.ndarray, value: np.ndarray):
+        self.shift = np.uint64(63 - max(1, len(key)).bit_length())
+        h = self._hash(key)
+        order = np.argsort(h)
+        self.key, self.value = key[order], value[order]
+        self.head = np.cumsum(np.bincount(h, minlength=1 << int(64 - self.shift))).astype(np.int32)
+        self.head[1:], self.head[0] = self.head[:-1].copy(), 0
+
+    def _hash(self, key: np.ndarray) -> np.ndarray:
+        return (key.view(np.uint64) * _MULTIPLIER >> self.shift).view(np.int64)
+
+    def __getitem__(self, asked: np.ndarray) -> np.ndarray:
+        at = self.head[self._hash(asked)]
+        off = np.flatnonzero(self.key[at] != asked)
+        while len(off):
+            at[off] += 1
+            off = off[self.key[at[off]] != asked[off]]
+        return self.value[at]
+
+
 def bucket_of(key: np.ndarray) -> np.ndarray:
     """A bucket of 0 .. BUCKETS - 1 by hash, so that common contexts spread."""
     return ((key * np.int64(-7046029254386353131)) >> 40 & (BUCKETS - 1)).astype(np.int16)
@@ -208,43 +240,111 @@ def unpacked(b: bytes) -> np.ndarray:
     return np.ascontiguousarray(planes.T).view("<i8").ravel()
 
 
-def fit_events(found: DataFrame, depth: int = DEPTH) -> DataFrame:
+def fit_events(found: DataFrame, depth: int = DEPTH, top: int = TOP) -> DataFrame:
     """b, key, logp: every event of found (key, n) with its bucket, scored by the tree of the counts."""
     spark = found.sparkSession
-    last = F.shiftright("key", 8 * depth)
-    dealt = found.withColumn("last", last).repartition(shuffle_partitions(spark), "last").drop("last")
+    dealt = found.repartition(shuffle_partitions(spark), F.shiftright("key", 8 * (depth - top + 1))).sortWithinPartitions("key")
 
-    def roots(batches):
-        key, n = _whole(batches, ("key", "n"))
-        order = np.argsort(key)
-        root = tree(key[order], n[order], depth)[1]
-        at = np.flatnonzero(root.any(1))
-        yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), *[pa.array(root[at, i]) for i in range(3)]], names=["node", "n0", "n1", "deeper"])
-    total = dealt.mapInArrow(roots, "node int, n0 double, n1 double, deeper double").groupBy("node").agg(*[F.sum(c).alias(c) for c in ("n0", "n1", "deeper")]).collect()
-    root = np.zeros((256, 3))
-    for r in total:
-        root[r["node"]] = r["n0"], r["n1"], r["deeper"]
-    w, est = root_mix(root)
+    def lots(batches):
+        """(key, n) of whole subtrees, LOT_EVENTS or more at a time (one subtree may be more)."""
+        keys, counts, size = [], [], 0
+        for b in batches:
+            keys.append(b.column(0).to_numpy())
+            counts.append(b.column(1).to_numpy())
+            size += b.num_rows
+            if size >= LOT_EVENTS:
+                key, n = np.concatenate(keys), np.concatenate(counts)
+                own = key >> 8 * (depth - top + 1)
+                cut = int(np.searchsorted(own, own[-1]))
+                if cut:
+                    yield key[:cut], n[:cut]
+                keys, counts, size = [key[cut:]], [n[cut:]], len(key) - cut
+        if size:
+            yield np.concatenate(keys), np.concatenate(counts)
+
+    def tops(batches):
+        for key, n in lots(batches):
+            rows = tree(key, n, depth, top)[1]
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in rows], names=["node", "n0", "n1", "deeper"])
+
+    total = dealt.mapInArrow(tops, "node long, n0 double, n1 double, deeper double").groupBy("node").agg(*[F.sum(c).alias(c) for c in ("n0", "n1", "deeper")]).toArrow()
+    order = np.argsort(total.column("node").to_numpy())  # at most 256 ** (top - 1) * 255 rows
+    mixes = spark.sparkContext.broadcast(top_mix(*[total.column(c).to_numpy()[order] for c in ("node", "n0", "n1", "deeper")], top))
 
     def scores(batches):
-        key, n = _whole(batches, ("key", "n"))
-        order = np.argsort(key)
-        key = key[order]
-        p, _ = tree(key, n[order], depth)
-        yield pa.RecordBatch.from_arrays([pa.array(bucket_of(key)), pa.array(key), pa.array(event_scores(key, p, w, est))], names=["b", "key", "logp"])
+        for key, n in lots(batches):
+            p, _ = tree(key, n, depth, top)
+            yield pa.RecordBatch.from_arrays([pa.array(bucket_of(key)), pa.array(key), pa.array(event_scores(key, p, mixes.value, depth).astype(np.float32))], names=["b", "key", "logp"])
+
+    return stored(dealt.mapInArrow(scores, "b short, key long, logp float"), "ctw_scores")
+
 
-    return stored(dealt.mapInArrow(scores, "b short, key long, logp double"), "ctw_scores")
+_PIECES = pa.schema([("chunk", pa.int64()), ("b", pa.int16()), ("keys", pa.binary()), ("counts", pa.binary()), ("i", pa.int32()), ("word", pa.binary()), ("n", pa.int64())])
+
+
+def _rows(chunk: int, **columns) -> pa.RecordBatch:
+    n = len(next(iter(columns.values())))
+    return pa.RecordBatch.from_arrays([pa.array([chunk] * n, f.type) if f.name == "chunk" else pa.array(columns[f.name], f.type) if f.name in columns else pa.nulls(n, f.type) for f in _PIECES], schema=_PIECES)
 
 
 def chunk_events(chunk: int, keys: list[np.ndarray], counts: list[np.ndarray]) -> pa.RecordBatch:
-    """chunk, b, keys, counts: the distinct events of a chunk by bucket."""
+    """The distinct events of a chunk by bucket."""
     key, n = merged(keys, counts)
     bucket = bucket_of(key)
     order = np.argsort(bucket, kind="stable")
     at = np.searchsorted(bucket[order], np.arange(BUCKETS + 1))
     own = [(i, order[at[i] : at[i + 1]]) for i in range(BUCKETS) if at[i] < at[i + 1]]
-    cols = [pa.array([chunk] * len(own), pa.int64()), pa.array([i for i, _ in own], pa.int16()), pa.array([packed(key[x]) for _, x in own], pa.binary()), pa.array([packed(n[x]) for _, x in own], pa.binary())]
-    return pa.RecordBatch.from_arrays(cols, names=["chunk", "b", "keys", "counts"])
+    return _rows(chunk, b=[i for i, _ in own], keys=[packed(key[x]) for _, x in own], counts=[packed(n[x]) for _, x in own])
+
+
+def chunk_words(chunk: int, seen: set[bytes], train: Counter) -> pa.RecordBatch:
+    """The distinct words of a chunk with their counts in its training texts."""
+    words = sorted(seen)
+    return _rows(chunk, i=np.arange(len(words), dtype=np.int32), word=words, n=[train[w] for w in words])
+
+
+def gathered(rows: DataFrame, depth: int = DEPTH) -> DataFrame:
+    """chunk, b, keys, counts or chunk, i, word, n: events and words of each chunk of rows (chunk, bytes, held_out),
+    which come together and in order."""
+
+    def run(batches):
+        now, keys, counts, held_out, size, seen, train = None, [], [], {False: [], True: []}, 0, set(), Counter()
+
+        def take():
+            for held, texts in held_out.items():
+                if texts:
+                    key, n = tallied(text_events(texts, depth)[0])
+                    keys.append(key)
+                    counts.append(n * (not held))
+                    texts.clear()
+
+        def out():
+            take()
+            seen.update(train)
+            if keys:
+                yield chunk_events(now, keys, counts)
+                if seen:
+                    yield chunk_words(now, seen, train)
+
+        for b in batches:
+            for chunk, text, held in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
+                if chunk != now:
+                    yield from out()
+                    now, keys[:], counts[:], size, seen, train = chunk, [], [], 0, set(), Counter()
+                words = text.lower().split()
+                if held:
+                    seen.update(words)
+                else:
+                    train.update(words)
+                words.append(b"\n")
+                held_out[held].append(b" ".join(words))
+                size += len(text)
+                if size >= BLOCK_BYTES:
+                    take()
+                    size = 0
+        yield from out()
+
+    return rows.mapInArrow(run, "chunk long, b short, keys binary, counts binary, i int, word binary, n long")
 
 
 def all_counts(pieces: DataFrame) -> DataFrame:
@@ -266,32 +366,25 @@ def all_counts(pieces: DataFrame) -> DataFrame:
 
 
 def sent_back(pieces: DataFrame, events: DataFrame) -> DataFrame:
-    """chunk, b, logp: the scores of each chunk's events in the order of its keys, as packed floats."""
+    """chunk, b, keys, logp: each chunk's events with their scores in the same order, as packed floats."""
 
     def look(left: pa.Table, right: pa.Table) -> pa.Table:
         key, logp = right.column("key").to_numpy(), right.column("logp").to_numpy()
         order = np.argsort(key)
         key, logp = key[order], logp[order].astype("<f4")
         found = [logp[np.searchsorted(key, unpacked(k.as_py()))].tobytes() for k in left.column("keys")]
-        return pa.table([left.column("chunk"), left.column("b"), pa.array(found, pa.binary())], names=["chunk", "b", "logp"])
-
-    return pieces.select("chunk", "b", "keys").groupBy("b").cogroup(events.groupBy("b")).applyInArrow(look, "chunk long, b short, logp binary")
-
-
-def text_scores(texts: list[bytes], buckets: list[int], logp: list[bytes], depth: int = DEPTH) -> tuple[np.ndarray, np.ndarray]:
-    """(log10 chance, bytes coded) of each text of a chunk, from what was sent back for it."""
-    keys = [tallied(text_events(texts[i:j], depth)[0])[0] for i, j in blocks(texts)]
-    key = merged(keys, keys)[0]
-    order = np.argsort(bucket_of(key), kind="stable")
-    got = np.concatenate([np.frombuffer(logp[i], "<f4") for i in np.argsort(buckets)])
-    if len(got) != len(key):
-        raise RuntimeError(f"a chunk has {len(key)} events, {len(got)} scored")
-    score = np.empty(len(key))
-    score[order] = got
-    total, size = [], []
+        return pa.table([left.column("chunk"), left.column("b"), left.column("keys"), pa.array(found, pa.binary())], names=["chunk", "b", "keys", "logp"])
+
+    return pieces.select("chunk", "b", "keys").groupBy("b").cogroup(events.groupBy("b")).applyInArrow(look, "chunk long, b short, keys binary, logp binary")
+
+
+def text_scores(texts: list[bytes], found: Lookup, depth: int = DEPTH) -> tuple[np.ndarray, np.ndarray]:
+    """(log10 chance, number of bytes) of each coded text."""
+    total, size = [np.zeros(0)], [np.zeros(0, np.int64)]
     for i, j in blocks(texts):
         own, n = text_events(texts[i:j], depth)
-        total.append(np.add.reduceat(score[np.searchsorted(key, own)], np.cumsum(n) - n))
+        logp = np.concatenate([found[own[k : k + (1 << 18)]] for k in range(0, len(own), 1 << 18)])  # parts that stay in the cache
+        total.append(np.add.reduceat(logp, np.cumsum(n) - n, dtype=float))
         size.append(n)
     return np.concatenate(total), np.concatenate(size)
 
@@ -305,18 +398,15 @@ def chunked(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     size = spark.conf.get("spark.sql.files.maxPartitionBytes", "128m").strip().lower()
     unit = {"b": 0, "k": 10, "m": 20, "g": 30}.get(size.rstrip("b")[-1:], 0)
     limit = int("".join(c for c in size if c.isdigit())) << unit
-    parts = max(1, -(-limit // CHUNK_BYTES))
-    own = F.pmod(F.xxhash64("doc_id"), F.lit(parts))
+    own = F.pmod(F.xxhash64("doc_id"), F.lit(max(1, -(-limit // CHUNK_BYTES))))
     try:
         got = docs.select(*cols, F.xxhash64("_metadata.file_path", "_metadata.file_block_start").alias("block"))
-        got.schema  # noqa: B018 - resolves the metadata column or raises
-        return got.select(F.xxhash64("block", own).alias("chunk"), "doc_id", "bytes", "held_out")
-    except Exception as e:
-        if "_metadata" not in str(e):
-            raise
-    got = docs.select(*cols)
+        return got.select(F.xxhash64("block", own).alias("chunk"), "doc_id", "bytes", "held_out").sortWithinPartitions("chunk")
+    except AnalysisException:  # no files below: there is no metadata column
+        got = docs.select(*cols)
     n = max(1, -(-(got.agg(F.sum(F.octet_length("bytes"))).first()[0] or 0) // (2 * CHUNK_BYTES)))
-    return got.select(F.pmod(F.xxhash64("doc_id", "bytes"), F.lit(n)).alias("chunk"), "doc_id", "bytes", "held_out")
+    dealt = got.select(F.pmod(F.xxhash64("doc_id", "bytes"), F.lit(n)).alias("chunk"), "doc_id", "bytes", "held_out")
+    return dealt.repartition(shuffle_partitions(spark), "chunk").sortWithinPartitions("chunk")
 
 
 SCHEMA = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, bits_per_byte double"
@@ -325,70 +415,16 @@ SCHEMA = "doc_id long, held_out boolean, n_tokens long, n_known long, train_toke
 def scored(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Word-model and context-tree scores (log10) of every document."""
     rows = chunked(docs, id_col, text_col)
-
-    def count(batches):
-        now, seen, train = None, set(), Counter()
-
-        def out():
-            words = sorted(seen)
-            return pa.RecordBatch.from_arrays(
-                [pa.array(np.full(len(words), now)), pa.array(np.arange(len(words), dtype=np.int32)), pa.array(words, pa.binary()), pa.array([train[w] for w in words], pa.int64())],
-                names=["chunk", "i", "word", "n"],
-            )
-
-        for b in batches:
-            for chunk, text, held in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
-                if chunk != now:
-                    if seen:
-                        yield out()
-                    now, seen, train = chunk, set(), Counter()
-                words = text.lower().split()
-                seen.update(words)
-                if not held:
-                    train.update(words)
-        if seen:
-            yield out()
-
-    def tally(batches):
-        now, keys, counts, held_out, size = None, [], [], {False: [], True: []}, 0
-
-        def take():
-            for held, texts in held_out.items():
-                if texts:
-                    key, n = tallied(text_events(texts, depth)[0])
-                    keys.append(key)
-                    counts.append(n * (not held))
-                    texts.clear()
-
-        for b in batches:
-            for chunk, text, held in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
-                if chunk != now:
-                    take()
-                    if keys:
-                        yield chunk_events(now, keys, counts)
-                    now, keys[:], counts[:], size = chunk, [], [], 0
-                held_out[held].append(text)
-                size += len(text)
-                if size >= BLOCK_BYTES:
-                    take()
-                    size = 0
-        take()
-        if keys:
-            yield chunk_events(now, keys, counts)
-
-    # rows of a chunk must come together; within a block only its parts need sorting
-    own = rows.select("chunk", "bytes", "held_out")
-    spark = docs.sparkSession
-    in_files = "_metadata" in (rows._jdf.queryExecution().analyzed().toString())
-    own = own.sortWithinPartitions("chunk") if in_files else own.repartition(shuffle_partitions(spark), "chunk").sortWithinPartitions("chunk")
-    kept = stored(own.mapInArrow(tally, "chunk long, b short, keys binary, counts binary"), "ctw_chunks")
-    pieces = own.mapInArrow(count, "chunk long, i int, word binary, n long")
-    places = stored(pieces.groupBy("word").agg(F.sum("n").alias("c"), F.collect_list(F.struct("chunk", "i")).alias("places")), "ctw_words")
-    known = places.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count(F.when(F.col("c") > 0, 1)).alias("v")).first()
+    pieces = stored(gathered(rows.select("chunk", "bytes", "held_out"), depth), "ctw_chunks")
+    kept = pieces.where(F.col("b").isNotNull())
+    of_word = Window.partitionBy("word")  # a word has one row in each chunk at most
+    words = pieces.where(F.col("word").isNotNull()).select("chunk", "i", "n", F.sum("n").over(of_word).alias("c"), F.row_number().over(of_word.orderBy("chunk")).alias("nth"))
+    words = stored(words, "ctw_words")
+    known = words.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count(F.when((F.col("nth") == 1) & (F.col("c") > 0), 1)).alias("v")).first()
     ends = rows.where("not held_out").count()
     total, kinds = known["n"] + ends, known["v"] + (1 if ends else 0)
-    words = places.select("c", F.explode("places").alias("at")).select("at.chunk", "at.i", "c", F.lit(None).cast("short").alias("b"), F.lit(None).cast("binary").alias("logp"))
-    sent = words.unionByName(sent_back(kept, fit_events(stored(all_counts(kept), "ctw_events"), depth)), allowMissingColumns=True)
+    back = sent_back(kept, fit_events(stored(all_counts(kept), "ctw_events"), depth))
+    sent = words.select("chunk", "i", "c").unionByName(back, allowMissingColumns=True)
     below = total + SMOOTH * (kinds + 1)
 
     def score(left: pa.Table, right: pa.Table) -> pa.Table:
@@ -400,22 +436,27 @@ def scored(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col
         of_words = right.filter(pa.compute.is_valid(right.column("i")))
         of_events = right.filter(pa.compute.is_valid(right.column("b")))
         c = of_words.column("c").to_numpy()[np.argsort(of_words.column("i").to_numpy())]
-        total_logp, coded = text_scores(texts, of_events.column("b").to_pylist(), of_events.column("logp").to_pylist(), depth)
         if len(c) != len(index):
             raise RuntimeError(f"a chunk has {len(index)} words, {len(c)} counted")
         lb = np.log10((c + SMOOTH) / below)
-        n, known_, base = [], [], []
         base_end = math.log10((ends + SMOOTH) / below)
-        for text in texts:
-            t = text.lower().split()
-            at = np.fromiter(map(index.__getitem__, t), np.int64, len(t))
-            n.append(len(t) + 1)
-            known_.append(int((c[at] > 0).sum()) + (1 if ends else 0))
-            base.append(float(lb[at].sum()) + base_end)
-        bits = -total_logp * math.log2(10) / coded  # bytes coded: words, spaces, end
+        found = Lookup(np.concatenate([unpacked(k.as_py()) for k in of_events.column("keys")]), np.concatenate([np.frombuffer(x.as_py(), "<f4") for x in of_events.column("logp")]))
+        n, known_, base, total_logp, size = [], [], [], [], []
+        for lo, hi in blocks(texts):
+            split = [t.lower().split() for t in texts[lo:hi]]
+            for t in split:
+                at = np.fromiter(map(index.__getitem__, t), np.int64, len(t))
+                n.append(len(t) + 1)
+                known_.append(int((c[at] > 0).sum()) + (1 if ends else 0))
+                base.append(float(lb[at].sum()) + base_end)
+            logp, coded_bytes = text_scores([b" ".join([*t, b"\n"]) for t in split], found, depth)
+            total_logp.append(logp)
+            size.append(coded_bytes)
+        score = np.concatenate(total_logp)
+        bits = -score * math.log2(10) / np.concatenate(size)
         k = len(texts)
         return pa.table(
-            [left.column("doc_id"), left.column("held_out"), pa.array(n, pa.int64()), pa.array(known_, pa.int64()), pa.array([total] * k, pa.int64()), pa.array(base, pa.float64()), pa.array(total_logp), pa.array(bits)],
+            [left.column("doc_id"), left.column("held_out"), pa.array(n, pa.int64()), pa.array(known_, pa.int64()), pa.array([total] * k, pa.int64()), pa.array(base, pa.float64()), pa.array(score), pa.array(bits)],
             names=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "bits_per_byte"],
         )
 

@@ -96,16 +96,20 @@ def test_decontamination(spark, messy, nothing):
     assert decontam.leaks(messy, items).count() == 0
 
 
-def test_context_tree_is_exact():
+def whole_tree(key, n, depth, top):
+    """log10 chances of all events, the tree in one piece."""
+    p, above = ctw.tree(key, n, depth, top)
+    return ctw.event_scores(key, p, ctw.top_mix(*above, top), depth)
+
+
+@pytest.mark.parametrize("top", [1, 2])
+def test_context_tree_is_exact(top):
     """Two words: block probabilities by the recursion on explicit counts, bit by bit."""
-    words, c = [b"ab", b"ac"], np.array([3.0, 1.0])
     depth = 2
-    key, owner = ctw.word_events(words, depth)
-    u, inv = np.unique(key, return_inverse=True)
-    n = np.bincount(inv, c[owner], len(u))
-    p, root = ctw.tree(u, n, depth)
-    w, est = ctw.root_mix(root)
-    got = dict(zip(u.tolist(), ctw.event_scores(u, p, w, est).tolist(), strict=True))
+    key, n = ctw.text_events([b"ab ", b"ab ", b"ab ", b"ac "], depth)
+    assert n.tolist() == [3] * 4
+    u, n = ctw.tallied(key)
+    got = dict(zip(u.tolist(), whole_tree(u, n, depth, top).tolist(), strict=True))
 
     counts = collections.defaultdict(lambda: [0, 0])
     kids = collections.defaultdict(set)
@@ -168,7 +172,7 @@ def test_context_tree_scores(spark, messy, nothing):
 
 def test_context_tree_runs_over_words(spark):
     texts = [b"One  two", b"", b"two one"]
-    key, n = ctw.text_events(texts, 3)
+    key, n = ctw.text_events([ctw.coded(t) for t in texts], 3)
     want = []
     for t in (b"\0\0 one two \n", b"\0\0 \n", b"\0\0 two one \n"):
         want += [t[i - 1] << 24 | t[i - 2] << 16 | t[i - 3] << 8 | t[i] for i in range(3, len(t))]
@@ -178,20 +182,39 @@ def test_context_tree_runs_over_words(spark):
     docs = [(i, "ab cd " * 20) for i in range(40)] + [(100, "ab cd ab cd"), (101, "cd ab ab cd"), (102, "ab ab cd cd")]
     got = {r["doc_id"]: r for r in ctw.scored(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
     assert got[100]["base_score"] == pytest.approx(got[102]["base_score"]) and got[100]["score"] > got[102]["score"] + 0.5
-    # against the tree itself
-    train = [t.encode() for i, t in docs if zlib.crc32(str(i).encode()) % 10]
-    key, n = ctw.tallied(ctw.text_events([t.encode() for _, t in docs])[0])
+    # against the tree itself, in one piece and unsplit
+    train = [ctw.coded(t.encode()) for i, t in docs if zlib.crc32(str(i).encode()) % 10]
+    key, n = ctw.tallied(ctw.text_events([ctw.coded(t.encode()) for _, t in docs])[0])
     seen, c = ctw.tallied(ctw.text_events(train)[0])
     count = np.zeros(len(key), np.int64)
     count[np.searchsorted(key, seen)] = c
-    p, root = ctw.tree(key, count)
-    logp = ctw.event_scores(key, p, *ctw.root_mix(root))
+    logp = whole_tree(key, count, ctw.DEPTH, 1)
+    assert whole_tree(key, count, ctw.DEPTH, 2) == pytest.approx(logp)
     for i, t in docs:
-        own = ctw.text_events([t.encode()])[0]
+        own = ctw.text_events([ctw.coded(t.encode())])[0]
         assert got[i]["score"] == pytest.approx(logp[np.searchsorted(key, own)].sum(), rel=1e-6)
         assert got[i]["bits_per_byte"] == pytest.approx(-got[i]["score"] * math.log2(10) / len(own))
 
 
+def test_context_tree_lookup():
+    rng = np.random.default_rng(1)
+    for n in (1, 2, 3, 1000):
+        key = np.unique(rng.integers(0, 1 << 56, n))
+        value = np.arange(len(key), dtype=np.float32)
+        asked = rng.integers(0, len(key), 5000)
+        assert (ctw.Lookup(key, value)[key[asked]] == value[asked]).all()
+
+
+def test_context_tree_beats_the_word_model_on_held_out_texts(spark):
+    """Mean log10 chance of a token over the held-out tenth of sf0.01, and one huge word."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    r = ctw.scored(docs).where("held_out").agg((F.sum("score") / F.sum("n_tokens")).alias("s"), (F.sum("base_score") / F.sum("n_tokens")).alias("b")).first()
+    assert r["s"] > r["b"] + 0.05
+    wide = spark.createDataFrame([(1, "x" * 300_000), (2, "y z"), (3, None)], "doc_id long, text string")
+    got = {r["doc_id"]: r for r in ctw.scored(wide).collect()}
+    assert got[1]["n_tokens"] == 2 and got[1]["score"] < 0 and got[3]["n_tokens"] == 1
+
+
 def test_suffix_dedup_against_brute_force(spark, messy, nothing):
     rng = random.Random(5)
     depth = 40
