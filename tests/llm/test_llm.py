@@ -49,14 +49,53 @@ def test_pii_base_equals_plain_patterns():
         assert pii.base_spans(s) == brute(s), s
 
 
-def test_pii_repeats_and_edges(spark, messy, nothing):
-    texts = ["call +1 (269) 555-3296 now, or (269) 555-3296 later"] * 3 + ["plain 12 words 2024"] * 5 + ["+1 (578) 555-6437 4918187128635271 end"]
-    w = pii.fit(["call +1 (269) 555-3296 now", "or +1 (300) 555-1000 and card 4111111111111111"] * 4 + texts[3:])
-    base, all_ = pii.find_spans(texts, w)
-    assert len(base[0]) == 1 and {k for k, *_ in all_[0]} == {3} and len(all_[0]) == 2 and all_[3] == []
+@pytest.fixture(scope="module")
+def pii_weights():
+    rng = random.Random(11)
+    some = lambda n: "".join(rng.choice("0123456789") for _ in range(n))
+
+    def card():
+        while not pii.luhn(d := "4" + some(15)):
+            pass
+        return d
+
+    return pii.fit([f"call +1 ({some(3)}) 555-{some(4)} now, {card()} or ab{i}@mail.example.com at 10.0.{i}.7, version {i}.0 of 2024, password={'%018x' % rng.getrandbits(72)} end" for i in range(120)])
+
+
+def test_pii_skip_factors_decide(pii_weights):
+    """Badly written copies are found through the clear one they resemble: without the skip factors they are lost."""
+    texts = [
+        "call +1 (269) 555-3296 today or 2695553296 later, order 4085551234",
+        "card 4111111111111111 was misread 4111111111111911 once",
+        "password=7602ad27cf5550de1c then 7602ad27cf5550de1c again",
+        "only 2695553296 here",
+        "+1 (578) 555-6437 4918187128635271 end",
+    ]
+    found = lambda w: [[t[s:e] for _, s, e in a] for t, a in zip(texts, pii.find_spans(texts, w)[1], strict=True)]
+    full = found(pii_weights)
+    assert full == [["+1 (269) 555-3296", "2695553296"], ["4111111111111111", "4111111111111911"], ["7602ad27cf5550de1c"] * 2, [], ["4918187128635271", "+1 (578) 555-6437"]]
+    cut = found(pii_weights | {"skip": 0 * pii_weights["skip"]})
+    assert [len(x) for x in cut] == [1, 1, 1, 0, 2]
+
+
+def test_pii_long_and_dense_texts(pii_weights):
+    for t in ("1" * 200_000, "@" * 100_000, "a" * 200_000 + "1", "a1" * 100_000, "x" * 50_000 + "@" + "y" * 50_000, "+1 " * 30_000, "9.9" * 30_000, "1 2 " * 20_000):
+        base, every = pii.find_spans([t], pii_weights)
+        assert set(base[0]) <= set(every[0])
+
+
+def test_pii_query_row_against_brute_force(spark, messy, nothing, pii_weights):
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    rows = {r["doc_id"]: r for r in pii.op2_pii_skip_chain(spark, SF).collect()}
+    for r in docs.collect():
+        base = pii.base_spans(r["text"] or "")
+        got = rows[r["doc_id"]]
+        assert [got[c] for c in ("n_email", "n_ip", "n_card", "n_phone")] == [sum(k == i for k, *_ in base) for i in range(4)]
+        assert got["base_sha256"] == hashlib.sha256(pii.render(base).encode()).hexdigest()
+        assert set(filter(None, pii.render(base).split(","))) <= set(got["spans"].split(","))
     assert pii.redact("a b@c.de f", [(0, 2, 8)]) == "a <email> f"
-    assert pii.detect(messy, w).count() == messy.count() and pii.detect(nothing, pii.train(nothing)).count() == 0
-    assert pii.redacted(messy, w).columns == messy.columns
+    assert pii.detect(messy, pii_weights).count() == messy.count() and pii.detect(nothing, pii.train(nothing)).count() == 0
+    assert pii.redacted(messy, pii_weights).columns == messy.columns
 
 
 def test_simhash_forest_and_components(spark, messy, nothing):
