@@ -8,10 +8,11 @@ count together) and a few style measures. Features are picked by a two-sided tes
 The `labels` table holds two marks, so the chain has these categories: low_quality (quality is 0), toxic (toxic is
 1), both at once (toxic_low). A document is rejected if its toxic probability is at least the threshold.
 
-Fitting uses at most `train_rows` labelled rows, taken by hash over the whole table (the first row of a repeated
+Fitting uses at most `train_rows` labelled ids, taken by hash over the whole table (the least text of a repeated
 id); counting features and predicting run distributed, and predicting covers every document.
 
-Defined results: null text is empty text; null marks count as 0 for that category; without labelled rows of both
+Defined results: null text is empty text; null marks count as 0 for that category; of equal scores the feature
+that comes first in order is picked; without labelled rows of both
 kinds a category's probability is its smoothed share (0 without any row); repeated ids give one row each; an empty
 table gives an empty result; only the named columns are read.
 """
@@ -26,13 +27,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import stored, table
 
 CATEGORIES = ("low_quality", "toxic", "toxic_low")
 TRAIN_ROWS = 8_000
 PER_CATEGORY = 512
 BEGINNINGS = (3, 4, 5, 6, 7, 8)
 LEAST_COUNT = 3
+FLUSH_FEATURES = 200_000
 FOLDS = 5
 THRESHOLD = 0.25
 N_STYLE = 6
@@ -151,20 +153,28 @@ def train(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS, per_
     marks = marks.groupBy("i").agg(F.max("low").alias("low"), F.max("tox").alias("tox")).withColumn("h", F.xxhash64("i"))
     marks = marks.orderBy("h", "i").limit(train_rows)
     sample = docs.select(F.col("doc_id").cast("long").alias("i"), F.coalesce(F.col("text"), F.lit("")).alias("text")).join(F.broadcast(marks), "i")  # at most train_rows marks
+    sample = stored(sample.groupBy("i").agg(F.min(F.struct("text", "low", "tox")).alias("r")).select("i", "r.*"), "toxicity_sample")
 
     def count(batches):
         n: Counter = Counter()
+
+        def out():
+            keys = list(n)
+            return pa.RecordBatch.from_arrays([pa.array([k[0] for k in keys], pa.string()), pa.array([k[1] for k in keys], pa.int32()), pa.array(list(n.values()), pa.int64())], names=["f", "kind", "n"])
+
         for b in batches:
             for text, low, tox in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
                 kind = low + 2 * tox
                 n.update((f, kind) for f in word_features(text))
-        keys = list(n)
-        yield pa.RecordBatch.from_arrays([pa.array([k[0] for k in keys], pa.string()), pa.array([k[1] for k in keys], pa.int32()), pa.array(list(n.values()), pa.int64())], names=["f", "kind", "n"])
+                if len(n) > FLUSH_FEATURES:
+                    yield out()
+                    n.clear()
+        yield out()
 
     total = {r["kind"]: r["n"] for r in sample.groupBy((F.col("low") + 2 * F.col("tox")).alias("kind")).agg(F.count("*").alias("n")).collect()}
     rows = sum(total.values())
     counts = sample.select("text", "low", "tox").mapInArrow(count, "f string, kind int, n long").groupBy("f").agg(*[F.sum(F.when(F.col("kind") == k, F.col("n")).otherwise(0)).alias(f"k{k}") for k in range(4)])
-    counts = counts.withColumn("all", F.expr("k0 + k1 + k2 + k3")).where(F.col("all") >= LEAST_COUNT)
+    counts = stored(counts.withColumn("all", F.expr("k0 + k1 + k2 + k3")).where(F.col("all") >= LEAST_COUNT), "toxicity_counts")
     chosen: dict[str, int] = {}
     for with_kind in ((1, 3), (2, 3), (3,)):
         pos = sum(total.get(k, 0) for k in with_kind)
@@ -186,7 +196,7 @@ def train(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS, per_
             )
 
     got = sample.select("i", "text", "low", "tox").mapInArrow(encode, "i long, low int, tox int, active array<int>, style array<double>").toPandas()
-    got = got.drop_duplicates("i").sort_values("i")
+    got = got.sort_values("i")
     x = _matrix(list(zip(got["active"], got["style"], strict=True)), len(chosen))
     low, tox = got["low"].to_numpy(np.float32), got["tox"].to_numpy(np.float32)
     fold = (got["i"].to_numpy(np.int64).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(40)).astype(np.int64) % FOLDS
