@@ -11,7 +11,8 @@ The counts fix all block probabilities, so they are computed bottom-up in one go
 each next bit: w KT + (1 - w) deeper, w = KT / (KT + product of the children).
 
 (context, byte) events are counted at every position: first within a chunk of the texts, where each is kept once, then
-by hash bucket for all chunks. Their scores go back to the chunks the same way (as 4-byte floats; sums are double).
+by bucket (a hash of the last four context bytes) for all chunks. Their scores go back to the chunks the same way (in
+units of 2 ** -18; sums are double). Words are counted the same way.
 The tree is cut by the last two context bytes: a task works through whole subtrees of the distinct events one lot
 after another, and only the sums for the contexts of one byte and of none (at most 256 * 255 bit nodes, whatever the
 corpus) pass through the driver.
@@ -28,12 +29,13 @@ from __future__ import annotations
 
 import math
 from collections import Counter
+from zlib import crc32
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401 - pa.compute
 from pyspark.errors import AnalysisException
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import crc_mod10, shuffle_partitions, stored, table
@@ -43,7 +45,8 @@ TOP = 2  # contexts of so many bytes and more stay within a task
 SMOOTH = 0.1
 CHUNK_BYTES = 16 << 20
 BLOCK_BYTES = 4 << 20
-BUCKETS = 256
+BUCKETS = 256  # at least; four for each shuffle partition
+UNIT = 1 << 18
 MERGE_EVENTS = 4_000_000
 LOT_EVENTS = 300_000
 _MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
@@ -224,9 +227,9 @@ class Lookup:
         return self.value[at]
 
 
-def bucket_of(key: np.ndarray) -> np.ndarray:
-    """A bucket of 0 .. BUCKETS - 1 by hash, so that common contexts spread."""
-    return ((key * np.int64(-7046029254386353131)) >> 40 & (BUCKETS - 1)).astype(np.int16)
+def bucket_of(key: np.ndarray, buckets: int, depth: int = DEPTH) -> np.ndarray:
+    """A bucket by the last four context bytes: common contexts spread, and keys of a bucket share their beginnings."""
+    return ((key >> 8 * max(1, depth - 3)).view(np.uint64) * _MULTIPLIER >> np.uint64(33)).view(np.int64) % buckets
 
 
 def packed(x: np.ndarray) -> bytes:
@@ -240,8 +243,22 @@ def unpacked(b: bytes) -> np.ndarray:
     return np.ascontiguousarray(planes.T).view("<i8").ravel()
 
 
-def fit_events(found: DataFrame, depth: int = DEPTH, top: int = TOP) -> DataFrame:
-    """b, key, logp: every event of found (key, n) with its bucket, scored by the tree of the counts."""
+def packed_words(words: list[bytes]) -> bytes:
+    """Words (without white space) as lines, compressed."""
+    lines = b"\n".join(words)
+    return len(lines).to_bytes(8, "little") + pa.compress(lines, "zstd", asbytes=True)
+
+
+def unpacked_words(b: bytes) -> list[bytes]:
+    return pa.decompress(b[8:], int.from_bytes(b[:8], "little"), "zstd", asbytes=True).split(b"\n")
+
+
+def word_bucket(word: bytes, buckets: int) -> int:
+    return crc32(word) % buckets
+
+
+def fit_events(found: DataFrame, buckets: int, depth: int = DEPTH, top: int = TOP) -> DataFrame:
+    """b, key, logp: every event of found (key, n) with its bucket, scored (in units) by the tree of the counts."""
     spark = found.sparkSession
     dealt = found.repartition(shuffle_partitions(spark), F.shiftright("key", 8 * (depth - top + 1))).sortWithinPartitions("key")
 
@@ -274,41 +291,44 @@ def fit_events(found: DataFrame, depth: int = DEPTH, top: int = TOP) -> DataFram
     def scores(batches):
         for key, n in lots(batches):
             p, _ = tree(key, n, depth, top)
-            yield pa.RecordBatch.from_arrays([pa.array(bucket_of(key)), pa.array(key), pa.array(event_scores(key, p, mixes.value, depth).astype(np.float32))], names=["b", "key", "logp"])
+            logp = np.rint(event_scores(key, p, mixes.value, depth) * UNIT).astype(np.int32)
+            yield pa.RecordBatch.from_arrays([pa.array(bucket_of(key, buckets, depth)), pa.array(key), pa.array(logp)], names=["b", "key", "logp"])
 
-    return stored(dealt.mapInArrow(scores, "b short, key long, logp float"), "ctw_scores")
+    return stored(dealt.mapInArrow(scores, "b long, key long, logp int"), "ctw_scores")
 
 
-_PIECES = pa.schema([("chunk", pa.int64()), ("b", pa.int16()), ("keys", pa.binary()), ("counts", pa.binary()), ("i", pa.int32()), ("word", pa.binary()), ("n", pa.int64())])
+_PIECES = pa.schema([("chunk", pa.int64()), ("kind", pa.string()), ("b", pa.int64()), ("items", pa.binary()), ("counts", pa.binary())])
 
 
-def _rows(chunk: int, **columns) -> pa.RecordBatch:
-    n = len(next(iter(columns.values())))
-    return pa.RecordBatch.from_arrays([pa.array([chunk] * n, f.type) if f.name == "chunk" else pa.array(columns[f.name], f.type) if f.name in columns else pa.nulls(n, f.type) for f in _PIECES], schema=_PIECES)
+def _rows(chunk: int, kind: str, b: list[int], items: list[bytes], counts: list[bytes]) -> pa.RecordBatch:
+    cols = [[chunk] * len(b), [kind] * len(b), b, items, counts]
+    return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, _PIECES, strict=True)], schema=_PIECES)
 
 
-def chunk_events(chunk: int, keys: list[np.ndarray], counts: list[np.ndarray]) -> pa.RecordBatch:
+def chunk_events(chunk: int, keys: list[np.ndarray], counts: list[np.ndarray], buckets: int, depth: int = DEPTH) -> pa.RecordBatch:
     """The distinct events of a chunk by bucket."""
     key, n = merged(keys, counts)
-    bucket = bucket_of(key)
+    bucket = bucket_of(key, buckets, depth)
     order = np.argsort(bucket, kind="stable")
-    at = np.searchsorted(bucket[order], np.arange(BUCKETS + 1))
-    own = [(i, order[at[i] : at[i + 1]]) for i in range(BUCKETS) if at[i] < at[i + 1]]
-    return _rows(chunk, b=[i for i, _ in own], keys=[packed(key[x]) for _, x in own], counts=[packed(n[x]) for _, x in own])
+    at = np.searchsorted(bucket[order], np.arange(buckets + 1))
+    own = [(i, order[at[i] : at[i + 1]]) for i in range(buckets) if at[i] < at[i + 1]]
+    return _rows(chunk, "event", [i for i, _ in own], [packed(key[x]) for _, x in own], [packed(n[x]) for _, x in own])
 
 
-def chunk_words(chunk: int, seen: set[bytes], train: Counter) -> pa.RecordBatch:
-    """The distinct words of a chunk with their counts in its training texts."""
-    words = sorted(seen)
-    return _rows(chunk, i=np.arange(len(words), dtype=np.int32), word=words, n=[train[w] for w in words])
+def chunk_words(chunk: int, train: dict[bytes, int], buckets: int) -> pa.RecordBatch:
+    """The distinct words of a chunk with their counts in its training texts, by bucket."""
+    dealt: dict[int, list[bytes]] = {}
+    for w in sorted(train):
+        dealt.setdefault(word_bucket(w, buckets), []).append(w)
+    return _rows(chunk, "word", list(dealt), [packed_words(x) for x in dealt.values()], [packed(np.array([train[w] for w in x])) for x in dealt.values()])
 
 
-def gathered(rows: DataFrame, depth: int = DEPTH) -> DataFrame:
-    """chunk, b, keys, counts or chunk, i, word, n: events and words of each chunk of rows (chunk, bytes, held_out),
-    which come together and in order."""
+def gathered(rows: DataFrame, buckets: int, depth: int = DEPTH) -> DataFrame:
+    """chunk, kind (event or word), b, items, counts of each chunk of rows (chunk, bytes, held_out), which come
+    together and in order."""
 
     def run(batches):
-        now, keys, counts, held_out, size, seen, train = None, [], [], {False: [], True: []}, 0, set(), Counter()
+        now, keys, counts, held_out, size, train = None, [], [], {False: [], True: []}, 0, Counter()
 
         def take():
             for held, texts in held_out.items():
@@ -320,20 +340,19 @@ def gathered(rows: DataFrame, depth: int = DEPTH) -> DataFrame:
 
         def out():
             take()
-            seen.update(train)
             if keys:
-                yield chunk_events(now, keys, counts)
-                if seen:
-                    yield chunk_words(now, seen, train)
+                yield chunk_events(now, keys, counts, buckets, depth)
+                yield chunk_words(now, train, buckets)
 
         for b in batches:
             for chunk, text, held in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
                 if chunk != now:
                     yield from out()
-                    now, keys[:], counts[:], size, seen, train = chunk, [], [], 0, set(), Counter()
+                    now, keys[:], counts[:], size, train = chunk, [], [], 0, Counter()
                 words = text.lower().split()
                 if held:
-                    seen.update(words)
+                    for w in words:
+                        train.setdefault(w, 0)
                 else:
                     train.update(words)
                 words.append(b"\n")
@@ -344,15 +363,34 @@ def gathered(rows: DataFrame, depth: int = DEPTH) -> DataFrame:
                     size = 0
         yield from out()
 
-    return rows.mapInArrow(run, "chunk long, b short, keys binary, counts binary, i int, word binary, n long")
+    return rows.mapInArrow(run, "chunk long, kind string, b long, items binary, counts binary")
+
+
+def word_counts(pieces: DataFrame) -> DataFrame:
+    """chunk, b, c (packed counts over all chunks, in the order of the chunk's words); and for each bucket a row
+    without chunk: n, the sum of its counts, and v, how many aren't 0."""
+
+    def add(got: pa.Table) -> pa.Table:
+        total: Counter = Counter()
+        words = [unpacked_words(w.as_py()) for w in got.column("items")]
+        for w, n in zip(words, got.column("counts"), strict=True):
+            for x, k in zip(w, unpacked(n.as_py()).tolist(), strict=True):
+                total[x] += k
+        c = [packed(np.fromiter(map(total.__getitem__, w), np.int64, len(w))) for w in words]
+        k = len(c)
+        b = got.column("b")[0].as_py()
+        cols = [[*got.column("chunk").to_pylist(), None], [b] * (k + 1), [*c, None], [None] * k + [sum(total.values())], [None] * k + [sum(x > 0 for x in total.values())]]
+        return pa.table([pa.array(x, t) for x, t in zip(cols, (pa.int64(), pa.int64(), pa.binary(), pa.int64(), pa.int64()), strict=True)], names=["chunk", "b", "c", "n", "v"])
+
+    return pieces.groupBy("b").applyInArrow(add, "chunk long, b long, c binary, n long, v long")
 
 
 def all_counts(pieces: DataFrame) -> DataFrame:
-    """key, n: events of all chunks (b, keys, counts) with their counts in the training texts."""
+    """key, n: events of all chunks (b, items, counts) with their counts in the training texts."""
 
     def add(got: pa.Table) -> pa.Table:
         keys, counts, size = [], [], 0
-        for k, c in zip(got.column("keys"), got.column("counts"), strict=True):
+        for k, c in zip(got.column("items"), got.column("counts"), strict=True):
             keys.append(unpacked(k.as_py()))
             counts.append(unpacked(c.as_py()))
             size += len(keys[-1])
@@ -362,20 +400,20 @@ def all_counts(pieces: DataFrame) -> DataFrame:
         key, n = merged(keys, counts)
         return pa.table([pa.array(key), pa.array(n)], names=["key", "n"])
 
-    return pieces.select("b", "keys", "counts").groupBy("b").applyInArrow(add, "key long, n long")
+    return pieces.select("b", "items", "counts").groupBy("b").applyInArrow(add, "key long, n long")
 
 
 def sent_back(pieces: DataFrame, events: DataFrame) -> DataFrame:
-    """chunk, b, keys, logp: each chunk's events with their scores in the same order, as packed floats."""
+    """chunk, b, items, logp: each chunk's events with their scores in the same order."""
 
     def look(left: pa.Table, right: pa.Table) -> pa.Table:
         key, logp = right.column("key").to_numpy(), right.column("logp").to_numpy()
         order = np.argsort(key)
-        key, logp = key[order], logp[order].astype("<f4")
-        found = [logp[np.searchsorted(key, unpacked(k.as_py()))].tobytes() for k in left.column("keys")]
-        return pa.table([left.column("chunk"), left.column("b"), left.column("keys"), pa.array(found, pa.binary())], names=["chunk", "b", "keys", "logp"])
+        key, logp = key[order], logp[order]
+        found = [packed(-logp[np.searchsorted(key, unpacked(k.as_py()))]) for k in left.column("items")]
+        return pa.table([left.column("chunk"), left.column("b"), left.column("items"), pa.array(found, pa.binary())], names=["chunk", "b", "items", "logp"])
 
-    return pieces.select("chunk", "b", "keys").groupBy("b").cogroup(events.groupBy("b")).applyInArrow(look, "chunk long, b short, keys binary, logp binary")
+    return pieces.select("chunk", "b", "items").groupBy("b").cogroup(events.groupBy("b")).applyInArrow(look, "chunk long, b long, items binary, logp binary")
 
 
 def text_scores(texts: list[bytes], found: Lookup, depth: int = DEPTH) -> tuple[np.ndarray, np.ndarray]:
@@ -384,7 +422,7 @@ def text_scores(texts: list[bytes], found: Lookup, depth: int = DEPTH) -> tuple[
     for i, j in blocks(texts):
         own, n = text_events(texts[i:j], depth)
         logp = np.concatenate([found[own[k : k + (1 << 18)]] for k in range(0, len(own), 1 << 18)])  # parts that stay in the cache
-        total.append(np.add.reduceat(logp, np.cumsum(n) - n, dtype=float))
+        total.append(np.add.reduceat(logp, np.cumsum(n) - n, dtype=np.int64) / -UNIT)
         size.append(n)
     return np.concatenate(total), np.concatenate(size)
 
@@ -415,32 +453,38 @@ SCHEMA = "doc_id long, held_out boolean, n_tokens long, n_known long, train_toke
 def scored(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Word-model and context-tree scores (log10) of every document."""
     rows = chunked(docs, id_col, text_col)
-    pieces = stored(gathered(rows.select("chunk", "bytes", "held_out"), depth), "ctw_chunks")
-    kept = pieces.where(F.col("b").isNotNull())
-    of_word = Window.partitionBy("word")  # a word has one row in each chunk at most
-    words = pieces.where(F.col("word").isNotNull()).select("chunk", "i", "n", F.sum("n").over(of_word).alias("c"), F.row_number().over(of_word.orderBy("chunk")).alias("nth"))
-    words = stored(words, "ctw_words")
-    known = words.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count(F.when((F.col("nth") == 1) & (F.col("c") > 0), 1)).alias("v")).first()
+    buckets = max(BUCKETS, 4 * shuffle_partitions(docs.sparkSession))
+    pieces = stored(gathered(rows.select("chunk", "bytes", "held_out"), buckets, depth), "ctw_chunks")
+    kept = pieces.where("kind = 'event'")
+    words = stored(word_counts(pieces.where("kind = 'word'").drop("kind")), "ctw_words")
+    known = words.where("chunk is null").agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.coalesce(F.sum("v"), F.lit(0)).alias("v")).first()
     ends = rows.where("not held_out").count()
     total, kinds = known["n"] + ends, known["v"] + (1 if ends else 0)
-    back = sent_back(kept, fit_events(stored(all_counts(kept), "ctw_events"), depth))
-    sent = words.select("chunk", "i", "c").unionByName(back, allowMissingColumns=True)
+    back = sent_back(kept, fit_events(stored(all_counts(kept), "ctw_events"), buckets, depth))
+    sent = words.where("chunk is not null").select("chunk", "b", "c").unionByName(back, allowMissingColumns=True)
     below = total + SMOOTH * (kinds + 1)
 
     def score(left: pa.Table, right: pa.Table) -> pa.Table:
         texts = left.column("bytes").to_pylist()
-        words: set[bytes] = set()
+        seen: set[bytes] = set()
         for t in texts:  # split twice: the words of all texts at once are many times the texts
-            words.update(t.lower().split())
-        index = {w: i for i, w in enumerate(sorted(words))}
-        of_words = right.filter(pa.compute.is_valid(right.column("i")))
-        of_events = right.filter(pa.compute.is_valid(right.column("b")))
-        c = of_words.column("c").to_numpy()[np.argsort(of_words.column("i").to_numpy())]
-        if len(c) != len(index):
-            raise RuntimeError(f"a chunk has {len(index)} words, {len(c)} counted")
+            seen.update(t.lower().split())
+        dealt: dict[int, list[bytes]] = {}
+        for w in sorted(seen):
+            dealt.setdefault(word_bucket(w, buckets), []).append(w)
+        of_words = right.filter(pa.compute.is_valid(right.column("c")))
+        of_events = right.filter(pa.compute.is_valid(right.column("logp")))
+        index: dict[bytes, int] = {}
+        parts = [np.zeros(0, np.int64)]
+        for b, c in zip(of_words.column("b").to_pylist(), of_words.column("c"), strict=True):
+            index.update(zip(dealt.pop(b), range(len(index), len(seen))))
+            parts.append(unpacked(c.as_py()))
+        c = np.concatenate(parts)
+        if dealt or len(c) != len(index):
+            raise RuntimeError(f"a chunk has {len(seen)} words, {len(c)} counted")
         lb = np.log10((c + SMOOTH) / below)
         base_end = math.log10((ends + SMOOTH) / below)
-        found = Lookup(np.concatenate([unpacked(k.as_py()) for k in of_events.column("keys")]), np.concatenate([np.frombuffer(x.as_py(), "<f4") for x in of_events.column("logp")]))
+        found = Lookup(np.concatenate([unpacked(k.as_py()) for k in of_events.column("items")]), np.concatenate([unpacked(x.as_py()).astype(np.int32) for x in of_events.column("logp")]))
         n, known_, base, total_logp, size = [], [], [], [], []
         for lo, hi in blocks(texts):
             split = [t.lower().split() for t in texts[lo:hi]]

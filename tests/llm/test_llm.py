@@ -229,9 +229,11 @@ def test_context_tree_runs_over_words(spark):
     count[np.searchsorted(key, seen)] = c
     logp = whole_tree(key, count, ctw.DEPTH, 1)
     assert whole_tree(key, count, ctw.DEPTH, 2) == pytest.approx(logp)
+    words = [b"a", b"bc"]
+    assert ctw.unpacked_words(ctw.packed_words(words)) == words
     for i, t in docs:
         own = ctw.text_events([ctw.coded(t.encode())])[0]
-        assert got[i]["score"] == pytest.approx(logp[np.searchsorted(key, own)].sum(), rel=1e-6)
+        assert got[i]["score"] == pytest.approx(logp[np.searchsorted(key, own)].sum(), abs=len(own) / ctw.UNIT)
         assert got[i]["bits_per_byte"] == pytest.approx(-got[i]["score"] * math.log2(10) / len(own))
 
 
