@@ -1,21 +1,22 @@
-"""Repeated byte windows, removed wherever they stand, by a depth-limited radix sort of suffixes.
+"""Repeated windows, removed wherever they stand, by a depth-limited radix sort of suffixes.
 
-Every byte that lies in a `depth`-byte string which also starts anywhere else goes. Sorting all suffixes is not
-needed for that, only telling apart those that agree on `depth` bytes:
+Tokens are bytes (a window is 400 of them) or words, then known by 64-bit hashes (a window is 50 of them; shorter
+passages than the byte windows are found this way). Every token that lies in a `depth`-token string which also starts
+anywhere else goes. Sorting all suffixes is not needed for that, only telling apart those that agree on `depth` tokens:
 
-1. First digit. Of the k-byte grams in a window the one with the least hash is the window's anchor, so equal windows
+1. First digit. Of the k-token grams in a window the one with the least hash is the window's anchor, so equal windows
    have equal anchors at equal offsets. Neighbouring windows with the same anchor form one run; runs are dealt by the
    anchor's hash, and runs whose anchor occurs once are done (about 0.7 % of the positions are anchors).
 2. A run whose whole text occurs again (hash of its text) is repeated as a whole; each such text is kept once.
 3. Different runs of one anchor go on: their suffixes start in groups by offset and are refined by further digits,
-   most significant first; groups of one drop out after each pass, and what is left after `depth` bytes is compared
-   byte by byte. The groups that remain are exactly the repeated windows.
+   most significant first; groups of one drop out after each pass, and what is left after `depth` tokens is compared
+   token by token. The groups that remain are exactly the repeated windows.
 
 Anchors with over `crowd` different runs are split by the full window instead, with counts added up before the
 shuffle, so that no group is gathered in one task.
 
 A row is known by a 64-bit hash of its id and text, so equal rows share one key (and repeat each other). Hashes only
-choose what to compare: whole runs are matched on 128 bits (text and anchor), windows of step 3 on their bytes.
+choose what to compare: whole runs are matched on 128 bits (text and anchor), windows of step 3 on their tokens.
 
 Defined results: null text is no bytes; texts under `depth` bytes have no window and stay whole; repeated rows
 remove each other; null ids keep their rows; an empty table gives an empty result; only id and text columns are read.
@@ -24,9 +25,12 @@ remove each other; null ids keep their rows; an empty table gives an empty resul
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Callable
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -34,14 +38,37 @@ from .common import shuffle_partitions, stored, table
 
 DEPTH = 400
 GRAM = 96
+WORD_DEPTH = 50
+WORD_GRAM = 12
 CROWD = 10_000
-BROADCAST_ROWS = 300_000
-CHUNK = 1 << 20
-DIGIT = 100
+BROADCAST_BYTES = 64 << 20
+CHUNK = 1 << 19
 _POS = np.uint64((1 << 24) - 1)
 _BASE = 0x9E3779B97F4A7C15 | 1
 
 
+def word_hashes(text: bytes) -> bytes:
+    """The 64-bit hashes of a text's words (between ASCII white space), 8 bytes each."""
+    words = text.split()
+    return np.fromiter(map(xxhash.xxh64_intdigest, words), np.uint64, len(words)).astype("<u8").tobytes()
+
+
+@dataclass(frozen=True)
+class Tokens:
+    """How a text is seen: view gives its tokens one after another, `size` bytes each."""
+
+    depth: int
+    gram: int
+    size: int = 1
+    view: Callable[[bytes], bytes] = bytes
+
+    def array(self, data: bytes) -> np.ndarray:
+        return np.frombuffer(data, np.uint8 if self.size == 1 else "<u8")
+
+
+BYTES = Tokens(DEPTH, GRAM)
+WORDS = Tokens(WORD_DEPTH, WORD_GRAM, 8, word_hashes)
+
 _TABLES: list[np.ndarray] = []
 
 
@@ -59,7 +86,7 @@ def _sums(data: np.ndarray) -> np.ndarray:
     """Prefix sums from which the hash of any stretch follows."""
     _, down, values = _powers(len(data))
     out = np.zeros(len(data) + 1, np.uint64)
-    np.cumsum(values[data] * down[: len(data)], out=out[1:])
+    np.cumsum((values[data] if data.dtype == np.uint8 else _mix(data)) * down[: len(data)], out=out[1:])
     return out
 
 
@@ -96,18 +123,19 @@ def runs(data: np.ndarray, valid: np.ndarray, depth: int, gram: int) -> tuple[np
     return h[a], text, s, e, a
 
 
-def _pieces(texts: list[bytes], depth: int):
-    """(document, offset, bytes) so that each window start is in one piece; texts without a window are left out."""
+def _pieces(texts: list[bytes], kind: Tokens):
+    """(document, offset, tokens) so that each window start is in one piece; texts without a window are left out."""
+    step = CHUNK // kind.size
     for i, t in enumerate(texts):
-        for lo in range(0, len(t) - depth + 1, CHUNK):
-            yield i, lo, t[lo : lo + CHUNK + depth - 1]
+        for lo in range(0, len(t) // kind.size - kind.depth + 1, step):
+            yield i, lo, t[lo * kind.size : (lo + step + kind.depth - 1) * kind.size]
 
 
-def _packed(texts: list[bytes], depth: int):
-    """Pieces put together to arrays of about CHUNK bytes: (documents, offsets, starts in the array, lengths, array)."""
+def _packed(texts: list[bytes], kind: Tokens):
+    """Pieces put together, about CHUNK bytes at a time."""
     held: list = []
     size = 0
-    for p in _pieces(texts, depth):
+    for p in _pieces(texts, kind):
         if held and size + len(p[2]) > 2 * CHUNK:
             yield held
             held, size = [], 0
@@ -117,43 +145,54 @@ def _packed(texts: list[bytes], depth: int):
         yield held
 
 
-def find_runs(docs: DataFrame, depth: int, gram: int) -> DataFrame:
+def find_runs(docs: DataFrame, kind: Tokens) -> DataFrame:
     """core, wide, rid, s0, span, off for every run of every document (rid, bytes)."""
+    depth = kind.depth
+
+    def parts(b):
+        """Slices of a batch of about a CHUNK of text, so that no more than that is viewed as tokens at once."""
+        size = np.cumsum([x.as_buffer().size if x.is_valid else 0 for x in b.column(1)])
+        cuts = np.flatnonzero(np.diff(size // CHUNK)) + 1
+        return zip(np.r_[0, cuts].tolist(), np.r_[cuts, b.num_rows].tolist(), strict=True)
 
     def run(batches):
-        for b in batches:
-            texts, rids = [t or b"" for t in b.column(1).to_pylist()], b.column(0).to_numpy()
-            for held in _packed(texts, depth):
-                sizes = np.array([len(p[2]) for p in held])
-                starts = np.r_[0, np.cumsum(sizes)[:-1]]
-                data = np.frombuffer(b"".join(p[2] for p in held), np.uint8)
-                valid = np.zeros(len(data) - depth + 1, bool)
-                for lo, n in zip(starts, sizes, strict=True):
-                    valid[lo : lo + n - depth + 1] = True
-                core, text, s, e, a = runs(data, valid, depth, gram)
-                own = np.searchsorted(starts, s, "right") - 1
-                shift = np.array([p[1] for p in held])[own] - starts[own]
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        pa.array(core.view(np.int64)),
-                        pa.array(text.view(np.int64)),
-                        pa.array(rids[np.array([p[0] for p in held])[own]]),
-                        pa.array((s + shift).astype(np.int64)),
-                        pa.array((e - s).astype(np.int16)),
-                        pa.array((a - s).astype(np.int16)),
-                    ],
-                    names=["core", "wide", "rid", "s0", "span", "off"],
-                )
+        for whole in batches:
+            for first, last in parts(whole):
+                b = whole.slice(first, last - first)
+                texts, rids = [kind.view(t or b"") for t in b.column(1).to_pylist()], b.column(0).to_numpy()
+                for held in _packed(texts, kind):
+                    sizes = np.array([len(p[2]) for p in held]) // kind.size
+                    starts = np.r_[0, np.cumsum(sizes)[:-1]]
+                    data = kind.array(b"".join(p[2] for p in held))
+                    valid = np.zeros(len(data) - depth + 1, bool)
+                    for lo, n in zip(starts, sizes, strict=True):
+                        valid[lo : lo + n - depth + 1] = True
+                    core, text, s, e, a = runs(data, valid, depth, kind.gram)
+                    own = np.searchsorted(starts, s, "right") - 1
+                    shift = np.array([p[1] for p in held])[own] - starts[own]
+                    yield pa.RecordBatch.from_arrays(
+                        [
+                            pa.array(core.view(np.int64)),
+                            pa.array(text.view(np.int64)),
+                            pa.array(rids[np.array([p[0] for p in held])[own]]),
+                            pa.array((s + shift).astype(np.int64)),
+                            pa.array((e - s).astype(np.int16)),
+                            pa.array((a - s).astype(np.int16)),
+                        ],
+                        names=["core", "wide", "rid", "s0", "span", "off"],
+                    )
 
     return docs.select("rid", "bytes").mapInArrow(run, "core long, wide long, rid long, s0 long, span short, off short")
 
 
-def radix_repeated(texts: list[bytes], group: np.ndarray, off: np.ndarray, span: np.ndarray, depth: int) -> list[np.ndarray]:
+def radix_repeated(texts: list[bytes], group: np.ndarray, off: np.ndarray, span: np.ndarray, kind: Tokens) -> list[np.ndarray]:
     """For each run (its text, group of equal anchors, anchor offset, last start): the starts whose window occurs in
     another run of the group too."""
-    sizes = np.array([len(t) for t in texts])
+    depth = kind.depth
+    digits = -(-depth // 4)
+    sizes = np.array([len(t) for t in texts]) // kind.size
     base = np.r_[0, np.cumsum(sizes)[:-1]]
-    data = np.frombuffer(b"".join(texts), np.uint8)
+    data = kind.array(b"".join(texts))
     n = span.astype(np.int64) + 1
     owner = np.repeat(np.arange(len(texts)), n)
     start = np.arange(int(n.sum())) - np.repeat(np.r_[0, np.cumsum(n)[:-1]], n)
@@ -161,7 +200,7 @@ def radix_repeated(texts: list[bytes], group: np.ndarray, off: np.ndarray, span:
     bucket = group[owner].astype(np.int64) * (1 << 16) + (off[owner].astype(np.int64) - start + (1 << 15))
     live = np.arange(len(owner))
     sums = _sums(data)
-    passes = [None, *[(lo, min(lo + DIGIT, depth)) for lo in range(0, depth, DIGIT)]]
+    passes = [None, *[(lo, min(lo + digits, depth)) for lo in range(0, depth, digits)]]
     for digit in passes:  # the first pass deals by group and offset, each other one by the next digit
         if digit is None:
             key = bucket
@@ -174,14 +213,14 @@ def radix_repeated(texts: list[bytes], group: np.ndarray, off: np.ndarray, span:
         ids = np.cumsum(lead) - 1
         keep = np.bincount(ids)[ids] > 1 if len(ids) else lead
         live, bucket = live[order[keep]], ids[keep]
-    if len(live):  # byte by byte against the first of each group
+    if len(live):  # token by token against the first of each group
         first = np.r_[True, bucket[1:] != bucket[:-1]]
         head = np.flatnonzero(first)[np.cumsum(first) - 1]
         same = np.ones(len(live), bool)
         window = np.lib.stride_tricks.sliding_window_view(data, depth)
         for lo in range(0, len(live), 20_000):
             same[lo : lo + 20_000] = (window[at[live[lo : lo + 20_000]]] == window[at[live[head[lo : lo + 20_000]]]]).all(1)
-        for g in np.unique(bucket[~same]):  # equal hashes, different bytes
+        for g in np.unique(bucket[~same]):  # equal hashes, different tokens
             own = np.flatnonzero(bucket == g)
             _, inv, cnt = np.unique([window[at[live[i]]].tobytes() for i in own], return_inverse=True, return_counts=True)
             same[own] = cnt[inv] > 1
@@ -198,37 +237,55 @@ def _intervals(starts: np.ndarray, depth: int) -> list[tuple[int, int]]:
     return list(zip(lo.tolist(), hi.tolist(), strict=True))
 
 
-def _fits(df: DataFrame, rows: int) -> DataFrame:
-    """df for a join: broadcast if its counted rows are within the bound."""
-    return F.broadcast(df) if rows <= BROADCAST_ROWS else df
+def merge(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """Disjoint spans, in order, that cover what the given ones cover."""
+    out: list[list[int]] = []
+    for s, e in sorted(spans):
+        if out and s <= out[-1][1]:
+            out[-1][1] = max(out[-1][1], e)
+        else:
+            out.append([s, e])
+    return [(s, e) for s, e in out]
+
+
+def _fits(df: DataFrame, array: str, element: int) -> DataFrame:
+    """A stored df for a join: broadcast if its rows and the elements of its array column are counted to be within the
+    bound, else left to a shuffle."""
+    rows, elements = df.agg(F.count("*"), F.coalesce(F.sum(F.size(array)), F.lit(0))).first()
+    return F.broadcast(df) if 64 * rows + element * elements <= BROADCAST_BYTES else df
 
 
-def repeated_spans(docs: DataFrame, depth: int = DEPTH, gram: int = GRAM, crowd: int = CROWD) -> DataFrame:
-    """rid, spans (sorted, disjoint arrays of start and end) of the rows (rid, bytes) that have repeated windows."""
-    spark = docs.sparkSession
-    marks = stored(find_runs(docs, depth, gram), "runs")
+def repeated_spans(docs: DataFrame, kind: Tokens = BYTES, crowd: int = CROWD) -> DataFrame:
+    """rid, spans (arrays of start and end, in tokens) of the rows (rid, bytes) that have repeated windows."""
+    spark, depth = docs.sparkSession, kind.depth
+    marks = stored(find_runs(docs, kind), "runs")
     twice = marks.groupBy("core").agg(F.count("*").alias("n"), (F.min("wide") != F.max("wide")).alias("mixed")).where("n > 1").drop("n")
-    again = stored(marks.join(twice, "core"), "runs_again")
+    # stored, so that the joins are between plain exchanges, whose skewed partitions Spark splits
+    again = stored(marks.join(stored(twice, "runs_twice"), "core"), "runs_again")
     texts = stored(again.groupBy("core", "wide", "mixed").agg(F.count("*").alias("n"), F.min(F.struct("rid", "s0", "span", "off")).alias("one")), "run_texts")
     whole = again.join(texts.where("n > 1").select("core", "wide"), ["core", "wide"]).select("rid", F.col("s0").alias("s"), (F.col("s0") + F.col("span") + depth).alias("e"))
 
     mixed = texts.where("mixed").select("core", "n", "one.*")
     crowds = mixed.groupBy("core").count().where(F.col("count") > crowd).select("core", F.lit(True).alias("crowded"))
     asked = mixed.join(crowds, "core", "left").groupBy("rid").agg(F.collect_list(F.struct("core", "n", "s0", "span", "off", F.coalesce("crowded", F.lit(False)).alias("crowded"))).alias("asked"))
-    asked = stored(asked, "run_asked")
+    asked = stored(asked, "run_asked")  # of one document each
 
     def fetch(batches):
         for b in batches:
             rows = []
-            for rid, text, asked in zip(*(c.to_pylist() for c in b.columns), strict=True):
+            size = 0
+            for i in range(b.num_rows):
+                rid, text, asked = (c[i].as_py() for c in b.columns)
+                text = kind.view(text)
                 for q in asked:
-                    rows.append((q["core"], q["n"], rid, q["s0"], q["span"], q["off"], q["crowded"], text[q["s0"] : q["s0"] + q["span"] + depth]))
-            if rows:
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(map(list, zip(*rows, strict=True)), _PIECE.types, strict=True)], schema=_PIECE)
+                    rows.append((q["core"], q["n"], rid, q["s0"], q["span"], q["off"], q["crowded"], text[q["s0"] * kind.size : (q["s0"] + q["span"] + depth) * kind.size]))
+                    size += len(rows[-1][-1])
+                if size > 4 * CHUNK or rows and i + 1 == b.num_rows:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(map(list, zip(*rows, strict=True)), _PIECE.types, strict=True)], schema=_PIECE)
+                    rows, size = [], 0
 
-    rows = asked.count()
     # repeated rows come twice here; their texts are resolved as wholes already, so that changes nothing
-    cut = docs.join(_fits(asked, rows), "rid").select("rid", "bytes", "asked").mapInArrow(fetch, "core long, n long, rid long, s0 long, span short, off short, crowded boolean, piece binary")
+    cut = docs.join(_fits(asked, "asked", 56), "rid").select("rid", "bytes", "asked").mapInArrow(fetch, "core long, n long, rid long, s0 long, span short, off short, crowded boolean, piece binary")
     cut = stored(cut, "run_pieces")
 
     def compare(batches):
@@ -238,7 +295,7 @@ def repeated_spans(docs: DataFrame, depth: int = DEPTH, gram: int = GRAM, crowd:
         def out(rows):
             core = np.array([r["core"] for r in rows])
             _, group = np.unique(core, return_inverse=True)
-            found = radix_repeated([r["piece"] for r in rows], group, np.array([r["off"] for r in rows]), np.array([r["span"] for r in rows]), depth)
+            found = radix_repeated([r["piece"] for r in rows], group, np.array([r["off"] for r in rows]), np.array([r["span"] for r in rows]), kind)
             got = [(r["rid"], r["s0"] + lo, r["s0"] + hi) for r, s in zip(rows, found, strict=True) if r["n"] == 1 for lo, hi in _intervals(s, depth)]
             return pa.RecordBatch.from_arrays([pa.array([g[i] for g in got], pa.int64()) for i in range(3)], names=["rid", "s", "e"])
 
@@ -263,7 +320,7 @@ def repeated_spans(docs: DataFrame, depth: int = DEPTH, gram: int = GRAM, crowd:
     def windows(batches):
         for b in batches:
             for r in b.to_pylist():
-                data = np.frombuffer(r["piece"], np.uint8)
+                data = kind.array(r["piece"])
                 sums = _sums(data)
                 s = np.arange(r["span"] + 1)
                 h, g = _mix(_stretch(sums, s, s + depth)), _mix(_stretch(sums, s, s + depth // 2) ^ np.uint64(0x5851F42D4C957F2D))
@@ -274,13 +331,8 @@ def repeated_spans(docs: DataFrame, depth: int = DEPTH, gram: int = GRAM, crowd:
     many = dense.groupBy("h", "g").agg(F.count("*").alias("c")).where("c > 1").drop("c")
     dense = dense.where("n = 1").join(many, ["h", "g"]).select("rid", "s", (F.col("s") + depth).alias("e"))
 
-    every = whole.unionByName(plain).unionByName(dense).distinct()
-    merged = F.expr(
-        "aggregate(array_sort(collect_list(struct(s, e))), cast(array() as array<struct<s:bigint,e:bigint>>),"
-        " (acc, x) -> if(size(acc) > 0 and element_at(acc, -1).e >= x.s,"
-        " concat(slice(acc, 1, size(acc) - 1), array(struct(element_at(acc, -1).s as s, greatest(element_at(acc, -1).e, x.e) as e))), concat(acc, array(x))))"
-    )
-    return stored(every.groupBy("rid").agg(merged.alias("spans")), "run_spans")
+    every = whole.unionByName(plain).unionByName(dense)
+    return stored(every.groupBy("rid").agg(F.collect_set(F.struct("s", "e")).alias("spans")), "run_spans")  # of one document each
 
 
 _PIECE = pa.schema([("core", pa.int64()), ("n", pa.int64()), ("rid", pa.int64()), ("s0", pa.int64()), ("span", pa.int16()), ("off", pa.int16()), ("crowded", pa.bool_()), ("piece", pa.binary())])
@@ -311,25 +363,26 @@ def cut_out(text: bytes, spans: list[tuple[int, int]]) -> bytes:
     return b"".join([*out, text[at:]])
 
 
-SCHEMA = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
+SCHEMA = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, n_words long, n_words_repeated long, n_word_spans long"
 
 
-def removed(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col: str = "text", gram: int = GRAM, crowd: int = CROWD) -> DataFrame:
-    """Per document: bytes, bytes and spans removed, digest of what is left."""
+def removed(docs: DataFrame, kind: Tokens = BYTES, words: Tokens = WORDS, id_col: str = "doc_id", text_col: str = "text", crowd: int = CROWD) -> DataFrame:
+    """Per document: bytes, bytes and spans removed, digest of what is left; words, and how many of them and how many
+    runs of them lie in repeated passages of words (these are reported, not removed)."""
     keyed = docs.select(F.col(id_col).cast("long").alias("doc_id"), row_key(id_col, text_col).alias("rid"), F.coalesce(F.col(text_col), F.lit("")).cast("binary").alias("bytes"))
-    spans = repeated_spans(keyed, depth, gram, crowd)
+    spans, passages = repeated_spans(keyed, kind, crowd), repeated_spans(keyed, words, crowd).withColumnRenamed("spans", "passages")
 
     def run(batches):
         for b in batches:
-            ids, texts, spans = (c.to_pylist() for c in b.columns)
-            spans = [[(x["s"], x["e"]) for x in s or ()] for s in spans]
+            ids, texts, *both = (c.to_pylist() for c in b.columns)
+            spans, passages = ([merge([(x["s"], x["e"]) for x in s or ()]) for s in c] for c in both)
             digest = [hashlib.sha256(cut_out(t, s)).hexdigest() for t, s in zip(texts, spans, strict=True)]
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(ids, pa.int64()), pa.array(list(map(len, texts)), pa.int64()), pa.array([sum(e - a for a, e in s) for s in spans], pa.int64()), pa.array(list(map(len, spans)), pa.int64()), pa.array(digest, pa.string())],
-                names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"],
-            )
+            covered = [[sum(e - a for a, e in s) for s in c] for c in (spans, passages)]
+            columns = [ids, list(map(len, texts)), covered[0], list(map(len, spans)), digest, [len(t.split()) for t in texts], covered[1], list(map(len, passages))]
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.string() if c is digest else pa.int64()) for c in columns], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "n_words", "n_words_repeated", "n_word_spans"])
 
-    return keyed.join(_fits(spans, spans.count()), "rid", "left").select("doc_id", "bytes", "spans").mapInArrow(run, SCHEMA)
+    joined = keyed.join(_fits(spans, "spans", 24), "rid", "left").join(_fits(passages, "passages", 24), "rid", "left")
+    return joined.select("doc_id", "bytes", "spans", "passages").mapInArrow(run, SCHEMA)
 
 
 def op6_suffix_radix(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -276,9 +276,37 @@ def test_suffix_dedup_against_brute_force(spark, messy, nothing):
         kept = bytes(c for c, v in zip(b, cov, strict=True) if not v)
         want.append((i, len(b), sum(cov), sum(v and (j == 0 or not cov[j - 1]) for j, v in enumerate(cov)), hashlib.sha256(kept).hexdigest()))
     d = spark.createDataFrame(docs, "doc_id long, text string")
+    kind = suffix_dedup.Tokens(depth, 12)
     for crowd in (10_000, 1):  # the second sends every mixed anchor through the exploded windows
-        got = [tuple(r) for r in suffix_dedup.removed(d, depth, gram=12, crowd=crowd).collect()]
+        got = [tuple(r)[:5] for r in suffix_dedup.removed(d, kind, crowd=crowd).collect()]
         assert sorted(got, key=str) == sorted(want, key=str)
+
+
+def test_suffix_dedup_words_against_brute_force(spark):
+    rng = random.Random(8)
+    depth = 8
+    parts = [" ".join(rng.choice("abcd") * rng.randint(1, 2) for _ in range(rng.randint(5, 20))) for _ in range(5)]
+    docs = [(i, " \n ".join(rng.choice([rng.choice(parts), " ".join(rng.choice("efgh") for _ in range(rng.randint(1, 12)))]) for _ in range(rng.randint(0, 6)))) for i in range(60)]
+    docs += [(100, docs[4][1]), (101, "x " * 30), (102, None)]
+    seen = collections.Counter()
+    for _, t in docs:
+        w = (t or "").split()
+        seen.update(tuple(w[s : s + depth]) for s in range(len(w) - depth + 1))
+    want = {}
+    for i, t in docs:
+        w = (t or "").split()
+        cov = [any(seen[tuple(w[s : s + depth])] > 1 for s in range(max(0, j - depth + 1), min(j, len(w) - depth) + 1)) for j in range(len(w))]
+        want[i] = (len(w), sum(cov), sum(v and (j == 0 or not cov[j - 1]) for j, v in enumerate(cov)))
+    words = suffix_dedup.Tokens(depth, 3, 8, suffix_dedup.word_hashes)
+    d = spark.createDataFrame(docs, "doc_id long, text string")
+    for crowd in (10_000, 1):
+        got = {r["doc_id"]: (r["n_words"], r["n_words_repeated"], r["n_word_spans"]) for r in suffix_dedup.removed(d, words=words, crowd=crowd).collect()}
+        assert got == want
+
+
+def test_suffix_dedup_edges(spark, messy, nothing, monkeypatch):
+    assert suffix_dedup.merge([(5, 9), (0, 3), (2, 4), (9, 10), (5, 9)]) == [(0, 4), (5, 10)]
+    monkeypatch.setattr(suffix_dedup, "BROADCAST_BYTES", 0)  # the joins by shuffle
     assert suffix_dedup.removed(messy).count() == messy.count() and suffix_dedup.removed(nothing).count() == 0
 
 
