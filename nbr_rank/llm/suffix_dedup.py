@@ -41,8 +41,8 @@ GRAM = 96
 WORD_DEPTH = 50
 WORD_GRAM = 12
 CROWD = 10_000
-BROADCAST_BYTES = 64 << 20
-CHUNK = 1 << 19
+BROADCAST_BYTES = 128 << 20
+CHUNK = 1 << 18
 _POS = np.uint64((1 << 24) - 1)
 _BASE = 0x9E3779B97F4A7C15 | 1
 
@@ -260,8 +260,10 @@ def repeated_spans(docs: DataFrame, kind: Tokens = BYTES, crowd: int = CROWD) ->
     spark, depth = docs.sparkSession, kind.depth
     marks = stored(find_runs(docs, kind), "runs")
     twice = marks.groupBy("core").agg(F.count("*").alias("n"), (F.min("wide") != F.max("wide")).alias("mixed")).where("n > 1").drop("n")
-    # stored, so that the joins are between plain exchanges, whose skewed partitions Spark splits
-    again = stored(marks.join(stored(twice, "runs_twice"), "core"), "runs_again")
+    # stored, so that the join is between plain exchanges, whose skewed partitions Spark splits; then dealt by place, so
+    # that the copies of a hot run don't stay in the few tasks where they met
+    again = marks.join(stored(twice, "runs_twice"), "core").repartition(shuffle_partitions(spark), "rid", "s0")
+    again = stored(again, "runs_again")
     texts = stored(again.groupBy("core", "wide", "mixed").agg(F.count("*").alias("n"), F.min(F.struct("rid", "s0", "span", "off")).alias("one")), "run_texts")
     whole = again.join(texts.where("n > 1").select("core", "wide"), ["core", "wide"]).select("rid", F.col("s0").alias("s"), (F.col("s0") + F.col("span") + depth).alias("e"))
 
