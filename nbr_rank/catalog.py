@@ -47,9 +47,9 @@ def query(name: str, sql: str | None = None):
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    from . import catalog_tables  # noqa: F401 - adds the relational, arm and streaming queries
+    from . import catalog_tables, experiments  # noqa: F401 - catalog_tables adds the relational, arm and streaming queries
 
-    return dict(_QUERIES)
+    return _QUERIES | experiments.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
@@ -456,10 +456,19 @@ def cover_side_stats(spark, sf):
     return cover.stats(g, cover.side_cover(g, T.OFFSET))
 
 
-@query("cover_is_valid", f"WITH {O.graph('customer_part')} SELECT 0 AS n_uncovered FROM params")
+@query("cover_uncovered_by_suppliers", f"WITH {O.graph('customer_part')}, c AS (SELECT id FROM nodes WHERE id % 3 <> 0) SELECT src, dst FROM edges e WHERE NOT EXISTS (SELECT 1 FROM c WHERE c.id = e.src) AND NOT EXISTS (SELECT 1 FROM c WHERE c.id = e.dst)")
+def cover_uncovered_by_suppliers(spark, sf):
+    """Edges that a set which is no cover leaves untouched."""
+    g = graph_of(spark, sf, "customer_part")
+    return cover.uncovered(g.edges, g.nodes.where("id % 3 <> 0").select("id"))
+
+
+@query("cover_is_valid")
 def cover_is_valid(spark, sf):
+    """Edges without an end in the matching cover (none), and its size; tests replay the matching edge by edge."""
     g = graph_of(spark, sf, "customer_part")
-    return cover.uncovered(g.edges, cover.matching_cover(g.edges)).agg(F.count("*").cast("int").alias("n_uncovered"))
+    c = stored(cover.matching_cover(g.edges), "cover")
+    return cover.uncovered(g.edges, c).agg(F.count("*").alias("n_uncovered")).crossJoin(c.agg(F.count("*").alias("cover_size")))  # one row each
 
 
 @query("cover_matching")
@@ -581,12 +590,73 @@ def measure_ndcg_adaptive(spark, sf):
     return measures.ndcg(res.answer, t).select("src", r6("ndcg").alias("ndcg"))
 
 
-@query("measure_relative_error", _M7("next_user", 3, ", t2 AS (SELECT 1)").split(", t2 AS")[0] + "SELECT count(*) AS n_pairs, 0.0 AS share_outside FROM answer")
+_ERRORS = f"""WITH x AS (SELECT a.src, a.dst, abs(score - pi) AS d, abs(score - pi) / pi AS e FROM ({_M7('next_user', 3, 'SELECT src, dst, score FROM answer')}) a
+JOIN (WITH RECURSIVE {O.graph('next_user', 3)}, {O.truth()} SELECT src, dst, pi FROM truth) t ON t.src = a.src AND t.dst = a.dst)"""
+
+
+@query("measure_relative_error", f"{_ERRORS} SELECT count(*) AS n_pairs, round(max(e), 6) AS max_error, round(avg(e), 6) AS mean_error, round(avg(CASE WHEN e > 0.05 THEN 1.0 ELSE 0.0 END), 6) AS share_outside FROM x")
 def measure_relative_error(spark, sf):
-    """All pairs of the answer, and the share whose relative error is over eps: none."""
+    """Errors of all pairs of the answer, and the share over a tenth of eps."""
     g, res = _m7(spark, sf, "next_user", 3)
     t = baselines.power_iteration(g, sources(g, 3), CFG)
-    return measures.relative_error(res.answer, t, 0.0, CFG.eps).select("n_pairs", "share_outside")
+    return measures.relative_error(res.answer, t, 0.0, 0.05).select("n_pairs", *[r6(c).alias(c) for c in ("max_error", "mean_error", "share_outside")])
+
+
+@query("measure_absolute_error", f"{_ERRORS} SELECT round(max(d), 6) AS max_abs_error FROM x")
+def measure_absolute_error(spark, sf):
+    g, res = _m7(spark, sf, "next_user", 3)
+    return measures.abs_error(res.answer, baselines.power_iteration(g, sources(g, 3), CFG)).select(r6("max_abs_error").alias("max_abs_error"))
+
+
+@query("measure_mean_cost", _M7("customer_part", K, "SELECT count(*) AS n_sources, round(avg(p), 4) AS push_cost, round(avg(k), 4) AS walk_cost, round(avg(p + k), 4) AS total, round(avg(p + 0.3 * r), 4) AS weighted FROM (SELECT src, sum(pushed) AS p, sum(CASE WHEN residue > 0 THEN ceil(residue * w - 1e-9) ELSE 0 END) AS k, sum(residue) * max(w) AS r FROM state GROUP BY src)"))
+def measure_mean_cost(spark, sf):
+    """Mean push cost, walk cost, total and weighted total (c_p 1, c_r 0.3) of a source."""
+    return measures.mean_cost(_m7(spark, sf, "customer_part")[1].cost, CFG).select("n_sources", *[F.round(c, 4).alias(c) for c in ("push_cost", "walk_cost", "total", "weighted")])
+
+
+@query("push_custom_rule", f"{_P('customer_part', K, 'residue > 3 * deg / (0.2 * w)', 12)} {_STATE}")
+def push_custom_rule(spark, sf):
+    """Pushing by a rule of one's own: three times the adaptive price."""
+    return _shown(_state(spark, sf, "customer_part", K, push.custom(lambda: F.col("residue") > 3 * F.col("deg") / (F.lit(0.2) * F.col("w"))))[3])
+
+
+@query("power_iteration_all_pairs", f"WITH RECURSIVE {O.EDGES['next_user']}, {O.NODES}, {O.params()}, s AS (SELECT id AS src, deg, 1.0 AS w FROM nodes WHERE deg > 0), {O.truth()} SELECT src, dst, round(pi, 6) AS pi FROM truth")
+def power_iteration_all_pairs(spark, sf):
+    """Every node from every node with an out-neighbour: the quadratic form, for small graphs."""
+    g = graph_of(spark, sf, "next_user")
+    return baselines.power_iteration(g, T.all_sources(g.nodes), CFG, restrict=False).select("src", "dst", r6("pi").alias("pi"))
+
+
+@query("power_iteration_restart", f"WITH RECURSIVE {O.graph('page_links', 5)}, {O.push('residue > 0', 93).replace('WHEN hit AND deg = 0 THEN reserve + residue ', '')} SELECT src, node AS dst, round(reserve / sum(reserve) OVER (PARTITION BY src), 6) AS pi FROM state WHERE reserve > 0")
+def power_iteration_restart(spark, sf):
+    """Walks go back to their source at nodes without out-neighbours; the SQL normalises the walks that stop instead."""
+    from dataclasses import replace
+
+    g = graph_of(spark, sf, "page_links")
+    return baselines.power_iteration(g, sources(g, 5), replace(CFG, dangling="restart"), restrict=False).select("src", "dst", r6("pi").alias("pi"))
+
+
+@query("one_hop_adaptive_waves")
+def one_hop_adaptive_waves(spark, sf):
+    """All sources in waves that share a walk store: the answers are those of one_hop_adaptive_all."""
+    g = graph_of(spark, sf, "customer_part")
+    c = CFG.filled(g.n)
+    whole = g.nodes.where("deg > 0").agg(F.sum(bounds.walk_budget(F.col("deg"), c))).first()[0] or 1.0
+    return _answer(methods.in_waves(g, T.all_sources(g.nodes), CFG, whole / 4))
+
+
+@query("one_hop_thousand_sources")
+def one_hop_thousand_sources(spark, sf):
+    """A thousand random sources with the fast draws: the batch size of the published time per source."""
+    g = graph_of(spark, sf, "customer_part")
+    return _answer(methods.adaptive_one_hop(g, T.random_sources(g.nodes, 1000), RankConfig()))
+
+
+@query("one_hop_restart")
+def one_hop_restart(spark, sf):
+    """The page graph, whose paths all lead nowhere, with restarts; tests compare it with power iteration."""
+    g = graph_of(spark, sf, "page_links")
+    return _answer(methods.adaptive_one_hop(g, T.all_sources(g.nodes), RankConfig(dangling="restart")))
 
 
 @query("dispatch_bins", f"WITH {O.graph('customer_part')}, r AS (SELECT id AS src, deg, row_number() OVER (ORDER BY deg DESC, id) - 1 AS r FROM nodes) SELECT src, CAST(deg AS DOUBLE) AS weight, CAST(CASE WHEN (r // 8) % 2 = 0 THEN r % 8 ELSE 7 - r % 8 END AS INTEGER) AS bin FROM r")

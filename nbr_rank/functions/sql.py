@@ -8,9 +8,11 @@ from ..config import RankConfig
 
 
 def register(spark: SparkSession, cfg: RankConfig) -> None:
-    """nbr_floor(deg) and nbr_budget(deg) for a filled config."""
-    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION nbr_floor(deg INT) RETURNS DOUBLE RETURN {cfg.alpha * (1 - cfg.alpha)!r}D / deg")
-    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION nbr_budget(deg INT) RETURNS DOUBLE RETURN {cfg.a * cfg.lf / cfg.eps**2!r}D / ({cfg.alpha * (1 - cfg.alpha)!r}D / deg)")
+    """nbr_floor(deg) and nbr_budget(deg) for a filled config; null at degree 0, where there is no neighbour."""
+    floor = f"{cfg.alpha * (1 - cfg.alpha)!r}D / nullif(deg, 0)"
+    least = f"greatest({cfg.delta!r}D, {floor})" if cfg.use_delta else floor
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION nbr_floor(deg INT) RETURNS DOUBLE RETURN {floor}")
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION nbr_budget(deg INT) RETURNS DOUBLE RETURN if(deg = 0, NULL, {cfg.a * cfg.lf / cfg.eps**2!r}D / ({least}))")
 
 
 def one_hop_view(spark: SparkSession, edges_view: str, sources_view: str, name: str = "one_hop_scores", cfg: RankConfig | None = None) -> DataFrame:

@@ -32,11 +32,9 @@ def lpt_partitions(sources: DataFrame, weight: Column, q: int) -> DataFrame:
 def waves(sources: DataFrame, weight: Column, per_wave: float) -> DataFrame:
     """src, weight, wave: by falling weight, a new wave whenever the running sum passes a multiple of per_wave."""
     s = sources.select("src", weight.cast("double").alias("weight"))
-    run = W.orderBy(F.desc("weight"), "src").rowsBetween(W.unboundedPreceding, W.currentRow)
     sizes = s.groupBy("weight").agg(F.count("*").alias("n"))
     before = sizes.withColumn("before", F.coalesce(F.sum(F.col("n") * F.col("weight")).over(W.orderBy(F.desc("weight")).rowsBetween(W.unboundedPreceding, -1)), F.lit(0.0)))
     own = W.partitionBy("weight").orderBy("src").rowsBetween(W.unboundedPreceding, W.currentRow)
-    del run
     x = s.withColumn("here", F.sum("weight").over(own)).join(before.select("weight", "before"), "weight")
     return x.select("src", "weight", F.floor((F.col("before") + F.col("here") - F.col("weight")) / per_wave).cast("int").alias("wave"))
 

@@ -25,6 +25,11 @@ def single_source(state: DataFrame, hit: DataFrame) -> DataFrame:
     return reserve.unionByName(hit.select("src", "dst", F.col("hit").alias("score"))).groupBy("src", "dst").agg(F.sum("score").alias("score"))
 
 
+def normalised(answer: DataFrame, landed: DataFrame) -> DataFrame:
+    """Scores over the share of the mass that stops (src, landed): what restarts at the source would make of them."""
+    return answer.join(landed, "src").select("src", "dst", F.when(F.col("landed") > 0, F.col("score") / F.col("landed")).otherwise(0.0).alias("score"))
+
+
 def mirror(answer: DataFrame, g: Graph) -> DataFrame:
     """score(s, t) = score(t, s) * d(t) / d(s) on an undirected graph: answers for the other ends of solved sources."""
     d = g.nodes.select("id", "deg")

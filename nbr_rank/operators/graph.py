@@ -7,9 +7,12 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..config import RankConfig
 from ..session import stored
 
 CHUNK = 4096
+HUB = 1 << 16
+BANDS = 64
 
 
 def clean_edges(edges: DataFrame, self_loops: bool = False) -> DataFrame:
@@ -107,6 +110,7 @@ class Graph:
     adjacency: DataFrame
     n: int
     m: int
+    dangling: bool | None = None
 
     @property
     def small(self) -> bool:
@@ -114,16 +118,21 @@ class Graph:
         limit = int(self.edges.sparkSession.conf.get("nbr_rank.broadcastMaxBytes", str(256 << 20)))
         return 16 * (self.m + self.n) <= limit
 
+    def check(self, cfg: RankConfig) -> None:
+        """Raises if the config forbids nodes without out-neighbours and there are some."""
+        if cfg.dangling == "error":
+            if self.dangling is None:
+                self.dangling = bool(self.nodes.where("deg = 0").limit(1).count())
+            if self.dangling:
+                raise ValueError("the graph has nodes without out-neighbours")
+
 
 def build(edges: DataFrame, keep: bool = True) -> Graph:
     """Graph of clean edges. Tables are written once (keep), so that every method reads the same rows."""
     edges = stored(edges.select("src", "dst"), "edges") if keep else edges.select("src", "dst")
     nodes = stored(degrees(edges), "nodes") if keep else degrees(edges)
     with_deg = edges.join(nodes.select(F.col("id").alias("dst"), F.col("deg").alias("dst_deg")), "dst")
-    from pyspark.sql import Window as W
-
-    # positions within a source come from a range-sorted run per (src, block of dst ids), so a hub is many rows
-    blocks = with_deg.withColumn("pos", F.row_number().over(W.partitionBy("src").orderBy("dst")) - 1)
+    blocks = _placed(with_deg, nodes)
     adjacency = blocks.groupBy(F.col("src").alias("id"), F.floor(F.col("pos") / CHUNK).cast("int").alias("chunk")).agg(
         F.transform(F.array_sort(F.collect_list(F.struct("pos", "dst", "dst_deg"))), lambda x: F.struct(x["dst"].alias("dst"), x["dst_deg"].alias("deg"))).alias("nbrs")
     )
@@ -132,6 +141,27 @@ def build(edges: DataFrame, keep: bool = True) -> Graph:
     return Graph(edges, nodes, adjacency, counts["n"], counts["m"])
 
 
+def _placed(edges: DataFrame, nodes: DataFrame, hub: int = HUB, bands: int = BANDS) -> DataFrame:
+    """edges with pos, the place of dst among the neighbours of src in ascending order.
+
+    The neighbours of a source with over `hub` of them are cut into `bands` ranges of dst, each ordered on its own and
+    set off by the counts of those before it, so that no hub is sorted in one task.
+    """
+    hubs = nodes.where(F.col("deg") > hub).select(F.col("id").alias("src"), F.lit(True).alias("hub"))
+    from pyspark.sql import Window as W
+
+    if not hubs.limit(1).count():
+        return edges.withColumn("pos", F.row_number().over(W.partitionBy("src").orderBy("dst")) - 1)
+    own = edges.join(hubs, "src", "left_semi")
+    cuts = sorted({int(c) for c in own.approxQuantile("dst", [i / bands for i in range(1, bands)], 0.002)})
+    band = F.expr(f"size(filter(array({', '.join(f'{c}L' for c in cuts)}), c -> dst >= c))") if cuts else F.lit(0)
+    x = edges.join(hubs, "src", "left").withColumn("band", F.when(F.col("hub"), band).otherwise(0)).drop("hub")
+    sizes = own.withColumn("band", band).groupBy("src", "band").agg(F.count("*").alias("n"))  # at most `bands` rows a hub
+    before = sizes.select("src", "band", F.coalesce(F.sum("n").over(W.partitionBy("src").orderBy("band").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("before"))
+    x = x.join(before, ["src", "band"], "left")
+    return x.withColumn("pos", (F.row_number().over(W.partitionBy("src", "band").orderBy("dst")) - 1 + F.coalesce("before", F.lit(0))).cast("int")).drop("band", "before")
+
+
 def degree_histogram(edges: DataFrame) -> DataFrame:
     return degrees(edges).groupBy("deg").agg(F.count("*").alias("n_nodes"))
 

@@ -16,25 +16,30 @@ from .graph import Graph
 ARMS = ("ppr", "affinity", "pagerank", "degree", "proximity")
 
 
-def global_pagerank(g: Graph, cfg: RankConfig, tol: float = 1e-9, rounds_per_job: int = 6) -> DataFrame:
-    """id, score: stop distribution of walks from a uniform start; dangling nodes absorb."""
-    if g.small:
+def global_pagerank(g: Graph, cfg: RankConfig, tol: float = 1e-9, rounds_per_job: int = 6, plan: str | None = None) -> DataFrame:
+    """id, score: stop distribution of walks from a uniform start; dangling nodes absorb, or send a walk to a new uniform
+    start (restart: the chances of the walks that stop, over their share)."""
+    g.check(cfg)
+    if (plan or ("kernel" if g.small else "relational")) == "kernel":
         return kernel.pagerank(g, cfg, tol)
     rounds = math.ceil(math.log(tol) / math.log(1 - cfg.alpha))
-    adj = F.broadcast(g.adjacency) if g.small else g.adjacency
+    adj = g.adjacency
+    absorb = F.lit(cfg.dangling != "restart")
     state = g.nodes.select(F.col("id").alias("node"), F.lit(1.0 / g.n).alias("f"), F.lit(0.0).alias("score"))
     for i in range(rounds):
         s = state.join(adj, F.col("node") == F.col("id"), "left")
-        stay = F.when(F.col("nbrs").isNull(), F.col("f")).otherwise(cfg.alpha * F.col("f"))
+        stay = F.when(F.col("nbrs").isNull() & absorb, F.col("f")).otherwise(cfg.alpha * F.col("f"))
         first = F.coalesce(F.col("chunk"), F.lit(0)) == 0
         me = F.when(first, F.array(F.struct(F.col("node"), F.lit(0.0).alias("f"), (F.col("score") + stay).alias("score")))).otherwise(F.array().cast("array<struct<node:bigint,f:double,score:double>>"))
         # the degree of a node is the size of its neighbour list, summed over its chunks
         share = (1 - cfg.alpha) * F.col("f") / F.col("node_deg")
         out = F.when(F.col("nbrs").isNotNull(), F.transform("nbrs", lambda x: F.struct(x["dst"].alias("node"), share.alias("f"), F.lit(0.0).alias("score")))).otherwise(F.array().cast("array<struct<node:bigint,f:double,score:double>>"))
-        s = s.join(F.broadcast(g.nodes.select(F.col("id").alias("d_id"), F.col("deg").alias("node_deg"))) if g.small else g.nodes.select(F.col("id").alias("d_id"), F.col("deg").alias("node_deg")), F.col("node") == F.col("d_id"), "left")
+        s = s.join(g.nodes.select(F.col("id").alias("d_id"), F.col("deg").alias("node_deg")), F.col("node") == F.col("d_id"), "left")
         state = s.select(F.explode(F.concat(me, out)).alias("x")).groupBy("x.node").agg(F.sum("x.f").alias("f"), F.sum("x.score").alias("score"))
         if i % rounds_per_job == rounds_per_job - 1 or i == rounds - 1:
             state = stored(state, "pagerank")
+    if cfg.dangling == "restart":
+        state = state.withColumn("score", F.col("score") / F.lit(state.agg(F.sum("score")).first()[0]))
     return state.select(F.col("node").alias("id"), "score")
 
 

@@ -68,7 +68,8 @@ KEEP = ("src_deg", "w")
 
 
 def push_round(state: DataFrame, g: Graph, when: Column, cfg: RankConfig) -> DataFrame:
-    """One synchronous round. A dangling node keeps all its mass (absorb) or sends the rest back to the source (restart)."""
+    """One synchronous round. A dangling node keeps all its mass (absorb), or only the share that stops there (restart:
+    what is lost is made good by normalising the scores)."""
     adj = F.broadcast(g.adjacency) if g.small else g.adjacency
     hit = when & (F.col("residue") > 0)
     s = state.withColumn("hit", hit).join(adj, F.col("node") == F.col("id"), "left")
@@ -80,11 +81,9 @@ def push_round(state: DataFrame, g: Graph, when: Column, cfg: RankConfig) -> Dat
     share = (1 - a) * F.col("residue") / F.col("deg")
     sent = F.transform("nbrs", lambda x: F.struct(x["dst"].alias("node"), x["deg"].alias("deg"), share.alias("residue"), F.lit(0.0).alias("reserve"), F.lit(0).cast("long").alias("pushed")))
     none = F.array().cast(sent_type())
-    back = F.array(F.struct(F.col("src").alias("node"), F.col("src_deg").alias("deg"), ((1 - a) * F.col("residue")).alias("residue"), F.lit(0.0).alias("reserve"), F.lit(0).cast("long").alias("pushed")))
     rows = F.concat(
         F.when(F.coalesce(F.col("chunk"), F.lit(0)) == 0, F.array(me)).otherwise(none),
         F.when(F.col("hit") & F.col("nbrs").isNotNull(), sent).otherwise(none),
-        F.when(F.col("hit") & dangling & F.lit(restart), back).otherwise(none),
     )
     moved = s.select("src", *KEEP, F.explode(rows).alias("x")).select("src", *KEEP, "x.*")
     return moved.groupBy("src", "node").agg(*[F.max(c).alias(c) for c in ("deg", *KEEP)], F.sum("residue").alias("residue"), F.sum("reserve").alias("reserve"), F.sum("pushed").alias("pushed")).select("src", "node", "deg", *KEEP, "residue", "reserve", "pushed")
@@ -95,9 +94,9 @@ def sent_type() -> str:
 
 
 def run(state: DataFrame, g: Graph, rule: Rule, cfg: RankConfig, most: int = 10_000) -> tuple[DataFrame, int]:
-    """(state without a frontier, rounds done in jobs of several). Mass is kept in every round."""
-    if cfg.dangling == "error" and g.nodes.where("deg = 0").limit(1).count():
-        raise ValueError("the graph has nodes without out-neighbours")
+    """(state without a frontier, rounds done in jobs of several). Mass is kept in every round (under restart: less what
+    leaves at dangling nodes)."""
+    g.check(cfg)
     rounds = 0
     limit = most if rule.limit is None else rule.limit
     while rounds < limit:
@@ -123,8 +122,10 @@ def reverse_push(g: Graph, targets: DataFrame, cfg: RankConfig, r_max: Column |
     """target, node, residue, reserve: backward pushing from targets(target, r_max) along in-edges.
 
     reserve(v) + sum over u of residue(u) * chance(v stops at u)... is the score of target from v. A dangling v that
-    absorbs keeps its whole residue, and its in-neighbours gain it over alpha.
+    absorbs keeps its whole residue, and its in-neighbours gain it over alpha. Under restart these are chances to stop
+    at target without having been at a dangling node that sent the walk back.
     """
+    g.check(cfg)
     d = g.nodes.select(F.col("id"), "deg")
     inward = g.edges.select(F.col("dst").alias("node"), F.col("src").alias("up")).join(d.select(F.col("id").alias("up"), F.col("deg").alias("up_deg")), "up")
     inward = stored(inward, "inward")
@@ -133,7 +134,7 @@ def reverse_push(g: Graph, targets: DataFrame, cfg: RankConfig, r_max: Column |
     while True:
         for _ in range(2):
             s = state.join(d.withColumnRenamed("id", "node"), "node").withColumn("hit", F.col("residue") > F.col("r_max"))
-            absorb = F.col("deg") == 0
+            absorb = (F.col("deg") == 0) & F.lit(cfg.dangling != "restart")
             own = s.select("target", "r_max", "node", F.when(F.col("hit"), 0.0).otherwise(F.col("residue")).alias("residue"), (F.col("reserve") + F.when(F.col("hit"), F.when(absorb, F.col("residue")).otherwise(a * F.col("residue"))).otherwise(0.0)).alias("reserve"))
             gain = (1 - a) * F.col("residue") / F.when(absorb, a).otherwise(1.0) / F.col("up_deg")
             up = s.where("hit").join(inward, "node").select("target", "r_max", F.col("up").alias("node"), gain.alias("residue"), F.lit(0.0).alias("reserve"))

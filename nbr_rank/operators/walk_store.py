@@ -61,12 +61,24 @@ class WalkStore:
         return self.have.join(self.g.nodes.select(F.col("id").alias("start"), "deg"), "start").select("start", "deg", "have", F.greatest(F.ceil(F.col("deg") / self.cfg.alpha), F.lit(1)).cast("long").alias("bound"))
 
 
-def hits(need: DataFrame, ends: DataFrame, wanted: DataFrame | None) -> DataFrame:
-    """src, dst, hit: credit of the walks that stop at dst; only pairs of wanted(src, dst) if given.
+def read(need: DataFrame, ends: DataFrame) -> DataFrame:
+    """The walks that each source reads: its own ones if ends has a column src, else a prefix of those of the start."""
+    if "src" in ends.columns:
+        return need.join(ends, ["src", "start"])
+    return need.join(ends, "start").where(F.col("idx") < F.col("cnt"))
+
+
+def landed(state: DataFrame, need: DataFrame, ends: DataFrame) -> DataFrame:
+    """src, landed: the share of the source's mass that stops somewhere (under restart; 1 else)."""
+    reserve = state.groupBy("src").agg(F.sum("reserve").alias("reserve"))
+    walked = read(need, ends).where(F.col("stop").isNotNull()).groupBy("src").agg(F.sum("credit").alias("credit"))
+    return reserve.join(walked, "src", "left").select("src", (F.col("reserve") + F.coalesce("credit", F.lit(0.0))).alias("landed"))
 
-    Ends of a start are summed per stop and prefix only for pairs that count: the semi join comes before the sum.
-    """
-    met = need.join(ends, "start").where(F.col("idx") < F.col("cnt")).select("src", F.col("stop").alias("dst"), "credit")
+
+def hits(need: DataFrame, ends: DataFrame, wanted: DataFrame | None) -> DataFrame:
+    """src, dst, hit: credit of the walks that stop at dst; only pairs of wanted(src, dst) if given, and then the semi join
+    comes before the sum."""
+    met = read(need, ends).where(F.col("stop").isNotNull()).select("src", F.col("stop").alias("dst"), "credit")
     if wanted is not None:
         met = met.join(wanted.select("src", "dst"), ["src", "dst"], "left_semi")
     return met.groupBy("src", "dst").agg(F.sum("credit").alias("hit"))

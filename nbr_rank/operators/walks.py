@@ -2,6 +2,10 @@
 
 Two plans give equal paths: joins with the chunked adjacency (any size), and a numpy kernel over broadcast arrays
 where the graph's checked size allows it.
+
+At a node without out-neighbours a walk stops (absorb) or ends without a stop (restart): what a restart at the source
+would add is the same again, so scores under that policy are those of the walks that stop, divided by their share. So
+walks can be shared between sources, which a walk that knew its source could not.
 """
 
 from __future__ import annotations
@@ -75,11 +79,10 @@ class Csr:
         return self.ids, self.offset, self.nbr
 
 
-def walk(csr: Csr, cfg: tuple[float, int, str, str], start: np.ndarray, idx: np.ndarray, home: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
-    """(stop positions, steps) of walks. cfg: alpha, seed, rng, dangling; start holds ids; home: where restarts go."""
+def walk(csr: Csr, cfg: tuple[float, int, str, str], start: np.ndarray, idx: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(stop positions or -1, steps) of walks. cfg: alpha, seed, rng, dangling; start holds ids."""
     alpha, seed, rng, dangling = cfg
     cur = np.searchsorted(csr.ids, start)
-    first = cur if home is None else np.searchsorted(csr.ids, home)
     steps = np.zeros(len(cur), np.int64)
     live = np.arange(len(cur))
     step = 0
@@ -89,21 +92,26 @@ def walk(csr: Csr, cfg: tuple[float, int, str, str], start: np.ndarray, idx: np.
         if dangling == "absorb":
             stay |= stuck
         live, stuck = live[~stay], stuck[~stay]
+        cur[live[stuck]] = -1
+        live = live[~stuck]
         if not len(live):
             break
         u = units(rng, seed, start[live], idx[live], 2 * step + 1)
         at = cur[live]
         pick = np.minimum(csr.offset[at] + np.floor(u * csr.deg[at]).astype(np.int64), max(len(csr.nbr) - 1, 0))
-        cur[live] = np.where(stuck, first[live], csr.nbr[pick] if len(csr.nbr) else first[live])
+        cur[live] = csr.nbr[pick]
         steps[live] += 1
         step += 1
     return cur, steps
 
 
 def simulate(need: DataFrame, g: Graph, cfg: RankConfig, plan: str | None = None) -> DataFrame:
-    """start, idx, stop, steps for walks of need(start, lo, hi): those numbered lo to hi - 1 of each start."""
+    """start, idx, stop, steps for walks of need(start, lo, hi): those numbered lo to hi - 1 of each start. A column src
+    of need is carried along. stop is null where a walk ended at a node without out-neighbours under 'restart'."""
+    g.check(cfg)
     plan = plan or ("kernel" if g.small else "relational")
-    tokens = need.where("hi > lo").select("start", F.explode(F.sequence(F.col("lo"), F.col("hi") - 1)).alias("idx"))
+    by = ["src"] if "src" in need.columns else []
+    tokens = need.where("hi > lo").select(*by, "start", F.explode(F.sequence(F.col("lo"), F.col("hi") - 1)).alias("idx"))
     if plan == "kernel":
         shared = g.edges.sparkSession.sparkContext.broadcast(Csr.of(g).parts())
         how = (cfg.alpha, cfg.seed, cfg.rng, cfg.dangling)
@@ -111,14 +119,14 @@ def simulate(need: DataFrame, g: Graph, cfg: RankConfig, plan: str | None = None
         def run(batches):
             csr = Csr(*shared.value)
             for b in batches:
-                start, idx = b.column(0).to_numpy(), b.column(1).to_numpy()
+                start, idx = (b.column(b.schema.get_field_index(c)).to_numpy() for c in ("start", "idx"))
                 stop, steps = walk(csr, how, start, idx)
-                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(csr.ids[stop]), pa.array(steps)], names=["start", "idx", "stop", "steps"])
+                yield pa.RecordBatch.from_arrays([*b.columns, pa.array(csr.ids[stop], mask=stop < 0), pa.array(steps)], names=[*b.schema.names, "stop", "steps"])
 
-        return tokens.select("start", F.col("idx").cast("long")).mapInArrow(run, "start long, idx long, stop long, steps long")
+        return tokens.select(*by, "start", F.col("idx").cast("long")).mapInArrow(run, ("src long, " if by else "") + "start long, idx long, stop long, steps long")
     adj = F.broadcast(g.adjacency) if g.small else g.adjacency
     deg = g.nodes.select(F.col("id").alias("start"), F.col("deg"))
-    live = tokens.join(deg, "start").select("start", F.col("idx").cast("long").alias("idx"), F.col("start").alias("cur"), "deg", F.col("deg").alias("deg0"), F.lit(0).cast("long").alias("steps"), F.lit(True).alias("alive"))
+    live = tokens.join(deg, "start").select(*by, "start", F.col("idx").cast("long").alias("idx"), F.col("start").alias("cur"), "deg", F.lit(0).cast("long").alias("steps"), F.lit(True).alias("alive"))
     done = None
     step = 0
     while True:
@@ -128,18 +136,18 @@ def simulate(need: DataFrame, g: Graph, cfg: RankConfig, plan: str | None = None
                 stay = stay | (F.col("deg") == 0)
             at = F.floor(unit(cfg, F.col("start"), F.col("idx"), F.lit(2 * step + 1)) * F.col("deg")).cast("long")
             s = live.withColumn("alive", F.col("alive") & ~stay).withColumn("at", at)
-            s = s.withColumn("jump", F.col("alive") & (F.col("deg") == 0)).withColumn("key", F.when(F.col("alive") & (F.col("deg") > 0), F.col("cur")))
+            s = s.withColumn("lost", F.col("alive") & (F.col("deg") == 0)).withColumn("alive", F.col("alive") & ~F.col("lost")).withColumn("key", F.when(F.col("alive"), F.col("cur")))
             s = s.join(adj, (F.col("key") == F.col("id")) & (F.floor(F.col("at") / CHUNK).cast("int") == F.col("chunk")), "left")
             to = F.get("nbrs", (F.col("at") % CHUNK).cast("int"))
             live = s.select(
-                "start", "idx",
-                F.when(F.col("jump"), F.col("start")).otherwise(F.coalesce(to["dst"], F.col("cur"))).alias("cur"),
-                F.when(F.col("jump"), F.col("deg0")).otherwise(F.coalesce(to["deg"], F.col("deg"))).alias("deg"),
-                "deg0", (F.col("steps") + F.col("alive").cast("long")).alias("steps"), "alive",
+                *by, "start", "idx",
+                F.when(~F.col("lost"), F.coalesce(to["dst"], F.col("cur"))).alias("cur"),
+                F.coalesce(to["deg"], F.col("deg")).alias("deg"),
+                (F.col("steps") + F.col("alive").cast("long")).alias("steps"), "alive",
             )
             step += 1
         live = stored(live, "walks")
-        ended = live.where("not alive").select("start", "idx", F.col("cur").alias("stop"), "steps")
+        ended = live.where("not alive").select(*by, "start", "idx", F.col("cur").alias("stop"), "steps")
         done = ended if done is None else done.unionByName(ended)
         live = live.where("alive")
         if not live.limit(1).count():

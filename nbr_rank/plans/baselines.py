@@ -20,11 +20,16 @@ from .methods import RankResult, choose, generic_one_hop
 
 def power_iteration(g: Graph, sources: DataFrame, cfg: RankConfig, tol: float = 1e-9, restrict: bool = True, plan: str | None = None) -> DataFrame:
     """src, dst, pi with absolute error tol; restrict: only out-neighbours."""
+    g.check(cfg)
     if choose(g, plan) == "kernel":
         full = kernel.truth(sources, g, cfg, tol)
     else:
         rounds = math.ceil(math.log(tol) / math.log(1 - cfg.alpha))
-        full = push.run(push.start(sources, g, F.lit(1.0)), g, push.fixed_rounds(rounds), cfg)[0].where("reserve > 0").select("src", F.col("node").alias("dst"), F.col("reserve").alias("pi"))
+        state = push.run(push.start(sources, g, F.lit(1.0)), g, push.fixed_rounds(rounds), cfg)[0]
+        full = state.where("reserve > 0").select("src", F.col("node").alias("dst"), F.col("reserve").alias("score"))
+        if cfg.dangling == "restart":
+            full = estimate.normalised(full, state.groupBy("src").agg(F.sum("reserve").alias("landed")))
+        full = full.withColumnRenamed("score", "pi")
     return full.join(estimate.edges_of(g, sources), ["src", "dst"], "left_semi") if restrict else full
 
 
@@ -39,7 +44,8 @@ def forward_push_only(g: Graph, sources: DataFrame, r_max: float, cfg: RankConfi
     """Reserves as scores, without any guarantee."""
     state = push.forward_push(g, sources, r_max, cfg)
     none = state.limit(0).select("src", F.col("node").alias("dst"), F.lit(0.0).alias("hit"))
-    return estimate.one_hop(state, none, estimate.edges_of(g, sources))
+    answer = estimate.one_hop(state, none, estimate.edges_of(g, sources))
+    return estimate.normalised(answer, state.groupBy("src").agg(F.sum(F.col("reserve") + F.col("residue")).alias("landed"))) if cfg.dangling == "restart" else answer
 
 
 def global_push_walk(g: Graph, sources: DataFrame, cfg: RankConfig, tight: bool = False, **how) -> RankResult:
@@ -89,8 +95,13 @@ def bidirectional(g: Graph, pairs: DataFrame, cfg: RankConfig, tight: bool = Fal
     ends = stored(ends.select("start", "idx", "stop"), "pair_ends")
     at_source = p.join(tables.select("target", "r_max", F.col("node").alias("src"), "reserve"), ["target", "r_max", "src"], "left").select("src", "target", "r_max", "walks", F.coalesce("reserve", F.lit(0.0)).alias("base"))
     left = tables.where("residue > 0").select("target", "r_max", F.col("node").alias("stop"), "residue")
-    met = p.join(ends.withColumnRenamed("start", "src"), "src").where("idx < walks").join(left, ["target", "r_max", "stop"]).groupBy("src", "target").agg(F.sum("residue").alias("sum"))
-    return at_source.join(met, ["src", "target"], "left").select("src", F.col("target").alias("dst"), (F.col("base") + F.coalesce("sum", F.lit(0.0)) / F.col("walks")).alias("score"))
+    walked = p.join(ends.withColumnRenamed("start", "src"), "src").where("idx < walks")
+    met = walked.join(left, ["target", "r_max", "stop"]).groupBy("src", "target").agg(F.sum("residue").alias("sum"))
+    found = at_source.join(met, ["src", "target"], "left").select("src", "target", (F.col("base") + F.coalesce("sum", F.lit(0.0)) / F.col("walks")).alias("score"))
+    if cfg.dangling == "restart":  # over the share of the pair's walks that stop
+        share = walked.groupBy("src", "target").agg((F.count("stop") / F.count("*")).alias("landed"))
+        found = found.join(share, ["src", "target"]).withColumn("score", F.when(F.col("landed") > 0, F.col("score") / F.col("landed")).otherwise(0.0))
+    return found.select("src", F.col("target").alias("dst"), "score")
 
 
 class HubIndex:

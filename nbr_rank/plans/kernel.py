@@ -19,7 +19,8 @@ SHAPE = pa.schema([("src", pa.int64()), ("node", pa.int64()), ("deg", pa.int32()
 
 
 def push_one(csr: Csr, s: int, slope: float, alpha: float, restart: bool, limit: int | None, space: tuple) -> tuple[np.ndarray, int]:
-    """Pushes from position s while residue > degree * slope; fills the arrays of space; returns touched positions, rounds."""
+    """Pushes from position s while residue > degree * slope; fills the arrays of space; returns touched positions, rounds.
+    Under restart a dangling node keeps only the share that stops there (see push.push_round)."""
     r, p, c = space
     r[s] = 1.0
     touched = np.array([s])
@@ -36,8 +37,6 @@ def push_one(csr: Csr, s: int, slope: float, alpha: float, restart: bool, limit:
         total = int(n.sum())
         to = csr.nbr[np.repeat(csr.offset[at] - np.r_[0, np.cumsum(n)[:-1]], n) + np.arange(total)]
         np.add.at(r, to, np.repeat((1 - alpha) * mass / np.maximum(d, 1), n))
-        if restart and (d == 0).any():
-            r[s] += (1 - alpha) * mass[d == 0].sum()
         touched = np.union1d(touched, to)
         rounds += 1
     return touched, rounds
@@ -70,33 +69,43 @@ def solve(sources: DataFrame, g: Graph, slope: Column, budget: Column, cfg: Rank
     return s.mapInArrow(run, SCHEMA)
 
 
-def truth(sources: DataFrame, g: Graph, cfg: RankConfig, tol: float = 1e-9) -> DataFrame:
-    """src, dst, pi for every reached node by power iteration in blocks of sources."""
+def truth(sources: DataFrame, g: Graph, cfg: RankConfig, tol: float = 1e-9, block: int = 32) -> DataFrame:
+    """src, dst, pi for every reached node by power iteration, in blocks of sources: one pass over the arcs moves all."""
+    g.check(cfg)
     shared = g.edges.sparkSession.sparkContext.broadcast(Csr.of(g).parts())
     alpha, restart = cfg.alpha, cfg.dangling == "restart"
 
     def run(batches):
         csr = Csr(*shared.value)
         n = len(csr.ids)
-        owner = np.repeat(np.arange(n), csr.deg)
-        share = np.repeat(1 / np.maximum(csr.deg, 1), csr.deg)
+        stuck = csr.deg == 0
+        # arcs in order of their ends, so that what arrives at a node is one stretch of a cumulative sum
+        order = np.argsort(csr.nbr, kind="stable")
+        owner = np.repeat(np.arange(n), csr.deg)[order]
+        ends, first = np.unique(csr.nbr[order], return_index=True)
+        share = ((1 - alpha) / np.maximum(csr.deg, 1))[:, None]
         for b in batches:
-            for src in b.column(0).to_pylist():
-                at = int(np.searchsorted(csr.ids, src))
-                if at == n or csr.ids[at] != src:
-                    continue
-                f, pi, left = np.zeros(n), np.zeros(n), 1.0
-                f[at] = 1.0
+            found = np.unique(b.column(0).to_numpy())
+            found = found[np.isin(found, csr.ids)]
+            for lo in range(0, len(found), block):
+                src = found[lo : lo + block]
+                own, k = np.searchsorted(csr.ids, src), np.arange(len(src))
+                f, pi, left = np.zeros((n, len(src))), np.zeros((n, len(src))), 1.0
+                f[own, k] = 1.0
                 while left > tol:
-                    stuck = csr.deg == 0
-                    pi += np.where(stuck & (not restart), f, alpha * f)
-                    move = np.bincount(csr.nbr, f[owner] * share, n) * (1 - alpha)
+                    pi += alpha * f
+                    if not restart:
+                        pi[stuck] += (1 - alpha) * f[stuck]
+                    move = np.zeros_like(f)
+                    if len(owner):
+                        move[ends] = np.add.reduceat((f * share)[owner], first, axis=0)
                     if restart:
-                        move[at] += (1 - alpha) * f[stuck].sum()
+                        move[own, k] += (1 - alpha) * f[stuck].sum(0)
                     f = move
                     left *= 1 - alpha
-                seen = np.flatnonzero(pi > 0)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(seen), src)), pa.array(csr.ids[seen]), pa.array(pi[seen])], names=["src", "dst", "pi"])
+                for i, s in enumerate(src):
+                    seen = np.flatnonzero(pi[:, i] > 0)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(seen), s)), pa.array(csr.ids[seen]), pa.array(pi[seen, i])], names=["src", "dst", "pi"])
 
     return sources.select("src").distinct().mapInArrow(run, "src long, dst long, pi double")
 
@@ -105,7 +114,8 @@ def pagerank(g: Graph, cfg: RankConfig, tol: float = 1e-9) -> DataFrame:
     """id, score of walks from a uniform start, in one task over the arrays of a graph of checked size."""
     spark = g.edges.sparkSession
     shared = spark.sparkContext.broadcast(Csr.of(g).parts())
-    alpha = cfg.alpha
+    alpha, restart = cfg.alpha, cfg.dangling == "restart"
+    g.check(cfg)
 
     def run(batches):
         for _ in batches:
@@ -116,9 +126,10 @@ def pagerank(g: Graph, cfg: RankConfig, tol: float = 1e-9) -> DataFrame:
         share = np.repeat(1 / np.maximum(csr.deg, 1), csr.deg)
         f, pi, left = np.full(n, 1 / max(n, 1)), np.zeros(n), 1.0
         while left > tol:
-            pi += np.where(csr.deg == 0, f, alpha * f)
+            pi += np.where((csr.deg == 0) & (not restart), f, alpha * f)
             f = np.bincount(csr.nbr, f[owner] * share, n) * (1 - alpha)
             left *= 1 - alpha
+        pi /= pi.sum() if restart else 1.0
         yield pa.RecordBatch.from_arrays([pa.array(csr.ids), pa.array(pi)], names=["id", "score"])
 
     return spark.range(1).coalesce(1).mapInArrow(run, "id long, score double")

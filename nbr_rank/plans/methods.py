@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -10,9 +11,10 @@ from pyspark.sql import functions as F
 from ..config import RankConfig
 from ..functions import bounds
 from ..operators import cover as covers
-from ..operators import estimate, push
+from ..operators import dispatch, estimate, push
 from ..operators import walk_store as store
 from ..operators.graph import Graph
+from ..operators.walks import simulate
 from ..session import stored
 from . import kernel
 
@@ -51,38 +53,33 @@ def generic_one_hop(
     """Push by any rule, then walk from what is left. reuse: 'lazy' or 'eager' shared walks, 'none' walks per source."""
     cfg = cfg if cfg.p_f is not None and cfg.p_f_scope == "pair" else cfg.filled(g.n, estimate.edges_of(g, sources).count() if cfg.p_f_scope == "batch" else None)
     cfg = cfg if cfg.delta is not None else cfg.filled(g.n)
+    g.check(cfg)
     budget = bounds.walk_budget(F.col("deg"), cfg) if budget is None else budget
     state = pushed_state(g, sources, cfg, rule, budget, slope, plan)
     need = stored(store.plan(state, cfg), "need")
     pairs = estimate.edges_of(g, sources) if output == "one_hop" else None
     if reuse == "none":
-        hit, drawn = _own_walks(g, need, cfg, pairs)
+        ends = _own_walks(g, need, cfg)
+        drawn = ends.count()
     else:
         keep = walk_store or store.WalkStore(g, cfg)
         drawn = 0
         if reuse == "eager" and keep.ends is None:
             drawn += keep.eager()
         drawn += keep.extend(store.most_needed(need))
-        hit = store.hits(need, keep.ends, pairs)
+        ends = keep.ends
+    hit = store.hits(need, ends, pairs)
     answer = estimate.one_hop(state, hit, pairs) if output == "one_hop" else estimate.single_source(state, hit)
+    if cfg.dangling == "restart":
+        answer = estimate.normalised(answer, store.landed(state, need, ends))
     return RankResult(answer, cost_of(state, need), state, drawn)
 
 
-def _own_walks(g: Graph, need: DataFrame, cfg: RankConfig, pairs: DataFrame | None) -> tuple[DataFrame, int]:
+def _own_walks(g: Graph, need: DataFrame, cfg: RankConfig) -> DataFrame:
     """Independent walks for every (source, node): the source's hash shifts the walk numbers into a range of its own."""
     base = F.shiftrightunsigned(F.xxhash64("src"), 34) * F.lit(1 << 30)
-    own = stored(need.withColumn("base", base), "own")
-    ends = stored(_simulated(own, g, cfg), "own_ends")
-    met = own.join(ends, "start").where("idx >= base and idx < base + cnt").select("src", F.col("stop").alias("dst"), "credit")
-    if pairs is not None:
-        met = met.join(pairs.select("src", "dst"), ["src", "dst"], "left_semi")
-    return met.groupBy("src", "dst").agg(F.sum("credit").alias("hit")), ends.count()
-
-
-def _simulated(own: DataFrame, g: Graph, cfg: RankConfig) -> DataFrame:
-    from ..operators.walks import simulate
-
-    return simulate(own.select("start", F.col("base").alias("lo"), (F.col("base") + F.col("cnt")).alias("hi")), g, cfg)
+    own = need.select("src", "start", base.alias("lo"), (base + F.col("cnt")).alias("hi"))
+    return stored(simulate(own, g, cfg), "own_ends")
 
 
 def adaptive_one_hop(g: Graph, sources: DataFrame, cfg: RankConfig, **how) -> RankResult:
@@ -91,6 +88,26 @@ def adaptive_one_hop(g: Graph, sources: DataFrame, cfg: RankConfig, **how) -> Ra
     return generic_one_hop(g, sources, cfg, push.adaptive(cfg), slope=1 / (F.lit(cfg.alpha) * F.col("w")), **how)
 
 
+def in_waves(g: Graph, sources: DataFrame, cfg: RankConfig, per_wave: float, method=None, **how) -> RankResult:
+    """A batch in waves of about `per_wave` budget, the heaviest sources first: the state held at once is that of a wave.
+
+    Waves share one walk store, and a source reads a prefix of it, so answers don't depend on the waves. The answer and
+    the cost of each wave are written before the next one starts.
+    """
+    filled = cfg.filled(g.n, estimate.edges_of(g, sources).count() if cfg.p_f_scope == "batch" else None)
+    s = sources.select("src").distinct().join(g.nodes.select(F.col("id").alias("src"), "deg"), "src")
+    dealt = stored(dispatch.waves(s, bounds.walk_budget(F.col("deg"), filled), per_wave).select("src", "wave"), "waves")
+    keep = store.WalkStore(g, filled)
+    out: list[RankResult] = []
+    for w in sorted(r["wave"] for r in dealt.select("wave").distinct().collect()):  # one number a wave
+        r = (method or adaptive_one_hop)(g, dealt.where(F.col("wave") == w).select("src"), filled, walk_store=keep, **how)
+        out.append(RankResult(stored(r.answer, "wave_answer"), stored(r.cost, "wave_cost"), r.state, r.drawn))
+    if not out:
+        return (method or adaptive_one_hop)(g, sources, filled, **how)
+    whole = lambda part: reduce(DataFrame.unionByName, [getattr(r, part) for r in out])
+    return RankResult(whole("answer"), whole("cost"), whole("state"), sum(r.drawn for r in out))
+
+
 def delta_pruned_one_hop(g: Graph, sources: DataFrame, cfg: RankConfig, **how) -> RankResult:
     """The same with the floor raised to delta where that is larger: smaller budgets for large degrees."""
     from dataclasses import replace

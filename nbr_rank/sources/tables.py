@@ -55,7 +55,7 @@ def next_user(spark, sf_dir):
 
 
 def page_links(spark, sf_dir):
-    """Pages to the paths they link; a path's id is its rank plus an offset. Every path is dangling."""
+    """Pages to the paths they link; a path's id is the start of its md5 plus an offset. Every path is dangling."""
     links = table(spark, sf_dir, "pages").select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), 1)).alias("path")).distinct()
     paths = links.select("path").distinct()
     ids = paths.select("path", (F.conv(F.substring(F.md5("path"), 1, 12), 16, 10).cast("long") + OFFSET).alias("dst"))
@@ -83,7 +83,7 @@ def customer_customer(spark, sf_dir):
 
 
 def embedding_knn(spark, sf_dir, k: int = 10):
-    """k nearest by cosine (ties: lower id). Blocks of queries meet all vectors; only the k best of a block leave it."""
+    """k nearest by cosine (ties: lower id), by comparing all pairs: for tables of a few thousand vectors."""
     v = table(spark, sf_dir, "embeddings").select("vec_id", "embedding")
     norm = lambda c: F.sqrt(F.aggregate(c, F.lit(0.0), lambda s, x: s + x.cast("double") * x.cast("double")))
     a = v.select(F.col("vec_id").alias("src"), F.col("embedding").alias("x"), norm(F.col("embedding")).alias("nx"))

@@ -12,7 +12,7 @@ TABLES = "region nation customer supplier part orders lineitem events documents
 NAMES = [
     "graph_customer_part", "graph_next_user", "graph_page_links", "graph_skewed", "walk_budget", "predicted_cost_by_method", "adaptive_push_state_page_links", "adaptive_push_relational",
     "global_push_state", "reverse_push_state", "walk_ends_next_user", "walk_store_prefix_hits", "one_hop_adaptive", "one_hop_delta_pruned", "one_hop_cover_side", "monte_carlo",
-    "push_walk_global_tight", "power_iteration_one_hop", "measure_ndcg", "dispatch_bins", "dispatch_waves", "arm_global_pagerank", "ab_rates", "ab_funnel_18_days", "sender_lift",
+    "push_walk_global_tight", "power_iteration_one_hop", "power_iteration_all_pairs", "power_iteration_restart", "measure_ndcg", "measure_relative_error", "measure_absolute_error", "measure_mean_cost", "push_custom_rule", "cover_uncovered_by_suppliers", "arm_global_pagerank", "graph_page_links", "dispatch_bins", "dispatch_waves", "arm_global_pagerank", "ab_rates", "ab_funnel_18_days", "sender_lift",
     "op_interval_join", "op_asof_score", "op_cube_report", "op_window_range_activity", "sql_functions", "st_tumbling_funnel", "st_interval_join",
 ]
 
