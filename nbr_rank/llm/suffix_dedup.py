@@ -27,6 +27,7 @@ from __future__ import annotations
 import hashlib
 from collections.abc import Callable
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -41,7 +42,7 @@ GRAM = 96
 WORD_DEPTH = 50
 WORD_GRAM = 12
 CROWD = 10_000
-BROADCAST_BYTES = 128 << 20
+BROADCAST_BYTES = 32 << 20
 CHUNK = 1 << 18
 _POS = np.uint64((1 << 24) - 1)
 _BASE = 0x9E3779B97F4A7C15 | 1
@@ -255,9 +256,9 @@ def _fits(df: DataFrame, array: str, element: int) -> DataFrame:
     return F.broadcast(df) if 64 * rows + element * elements <= BROADCAST_BYTES else df
 
 
-def repeated_spans(docs: DataFrame, kind: Tokens = BYTES, crowd: int = CROWD) -> DataFrame:
-    """rid, spans (arrays of start and end, in tokens) of the rows (rid, bytes) that have repeated windows."""
-    spark, depth = docs.sparkSession, kind.depth
+def sorted_out(docs: DataFrame, kind: Tokens, crowd: int) -> tuple[DataFrame, DataFrame]:
+    """(rid, s, e) of the runs that occur again as a whole; rid, asked: the places of the runs to be compared further."""
+    spark = docs.sparkSession
     marks = stored(find_runs(docs, kind), "runs")
     twice = marks.groupBy("core").agg(F.count("*").alias("n"), (F.min("wide") != F.max("wide")).alias("mixed")).where("n > 1").drop("n")
     # stored, so that the join is between plain exchanges, whose skewed partitions Spark splits; then dealt by place, so
@@ -265,30 +266,43 @@ def repeated_spans(docs: DataFrame, kind: Tokens = BYTES, crowd: int = CROWD) ->
     again = marks.join(stored(twice, "runs_twice"), "core").repartition(shuffle_partitions(spark), "rid", "s0")
     again = stored(again, "runs_again")
     texts = stored(again.groupBy("core", "wide", "mixed").agg(F.count("*").alias("n"), F.min(F.struct("rid", "s0", "span", "off")).alias("one")), "run_texts")
-    whole = again.join(texts.where("n > 1").select("core", "wide"), ["core", "wide"]).select("rid", F.col("s0").alias("s"), (F.col("s0") + F.col("span") + depth).alias("e"))
+    whole = again.join(texts.where("n > 1").select("core", "wide"), ["core", "wide"]).select("rid", F.col("s0").alias("s"), (F.col("s0") + F.col("span") + kind.depth).alias("e"))
 
     mixed = texts.where("mixed").select("core", "n", "one.*")
     crowds = mixed.groupBy("core").count().where(F.col("count") > crowd).select("core", F.lit(True).alias("crowded"))
     asked = mixed.join(crowds, "core", "left").groupBy("rid").agg(F.collect_list(F.struct("core", "n", "s0", "span", "off", F.coalesce("crowded", F.lit(False)).alias("crowded"))).alias("asked"))
-    asked = stored(asked, "run_asked")  # of one document each
+    return whole, asked  # of one document each
+
+
+def repeated_spans(docs: DataFrame, kinds: tuple[Tokens, ...] = (BYTES,), crowd: int = CROWD) -> list[DataFrame]:
+    """For each kind of token: rid, spans (disjoint arrays of start and end, in tokens) of the rows (rid, bytes) that have
+    repeated windows. The texts meet the places asked for, of all kinds, in one shuffle."""
+    found = [sorted_out(docs, kind, crowd) for kind in kinds]
+    asked = reduce(DataFrame.unionByName, [a.withColumn("kind", F.lit(i)) for i, (_, a) in enumerate(found)])
 
     def fetch(batches):
         for b in batches:
-            rows = []
-            size = 0
+            rows, size = [], 0
             for i in range(b.num_rows):
-                rid, text, asked = (c[i].as_py() for c in b.columns)
+                rid, text, asked, k = (c[i].as_py() for c in b.columns)
+                kind = kinds[k]
                 text = kind.view(text)
                 for q in asked:
-                    rows.append((q["core"], q["n"], rid, q["s0"], q["span"], q["off"], q["crowded"], text[q["s0"] * kind.size : (q["s0"] + q["span"] + depth) * kind.size]))
+                    rows.append((k, q["core"], q["n"], rid, q["s0"], q["span"], q["off"], q["crowded"], text[q["s0"] * kind.size : (q["s0"] + q["span"] + kind.depth) * kind.size]))
                     size += len(rows[-1][-1])
                 if size > 4 * CHUNK or rows and i + 1 == b.num_rows:
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(map(list, zip(*rows, strict=True)), _PIECE.types, strict=True)], schema=_PIECE)
                     rows, size = [], 0
 
     # repeated rows come twice here; their texts are resolved as wholes already, so that changes nothing
-    cut = docs.join(_fits(asked, "asked", 56), "rid").select("rid", "bytes", "asked").mapInArrow(fetch, "core long, n long, rid long, s0 long, span short, off short, crowded boolean, piece binary")
+    cut = docs.join(asked.hint("merge"), "rid").select("rid", "bytes", "asked", "kind").mapInArrow(fetch, "kind int, core long, n long, rid long, s0 long, span short, off short, crowded boolean, piece binary")
     cut = stored(cut, "run_pieces")
+    return [_spans(cut.where(F.col("kind") == i).drop("kind"), whole, kind) for i, (kind, (whole, _)) in enumerate(zip(kinds, found, strict=True))]
+
+
+def _spans(cut: DataFrame, whole: DataFrame, kind: Tokens) -> DataFrame:
+    """Spans of one kind from the pieces to be compared and the runs resolved as wholes."""
+    spark, depth = cut.sparkSession, kind.depth
 
     def compare(batches):
         held: list[dict] = []
@@ -333,11 +347,16 @@ def repeated_spans(docs: DataFrame, kind: Tokens = BYTES, crowd: int = CROWD) ->
     many = dense.groupBy("h", "g").agg(F.count("*").alias("c")).where("c > 1").drop("c")
     dense = dense.where("n = 1").join(many, ["h", "g"]).select("rid", "s", (F.col("s") + depth).alias("e"))
 
-    every = whole.unionByName(plain).unionByName(dense)
-    return stored(every.groupBy("rid").agg(F.collect_set(F.struct("s", "e")).alias("spans")), "run_spans")  # of one document each
+    def joined(batches):
+        for b in batches:
+            spans = [[{"s": s, "e": e} for s, e in merge([(x["s"], x["e"]) for x in got])] for got in b.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(spans, pa.list_(pa.struct([("s", pa.int64()), ("e", pa.int64())])))], names=["rid", "spans"])
+
+    every = whole.unionByName(plain).unionByName(dense).groupBy("rid").agg(F.collect_set(F.struct("s", "e")).alias("spans"))  # of one document each
+    return stored(every.mapInArrow(joined, "rid long, spans array<struct<s:long,e:long>>"), "run_spans")
 
 
-_PIECE = pa.schema([("core", pa.int64()), ("n", pa.int64()), ("rid", pa.int64()), ("s0", pa.int64()), ("span", pa.int16()), ("off", pa.int16()), ("crowded", pa.bool_()), ("piece", pa.binary())])
+_PIECE = pa.schema([("kind", pa.int32()), ("core", pa.int64()), ("n", pa.int64()), ("rid", pa.int64()), ("s0", pa.int64()), ("span", pa.int16()), ("off", pa.int16()), ("crowded", pa.bool_()), ("piece", pa.binary())])
 
 
 def _by_size(rows: list[dict]) -> list[list[dict]]:
@@ -372,12 +391,13 @@ def removed(docs: DataFrame, kind: Tokens = BYTES, words: Tokens = WORDS, id_col
     """Per document: bytes, bytes and spans removed, digest of what is left; words, and how many of them and how many
     runs of them lie in repeated passages of words (these are reported, not removed)."""
     keyed = docs.select(F.col(id_col).cast("long").alias("doc_id"), row_key(id_col, text_col).alias("rid"), F.coalesce(F.col(text_col), F.lit("")).cast("binary").alias("bytes"))
-    spans, passages = repeated_spans(keyed, kind, crowd), repeated_spans(keyed, words, crowd).withColumnRenamed("spans", "passages")
+    spans, passages = repeated_spans(keyed, (kind, words), crowd)
+    passages = passages.withColumnRenamed("spans", "passages")
 
     def run(batches):
         for b in batches:
             ids, texts, *both = (c.to_pylist() for c in b.columns)
-            spans, passages = ([merge([(x["s"], x["e"]) for x in s or ()]) for s in c] for c in both)
+            spans, passages = ([[(x["s"], x["e"]) for x in s or ()] for s in c] for c in both)
             digest = [hashlib.sha256(cut_out(t, s)).hexdigest() for t, s in zip(texts, spans, strict=True)]
             covered = [[sum(e - a for a, e in s) for s in c] for c in (spans, passages)]
             columns = [ids, list(map(len, texts)), covered[0], list(map(len, spans)), digest, [len(t.split()) for t in texts], covered[1], list(map(len, passages))]
