@@ -65,6 +65,7 @@ def blocks(html: str) -> list[tuple[str, int, int, int]]:
     """(text, words, linked words, flags) of each non-empty block, in page order."""
     out: list[tuple[str, int, int, int]] = []
     stack: list[tuple[str, int]] = []
+    places: dict[str, list[int]] = {}  # of the open elements of each name in the stack
     parts: list[str] = []
     linked = at = anchors = flags = 0
 
@@ -98,21 +99,21 @@ def blocks(html: str) -> list[tuple[str, int, int, int]]:
         if name in VOID:
             continue
         if m.group(2):
-            for i in range(len(stack) - 1, max(-1, len(stack) - 200), -1):
-                if stack[i][0] == name:
-                    flags = stack[i][1]
-                    del stack[i:]
-                    break
+            if places.get(name):
+                at_open = places[name][-1]
+                flags = stack[at_open][1]
+                while len(stack) > at_open:
+                    places[stack.pop()[0]].pop()
         else:
             if stack and name == "p" == stack[-1][0]:
                 flags = stack.pop()[1]
+                places["p"].pop()
+            places.setdefault(name, []).append(len(stack))
             stack.append((name, flags))
             own = _flag(name, m.group(4) or "")
             flags = (flags & ~8) | own if not own & 16 or flags & 1 else flags | own
             if own & 16 and flags & 1:
                 flags &= ~16
-            if len(stack) > 2000:
-                del stack[:1000]
     if at < len(html):
         parts.append(html[at:])
     close()

@@ -315,6 +315,9 @@ def test_html(spark):
     assert [html_text.keep(tree, r) for h, _ in html_text.LABELLED for r in html_text.features(html_text.blocks(h))] == [int(v) for _, s in html_text.LABELLED for v in s.split()]
     page = "<title>no</title><nav>menu <a href=x>a</a></nav><article><h1>T &amp; U</h1><p>a  b\n<b>c</b><p>d&nbsp;&lt;e<script>var x='</p>'</script></article><div class='comments'>bad words of a reader</div><footer>f</footer>"
     assert html_text.main_text(page, tree) == "T & U\na b c\nd <e"
+    # a list of unclosed items far deeper than any page's, before and inside the article
+    deep = "<nav><ul>" + "<li>item " * 3000 + "</ul></nav><article><p>Main text.</p>" + "<div>" * 5000 + "<p>Deep text.</p>" + "</div>" * 5000 + "</article><footer>end</footer>"
+    assert html_text.main_text(deep, tree) == "Main text.\nDeep text."
     rows = [(1, "u", None), (2, None, ""), (3, "u", page), (3, "u", page), (None, "u", "<!-- open"), (4, "u", "<p" + " x" * 100_000)]
     pages = spark.createDataFrame([(*r, 1) for r in rows], "page_id long, url string, html string, text int")
     got = html_text.extract(pages).collect()
