@@ -10,7 +10,7 @@ import time
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 LIMIT = float(os.environ.get("BENCH_LIMIT", "600"))
-HEADLINE = ["graph_customer_part", "graph_part_copurchase", "adaptive_push_cost_customer_part", "walk_lengths", "one_hop_adaptive", "one_hop_cost", "push_walk_global_tight", "power_iteration_one_hop", "arm_global_pagerank", "cover_side_stats", "ab_rates", "ab_funnel_18_days", "op_window_range_activity"]
+HEADLINE = ["graph_customer_part", "graph_part_copurchase", "adaptive_push_cost_customer_part", "walk_lengths", "one_hop_adaptive", "one_hop_cost", "push_walk_global_tight", "power_iteration_one_hop", "arm_global_pagerank", "cover_side_stats", "ab_rates", "ab_funnel_18_days", "op_window_range_activity", "one_hop_thousand_sources"]
 
 
 def session():
@@ -72,6 +72,8 @@ def main() -> None:
         found[name](spark, SF).write.format("noop").mode("overwrite").save()
         times[name] = round(time.time() - t, 3)
     line = {"metric": "headline_total", "value": round(sum(v or 0 for v in times.values()), 3), "unit": "sec", "queries": times, "sf": SF}
+    if times.get("one_hop_thousand_sources"):
+        line["ms_per_source"] = times["one_hop_thousand_sources"]  # a thousand sources, graph at hand
     if os.environ.get("BENCH_EXPERIMENTS"):
         line["experiments"] = experiments(spark)
     print(json.dumps(line))
