@@ -1,9 +1,11 @@
 """Main text of web pages: flat text blocks, classified by a decision tree.
 
 A page is cut into blocks at every tag that isn't inline. A block is described by its own word count and link
-density, those of the blocks before and after it, and by where it stands (inside an article or main element; inside
-navigation, side bars, footers, forms; inside an element whose class, id or role says so; a heading). A decision
-tree, grown here by Gini impurity on the blocks of the small labelled pages below, keeps or drops each block.
+density, those of the blocks before and after it, and by where it stands (inside an article or main element, or on a
+page that has one; inside navigation, side bars, footers, forms; inside an element whose class, id or role says so; a
+heading). A decision tree, grown here by Gini impurity on the blocks of a small labelled table, keeps or drops each
+block. The table holds the written pages below and pages made by rule, half of them without any element or class
+word that names a part: there only word counts and link densities, own and neighbours', can decide.
 
 Defined results: null and empty html give empty text; a page without content blocks gives empty text; an unclosed
 comment, script or tag runs to the end of the page; stray '<' are text; repeated rows give one row each; an empty
@@ -12,6 +14,7 @@ table gives an empty result; only page_id, url and html are read.
 
 from __future__ import annotations
 
+import random
 import re
 from html import unescape
 
@@ -120,13 +123,14 @@ def blocks(html: str) -> list[tuple[str, int, int, int]]:
     return out
 
 
-N_FEATURES = 11
+FEATURES = ("words", "density", "words before", "density before", "words after", "density after", "article", "aside", "cue", "heading", "page header", "page has article")
 
 
 def features(found: list[tuple[str, int, int, int]]) -> list[tuple[float, ...]]:
     """Word counts and link densities of each block and its neighbours, then its place."""
     dens = [b[2] / b[1] for b in found]
     n = len(found)
+    has = int(any(b[3] & 1 for b in found))
     rows = []
     for i, (_, words, _, flags) in enumerate(found):
         p, q = i - 1, i + 1 if i + 1 < n else -1
@@ -143,6 +147,7 @@ def features(found: list[tuple[str, int, int, int]]) -> list[tuple[float, ...]]:
                 flags >> 2 & 1,
                 flags >> 3 & 1,
                 flags >> 4 & 1,
+                has,
             )
         )
     return rows
@@ -171,7 +176,66 @@ LABELLED = [
 ]
 
 
-def grow(x: np.ndarray, y: np.ndarray, depth: int = 8):
+def made_pages(seed: int = 1, pages: int = 240) -> list[tuple[str, str]]:
+    """Labelled pages by rule: every second one has bare div and p only, some of these just the story, the others
+    name their parts by elements or by classes. Labels follow from the part a block is written for."""
+    rnd = random.Random(seed)
+    out = []
+    for i in range(pages):
+        named = i % 4 // 2 if i % 2 else -1  # -1: bare, 0: elements, 1: classes
+        labels: list[str] = []
+
+        def say(least: int, most: int) -> str:
+            return " ".join("".join(rnd.choice("aeiou") + rnd.choice("lmnrst") for _ in range(rnd.randint(1, 4))) for _ in range(rnd.randint(least, most)))
+
+        def link(least: int, most: int) -> str:
+            return f"<a href=/{rnd.randint(1, 99)}>{say(least, most)}</a>"
+
+        def block(tag: str, inner: str, keep: int) -> str:
+            labels.append(str(keep))
+            return f"<{tag}>{inner}</{tag}>"
+
+        def part(element: str, word: str, inner: str) -> str:
+            return f"<{element}>{inner}</{element}>" if named == 0 else f"<div class={word}>{inner}</div>" if named == 1 else f"<div>{inner}</div>"
+
+        def links(least: int, most: int) -> str:
+            return "".join(block(rnd.choice(("li", "div", "p")), link(1, 9) + (f" {say(1, 1)}" if rnd.random() < 0.2 else ""), 0) for _ in range(rnd.randint(least, most)))
+
+        def text() -> str:
+            kind = rnd.random()
+            if kind < 0.15:
+                return say(1, 5)
+            if kind < 0.4:
+                return f"{say(8, 40)} {link(1, 4)} {say(4, 30)}"
+            return say(6, 110)
+
+        def notice() -> str:
+            return f"<div class={rnd.choice(('ad', 'comments', 'notice'))}>{block('p', say(1, 60), 0)}</div>" if named >= 0 and rnd.random() < 0.5 else ""
+
+        frame = rnd.random() < 0.7
+        page = (part("nav", "menu", links(2, 7)) if frame and (named < 0 or rnd.random() < 0.6) else "") + notice()
+        if named == 0 and rnd.random() < 0.3:
+            page = block("p", say(1, 4), 0) + page
+            labels.insert(0, labels.pop())
+        story = block(rnd.choice(("h1", "p")), say(1, 12), 1)
+        for k in range(rnd.randint(1 if named >= 0 else 3, 9)):
+            story += block("p", say(15, 80) if named < 0 and not k else say(1, 3) if rnd.random() < 0.2 else text(), 1)
+            if rnd.random() < 0.15:
+                story += block("h2", say(1, 6), 1) + block("p", say(15, 80), 1)
+            if named == 0 and rnd.random() < 0.2:
+                story += block("p", link(2, 8), 1) + block("p", say(1, 9), 1)
+            if rnd.random() < 0.1:
+                story += notice()
+        page += part("article", "content", story) + notice()
+        if frame and (rnd.random() < 0.5 or named < 0):
+            page += part("aside", "related", links(2, 6) + (block("p", say(3, 70), 0) if named >= 0 else ""))
+        if frame:
+            page += part("footer", "footer", links(1, 4) + block("p", say(2, 9), 0) if named < 0 else links(0, rnd.choice((0, 0, 4))) + block("p", say(1, 60), 0))
+        out.append((page, " ".join(labels)))
+    return out
+
+
+def grow(x: np.ndarray, y: np.ndarray, depth: int = 10):
     """A binary tree by Gini impurity: a leaf is 0 or 1, else (feature, threshold, at most, above)."""
     share = y.mean() if len(y) else 0.0
     if depth == 0 or share in (0.0, 1.0):
@@ -193,9 +257,9 @@ def grow(x: np.ndarray, y: np.ndarray, depth: int = 8):
 
 
 def trained():
-    """The tree of the labelled pages."""
+    """The tree of the labelled table: the written pages and the made ones."""
     x, y = [], []
-    for html, labels in LABELLED:
+    for html, labels in LABELLED + made_pages():
         rows = features(blocks(html))
         want = [int(v) for v in labels.split()]
         if len(rows) != len(want):
@@ -205,6 +269,18 @@ def trained():
     return grow(np.array(x, float), np.array(y, float))
 
 
+def splits(tree) -> dict[str, int]:
+    """How many nodes of the tree ask for each feature."""
+    found: dict[str, int] = {}
+    todo = [tree]
+    while todo:
+        node = todo.pop()
+        if not isinstance(node, int):
+            found[FEATURES[node[0]]] = found.get(FEATURES[node[0]], 0) + 1
+            todo += node[2:]
+    return found
+
+
 def keep(tree, row: tuple[float, ...]) -> int:
     while not isinstance(tree, int):
         tree = tree[2] if row[tree[0]] <= tree[1] else tree[3]

@@ -315,6 +315,19 @@ def test_html(spark):
     assert [html_text.keep(tree, r) for h, _ in html_text.LABELLED for r in html_text.features(html_text.blocks(h))] == [int(v) for _, s in html_text.LABELLED for v in s.split()]
     page = "<title>no</title><nav>menu <a href=x>a</a></nav><article><h1>T &amp; U</h1><p>a  b\n<b>c</b><p>d&nbsp;&lt;e<script>var x='</p>'</script></article><div class='comments'>bad words of a reader</div><footer>f</footer>"
     assert html_text.main_text(page, tree) == "T & U\na b c\nd <e"
+    # own and neighbours' link densities decide where no element or class names a part
+    assert {"density", "density before", "words"} <= set(html_text.splits(tree))
+    for bare in (0, 1):
+        got = [(html_text.keep(tree, r), int(v)) for h, s in html_text.made_pages(99, 100)[bare::2] for r, v in zip(html_text.features(html_text.blocks(h)), s.split(), strict=True)]
+        hit = sum(g & v for g, v in got)
+        assert 2 * hit / (sum(g for g, _ in got) + sum(v for _, v in got)) >= 0.97
+    plain = f"<div><a href=a>Home</a></div><div><a href=b>News</a></div><div>Harbour plan</div><div>{'the council met again ' * 9}</div><div>{'it was late by then ' * 5}</div><div><a href=c>More on this</a></div><div>Site of the town</div>"
+    assert html_text.main_text(plain, tree).split("\n") == ["Harbour plan", ("the council met again " * 9).strip(), ("it was late by then " * 5).strip()]
+    assert html_text.main_text("<article><h1>Head</h1><p>Te.</p><p>More of it here.</p></article><footer>end of page</footer>", tree) == "Head\nTe.\nMore of it here."
+    assert html_text.main_text("<article><p>Some first words of it.</p><p><a href=a>Only a link</a></p><p>The end.</p></article>", tree) == "Some first words of it.\nOnly a link\nThe end."
+    # the given pages keep their main text in an article: a plain reading of that element
+    for (h,) in spark.read.parquet(f"{SF}/pages.parquet").select("html").collect():
+        assert html_text.main_text(h, tree) == "\n".join(b[0] for b in html_text.blocks(h) if b[3] & 7 == 1)
     # a list of unclosed items far deeper than any page's, before and inside the article
     deep = "<nav><ul>" + "<li>item " * 3000 + "</ul></nav><article><p>Main text.</p>" + "<div>" * 5000 + "<p>Deep text.</p>" + "</div>" * 5000 + "</article><footer>end</footer>"
     assert html_text.main_text(deep, tree) == "Main text.\nDeep text."
