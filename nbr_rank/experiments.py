@@ -64,7 +64,8 @@ def time_per_source(spark: SparkSession, sf: str, k: int = 20, graphs: tuple[str
 
 
 def _cost(g: G.Graph, s: DataFrame, cfg: RankConfig) -> dict[str, tuple]:
-    runs = {"adaptive": methods.adaptive_one_hop(g, s, cfg), "push_walk_tight": baselines.global_push_walk(g, s, cfg, tight=True)}
+    """Push and walk costs; walks are planned, not drawn, since their number is the cost."""
+    runs = {"adaptive": methods.adaptive_one_hop(g, s, cfg, reuse="plan"), "push_walk_tight": baselines.global_push_walk(g, s, cfg, tight=True, reuse="plan")}
     return {k: tuple(measures.mean_cost(r.cost, cfg).first()) for k, r in runs.items()}
 
 
@@ -180,7 +181,7 @@ def loose_and_tight(spark: SparkSession, sf: str, k: int = 10, graph: str = "nex
     rows = []
     for name, run in runs.items():
         for tight in (False, True):
-            c = measures.mean_cost(run(g, s, cfg, tight=tight).cost, cfg).first()
+            c = measures.mean_cost(run(g, s, cfg, tight=tight, reuse="plan").cost, cfg).first()
             rows.append((name, tight, float(c["push_cost"]), float(c["walk_cost"]), float(c["total"]), predicted(name + "_tight" * tight)))
     rows += [("pair", t, None, None, None, predicted("pair" + "_tight" * t)) for t in (False, True)]
     return spark.createDataFrame(rows, "method string, tight boolean, push_cost double, walk_cost double, total double, predicted_units double")
@@ -189,7 +190,7 @@ def loose_and_tight(spark: SparkSession, sf: str, k: int = 10, graph: str = "nex
 def cores(spark: SparkSession, sf: str, k: int = 500, graph: str = "customer_part") -> DataFrame:
     """Speed-up of a queue that hands out sources heaviest first, with the measured costs as task lengths."""
     g = catalog.graph_of(spark, sf, graph)
-    r = methods.adaptive_one_hop(g, T.random_sources(g.nodes, k), RankConfig())
+    r = methods.adaptive_one_hop(g, T.random_sources(g.nodes, k), RankConfig(), reuse="plan")
     jobs = [float(x[0]) for x in r.cost.select((F.col("push_cost") + 0.3 * F.col("walk_cost")).alias("c")).collect()]  # k numbers
     rows = []
     for q, twitter, orkut in ((1, 1.0, 1.0), (5, 4.8, 4.5), (10, 9.0, 8.5), (15, 12.1, 11.4)):

@@ -50,7 +50,11 @@ def pushed_state(g: Graph, sources: DataFrame, cfg: RankConfig, rule: push.Rule,
 def generic_one_hop(
     g: Graph, sources: DataFrame, cfg: RankConfig, rule: push.Rule, budget=None, slope=None, reuse: str = "lazy", walk_store: store.WalkStore | None = None, output: str = "one_hop", plan: str | None = None
 ) -> RankResult:
-    """Push by any rule, then walk from what is left. reuse: 'lazy' or 'eager' shared walks, 'none' walks per source."""
+    """Push by any rule, then walk from what is left. reuse: 'lazy' or 'eager' shared walks, 'none' walks per source.
+
+    'plan' stops before the walks: cost is that of the whole method, for walks are counted when they are planned, and
+    the answer holds the pushed reserves alone, without the guarantee.
+    """
     cfg = cfg if cfg.p_f is not None and cfg.p_f_scope == "pair" else cfg.filled(g.n, estimate.edges_of(g, sources).count() if cfg.p_f_scope == "batch" else None)
     cfg = cfg if cfg.delta is not None else cfg.filled(g.n)
     g.check(cfg)
@@ -58,6 +62,9 @@ def generic_one_hop(
     state = pushed_state(g, sources, cfg, rule, budget, slope, plan)
     need = stored(store.plan(state, cfg), "need")
     pairs = estimate.edges_of(g, sources) if output == "one_hop" else None
+    if reuse == "plan":
+        hit = state.limit(0).select("src", F.col("node").alias("dst"), F.lit(0.0).alias("hit"))
+        return RankResult(estimate.one_hop(state, hit, pairs) if output == "one_hop" else estimate.single_source(state, hit), cost_of(state, need), state, 0)
     if reuse == "none":
         ends = _own_walks(g, need, cfg)
         drawn = ends.count()

@@ -151,6 +151,14 @@ def test_cost_follows_the_edges(spark):
     assert 0.3 < per[1] / per[0] < 3
 
 
+def test_planned_cost_is_the_cost_of_the_run(spark, leaky):
+    src = leaky.nodes.where("deg > 0").select(F.col("id").alias("src"))
+    for run in (methods.adaptive_one_hop, baselines.global_push_walk, baselines.monte_carlo):
+        whole, planned = run(leaky, src, CFG), run(leaky, src, CFG, reuse="plan")
+        assert sorted(map(tuple, planned.cost.collect())) == sorted(map(tuple, whole.cost.collect()))
+        assert planned.drawn == 0 < whole.drawn and planned.answer.count() == whole.answer.count()
+
+
 def test_symmetry_needs_an_undirected_graph(spark):
     g = catalog.graph_of(spark, SF, "next_part")
     t = baselines.power_iteration(g, T.all_sources(g.nodes), CFG, restrict=False).join(g.nodes.select(F.col("id").alias("src"), "deg"), "src").withColumn("x", F.col("pi") * F.col("deg")).cache()
