@@ -141,6 +141,23 @@ def whole_tree(key, n, depth, top):
     return ctw.event_scores(key, p, ctw.top_mix(*above, top), depth)
 
 
+def test_decontamination_recall_of_the_radius(spark):
+    """Edited items against all pairs (a radius of 64 bits lets every pair through to the exact similarity)."""
+    rnd = random.Random(5)
+    items = [(i, " ".join(f"w{rnd.randint(0, 400)}" for _ in range(rnd.randint(60, 200)))) for i in range(60)]
+    docs = []
+    for i, t in items:
+        for k in range(6):
+            w = t.split()
+            for at in rnd.sample(range(len(w)), min(k, len(w) // 40 + 1)):  # a changed word spoils up to five shingles
+                w[at] = f"new{at}"
+            docs.append((10 * i + k, " ".join(["before"] * rnd.randint(0, 30) + w + ["after"] * rnd.randint(0, 30))))
+    d, b = spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    every, found = ({(r["doc_id"], r["item_id"]): r["similarity"] for r in decontam.leaks(d, b, radius=r).collect()} for r in (64, decontam.RADIUS))
+    assert len(every) > 150 and sum(v < 0.9 for v in every.values()) > 20
+    assert len(found) >= 0.9 * len(every) and all(found[k] <= every[k] for k in found)
+
+
 @pytest.mark.parametrize("top", [1, 2])
 def test_context_tree_is_exact(top):
     """Two words: block probabilities by the recursion on explicit counts, bit by bit."""
