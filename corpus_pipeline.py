@@ -48,7 +48,8 @@ STAGES = [
     ("tokens", tokens),
 ]
 
-#: Classifiers, fingerprints and the tokenizer are beyond SQL; tests hold run() against brute force.
+#: Classifiers, fingerprints and the tokenizer are beyond SQL; a test runs the stages in turn and checks the kept rows,
+#: columns and left-over spans; the operators are tested against brute force one by one.
 ORACLE_SQL = None
 
 
