@@ -31,6 +31,7 @@ from .common import table
 
 MARK = "▁"
 REMEMBERED = 400_000
+SHORT = 64  # characters of a stretch that is searched at once and remembered
 UNIT = 1 << 24  # scores are summed as whole numbers, so that ties don't hang on where a sum began
 _STRETCH = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
 
@@ -66,7 +67,7 @@ class Coder:
     """Encodes and decodes with one vocabulary."""
 
     def __init__(self, vocabulary: list[tuple[str, float, int]]):
-        self.root: dict = {}
+        root: dict = {}
         self.pieces: list[bytes] = []
         self.of_byte: dict[int, int] = {}
         least = min((s for p, s, _ in vocabulary if p), default=0.0)
@@ -78,38 +79,76 @@ class Coder:
             if byte >= 0:
                 self.of_byte[byte] = i
             if piece:
-                node = self.root
-                for c in piece:
-                    node = node.setdefault(c, {})
-                node[""] = (i, round(score * UNIT))
+                node = root
+                for c in piece[:-1]:
+                    node = node.setdefault(c, [{}, -1, 0])[0]
+                node.setdefault(piece[-1], [{}, -1, 0])[1:] = i, round(score * UNIT)
                 self.longest = max(self.longest, len(piece))
                 self.splits &= MARK not in piece.lstrip(MARK)
+        self.steps = root  # character: next node, id or -1, score
         self.known: dict[str, array] = {}
 
+    def search_short(self, s: str) -> array:
+        """The ids of search() for a stretch whose back pointers are few: they are kept to its end."""
+        n = len(s)
+        best: list[int | None] = [None] * (n + 1)
+        best[0] = 0
+        start, piece = [0] * (n + 1), [-1] * (n + 1)
+        steps, fallback = self.steps, self.fallback
+        for i in range(n):
+            here = best[i]
+            node, j = steps, i
+            alone = False
+            for c in s[i:] if i else s:
+                step = node.get(c)
+                if step is None:
+                    break
+                j += 1
+                node, which, score = step
+                if which >= 0:
+                    if j == i + 1:
+                        alone = True
+                    old = best[j]
+                    if old is None or here + score > old:
+                        best[j], start[j], piece[j] = here + score, i, which
+            if not alone:
+                total = here + fallback * len(s[i].encode("utf-8", "surrogatepass"))
+                old = best[i + 1]
+                if old is None or total > old:
+                    best[i + 1], start[i + 1], piece[i + 1] = total, i, -1
+        ids: list[int] = []
+        while n:
+            if piece[n] >= 0:
+                ids.append(piece[n])
+            else:
+                ids.extend(self.of_byte.get(b, 0) for b in reversed(s[start[n] : n].encode("utf-8", "surrogatepass")))
+            n = start[n]
+        return array("i", ids[::-1])
+
     def search(self, s: str, out: array) -> int:
         """Appends the ids of the best path through s; returns the most back pointers that were held at once."""
         n, longest = len(s), self.longest
         best = {0: 0}
         back: dict[int, tuple[int, int]] = {}  # position -> start of its last piece, id (-1: bytes)
         done = held = 0
-        root, fallback = self.root, self.fallback
+        root, fallback = self.steps, self.fallback
         for i in range(n):
             here = best.pop(i)
             node, j = root, i
             alone = False
             while j < n:
-                node = node.get(s[j])
-                if node is None:
+                step = node.get(s[j])
+                if step is None:
                     break
                 j += 1
-                hit = node.get("")
-                if hit is not None:
+                node, which, score = step
+                if which >= 0:
                     alone |= j == i + 1
-                    total = here + hit[1]
+                    total = here + score
                     old = best.get(j)
                     if old is None or total > old:
                         best[j] = total
-                        back[j] = (i, hit[0])
+                        back[j] = (i, which)
             if not alone:
                 total = here + fallback * len(s[i].encode("utf-8", "surrogatepass"))
                 old = best.get(i + 1)
@@ -157,12 +196,14 @@ class Coder:
         for piece in _STRETCH.findall(s):
             ids = known.get(piece)
             if ids is None:
-                ids = array("i")
-                self.search(piece, ids)
-                if len(piece) <= 64:
+                if len(piece) <= SHORT:
+                    ids = self.search_short(piece)
                     if len(known) >= REMEMBERED:
                         known.clear()
                     known[piece] = ids
+                else:
+                    ids = array("i")
+                    self.search(piece, ids)
             out.extend(ids)
         return out
 
@@ -177,10 +218,11 @@ SCHEMA = "doc_id long, n_ids long, ids array<int>, decoded_sha256 string"
 def encode_decode(docs: DataFrame, model_file: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_ids, ids, and the digest of the text that the ids decode to."""
     vocabulary = load_vocabulary(model_file or default_model())
-    shared = docs.sparkSession.sparkContext.broadcast(vocabulary)  # as many entries as the model has pieces
+    shared = docs.sparkSession.sparkContext.broadcast({"vocabulary": vocabulary})  # as many entries as the model has pieces
 
     def run(batches):
-        coder = Coder(shared.value)
+        held = shared.value  # stays with the worker, and so do its trie and what it remembers
+        coder = held.get("coder") or held.setdefault("coder", Coder(held["vocabulary"]))
         for whole in batches:
             for at in range(0, whole.num_rows, 1000):
                 b = whole.slice(at, 1000)

@@ -491,3 +491,25 @@ def test_warc_oracle(spark):
     want = sorted(map(str, con.sql(warc.ORACLE["op8_warc_zstd"]).fetchall()))
     cols = con.sql(warc.ORACLE["op8_warc_zstd"]).columns
     assert sorted(str(tuple(r[c] for c in cols)) for r in warc.op8_warc_zstd(spark, SF).collect()) == want
+
+
+def test_short_stretches_are_searched_in_fewer_steps_with_equal_ids():
+    import random
+    import time
+    from array import array
+
+    from nbr_rank.llm import spm
+
+    coder = spm.Coder(spm.load_vocabulary(spm.default_model()))
+    draw = random.Random(5)
+    words = [spm.MARK * draw.randint(0, 2) + "".join(draw.choice("etaoinshrdlucmfwypéß中😀\ud800") for _ in range(draw.randint(1, 62))) for _ in range(4000)]
+    took = [0.0, 0.0]
+    for w in words:
+        out = array("i")
+        at = time.process_time()
+        coder.search(w, out)
+        mid = time.process_time()
+        assert coder.search_short(w) == out
+        took[0] += mid - at
+        took[1] += time.process_time() - mid
+    assert took[1] < 0.9 * took[0]
