@@ -63,3 +63,14 @@ def test_states_are_given_back_unwritten(spark, tight, monkeypatch, name):
     before = written(spark, "state")
     got = run()
     assert got and written(spark, "state") == before and equal(got, relational(monkeypatch, run))
+
+
+@pytest.mark.parametrize("name", ["one_hop_adaptive_customer_supplier_all", "one_hop_reuse_eager_all", "one_hop_restart"])
+def test_answers_write_neither_states_nor_walks(spark, monkeypatch, name):
+    run = lambda: {(r["src"], r["dst"]): (r["score"],) for r in catalog.queries()[name](spark, SF).collect()}
+    before = [written(spark, x) for x in ("state", "store")]
+    got = run()
+    assert got and [written(spark, x) for x in ("state", "store")] == before
+    with monkeypatch.context() as m:
+        m.setattr(catalog.methods, "_in_tasks", lambda *a: None)
+        assert set(got) == set(want := run()) and all(abs(got[k][0] - want[k][0]) < 2e-6 for k in want)
