@@ -1,5 +1,6 @@
 """Graphs that fit as packed arrays only, and states that are summed or given back without being written."""
 
+import hashlib
 import os
 from urllib.parse import urlparse
 
@@ -7,7 +8,7 @@ import numpy as np
 import pytest
 
 from nbr_rank import catalog
-from nbr_rank.operators.walks import Csr, Packed, runs
+from nbr_rank.operators.walks import Csr, Packed, pieces, runs, units
 
 SF = "/root/testdata/sf0.001"
 
@@ -65,7 +66,7 @@ def test_states_are_given_back_unwritten(spark, tight, monkeypatch, name):
     assert got and written(spark, "state") == before and equal(got, relational(monkeypatch, run))
 
 
-@pytest.mark.parametrize("name", ["one_hop_adaptive_customer_supplier_all", "one_hop_reuse_eager_all", "one_hop_restart"])
+@pytest.mark.parametrize("name", ["one_hop_adaptive_customer_supplier_all", "one_hop_reuse_eager_all", "one_hop_restart", "push_walk_indexed"])
 def test_answers_write_neither_states_nor_walks(spark, monkeypatch, name):
     run = lambda: {(r["src"], r["dst"]): (r["score"],) for r in catalog.queries()[name](spark, SF).collect()}
     before = [written(spark, x) for x in ("state", "store")]
@@ -74,3 +75,27 @@ def test_answers_write_neither_states_nor_walks(spark, monkeypatch, name):
     with monkeypatch.context() as m:
         m.setattr(catalog.methods, "_in_tasks", lambda *a: None)
         assert set(got) == set(want := run()) and all(abs(got[k][0] - want[k][0]) < 2e-6 for k in want)
+
+
+def test_md5_draws_are_those_of_the_library():
+    rng = np.random.default_rng(3)
+    for top, numbers in ((10, 3), (10**9, 300), (1 << 62, 1 << 62)):  # the last ones take more than one block
+        start, idx = rng.integers(-9, top, 400), rng.integers(0, numbers, 400)
+        for seed, draw in ((7, 0), (-(1 << 40), 101)):
+            want = [int(hashlib.md5(f"{seed}|{s}|{i}|{draw}".encode()).hexdigest()[:8], 16) / 4294967296.0 for s, i in zip(start, idx, strict=True)]
+            assert units("md5", seed, start, idx, draw).tolist() == want
+
+
+def test_walks_are_numbered_and_counted_in_tasks(spark):
+    g, need = catalog._need100(spark, SF, "customer_part")
+    ends, counts = catalog.walks.simulate(need, g, catalog.CFG), catalog.walks.lengths(need, g, catalog.CFG)
+    for df in (ends, counts):  # no row a walk goes into a task
+        assert "Generate" not in df._jdf.queryExecution().optimizedPlan().toString()
+    n = {}
+    for r in catalog.walks.simulate(need, g, catalog.CFG, "relational").collect():
+        n[r["steps"]] = n.get(r["steps"], 0) + 1
+    assert {r["steps"]: r["n_walks"] for r in counts.collect()} == n and sum(n.values()) == 2000
+    lo, hi = np.array([0, 5, 2, 0]), np.array([3, 5, 3, 9])
+    cut = [(i, x) for at, a, b in pieces(lo, hi, 4) for i, u, v in zip(at, a, b, strict=True) for x in range(u, v)]
+    assert cut == [(i, x) for i in range(4) for x in range(lo[i], hi[i])]
+    assert all((b - a).sum() <= 4 for _, a, b in pieces(lo, hi, 4))
