@@ -8,7 +8,9 @@ import numpy as np
 import pytest
 
 from nbr_rank import catalog
+from nbr_rank.config import RankConfig
 from nbr_rank.operators.walks import Csr, Packed, pieces, runs, units
+from nbr_rank.plans import baselines
 
 SF = "/root/testdata/sf0.001"
 
@@ -99,3 +101,14 @@ def test_walks_are_numbered_and_counted_in_tasks(spark):
     cut = [(i, x) for at, a, b in pieces(lo, hi, 4) for i, u, v in zip(at, a, b, strict=True) for x in range(u, v)]
     assert cut == [(i, x) for i in range(4) for x in range(lo[i], hi[i])]
     assert all((b - a).sum() <= 4 for _, a, b in pieces(lo, hi, 4))
+
+
+@pytest.mark.parametrize("graph, tight, dangling", [("next_user", False, "absorb"), ("next_part", True, "absorb"), ("page_links", True, "absorb"), ("page_links", True, "restart")])
+def test_pairs_write_neither_residues_nor_walks(spark, graph, tight, dangling):
+    g = catalog.graph_of(spark, SF, graph)
+    pairs = g.edges.where("src % 3 = 0").withColumnRenamed("dst", "target")
+    run = lambda plan: {(r["src"], r["dst"]): (r["score"],) for r in baselines.bidirectional(g, pairs, RankConfig(dangling=dangling), tight, plan=plan).collect()}
+    before = [written(spark, x) for x in ("reverse", "pair_ends")]
+    got = run(None)
+    assert [written(spark, x) for x in ("reverse", "pair_ends")] == before
+    assert len(got) == pairs.count() and equal(got, run("relational"))
