@@ -38,7 +38,7 @@ from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import crc_mod10, shuffle_partitions, stored, table
+from .common import crc_mod10, give_back, shuffle_partitions, stored, table
 
 DEPTH = 6
 TOP = 2  # contexts of so many bytes and more stay within a task
@@ -88,10 +88,13 @@ def text_events(texts: list[bytes], depth: int = DEPTH) -> tuple[np.ndarray, np.
     data = np.frombuffer(b"".join([*(x for t in texts for x in (pad, t)), bytes(8)]), np.uint8)
     # eight bytes from each place on as one little-endian number: context bytes, oldest lowest, then the coded byte
     own = np.ndarray((len(data) - 8,), "<u8", data, 0, (1,))
-    at = np.repeat(np.arange(len(texts)) * depth, n) + np.arange(int(n.sum()))
-    v = own[at]
-    context = v & np.uint64((1 << 8 * depth) - 1)
-    return (context << np.uint64(8) | (v >> np.uint64(8 * depth)) & np.uint64(255)).view(np.int64), n
+    starts = np.ones(len(own), bool)  # but the last places of a text, whose coded byte is of the next one's padding
+    starts[(np.cumsum(n + depth)[:, None] - np.arange(1, depth + 1)).ravel()] = False
+    key = own[starts]
+    key &= np.uint64((1 << 8 * depth) - 1)
+    key <<= np.uint64(8)
+    key |= data[depth : depth + len(own)][starts]
+    return key.view(np.int64), n
 
 
 def tree(key: np.ndarray, n: np.ndarray, depth: int = DEPTH, top: int = 1) -> tuple[np.ndarray, tuple[np.ndarray, ...]]:
@@ -197,6 +200,26 @@ def merged(keys: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray
     return key[first], np.add.reduceat(n, first) if len(key) else n
 
 
+def joined(key: np.ndarray, n: np.ndarray, more: np.ndarray, m: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """merged() of two lots of distinct, ascending keys without sorting, which takes less memory; n is changed."""
+    if not len(key):
+        return more, m
+    at = np.searchsorted(key, more)
+    known = key[np.minimum(at, len(key) - 1)] == more
+    n[at[known]] += m[known]
+    at, more, m = at[~known], more[~known], m[~known]
+    at += np.arange(len(at))
+    old = np.ones(len(key) + len(at), bool)
+    old[at] = False
+
+    def woven(x, y):
+        out = np.empty(len(old), x.dtype)
+        out[old], out[at] = x, y
+        return out
+
+    return woven(key, more), woven(n, m)
+
+
 def tallied(key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Distinct keys, ascending, and how often each occurs."""
     key = np.sort(key)
@@ -209,11 +232,15 @@ class Lookup:
 
     def __init__(self, key: np.ndarray, value: np.ndarray):
         self.shift = np.uint64(63 - max(1, len(key)).bit_length())
-        h = self._hash(key)
+        h = self._hash(key).astype(np.uint32 if self.shift >= 32 else np.int64)
         order = np.argsort(h)
-        self.key, self.value = key[order], value[order]
-        self.head = np.cumsum(np.bincount(h, minlength=1 << int(64 - self.shift))).astype(np.int32)
-        self.head[1:], self.head[0] = self.head[:-1].copy(), 0
+        self.key, self.value, h = key[order], value[order], h[order]
+        del order
+        # places of the first key of each hash, in steps that take little memory
+        self.head = np.zeros((1 << int(64 - self.shift)) + 1, np.int32 if len(key) < 1 << 31 else np.int64)
+        first = np.flatnonzero(np.r_[True, h[1:] != h[:-1]]) if len(h) else np.zeros(0, np.int64)
+        self.head[h[first].astype(np.int64) + 1] = np.diff(np.r_[first, len(h)])
+        np.cumsum(self.head, dtype=self.head.dtype, out=self.head)
 
     def _hash(self, key: np.ndarray) -> np.ndarray:
         return (key.view(np.uint64) * _MULTIPLIER >> self.shift).view(np.int64)
@@ -307,10 +334,10 @@ def _rows(chunk: int, kind: str, b: list[int], items: list[bytes], counts: list[
 
 def chunk_events(chunk: int, keys: list[np.ndarray], counts: list[np.ndarray], buckets: int, depth: int = DEPTH) -> pa.RecordBatch:
     """The distinct events of a chunk by bucket."""
-    key, n = merged(keys, counts)
-    bucket = bucket_of(key, buckets, depth)
+    key, n = (keys[0], counts[0]) if len(keys) == 1 else merged(keys, counts)
+    bucket = np.concatenate([np.zeros(0, np.min_scalar_type(buckets)), *(bucket_of(key[i : i + (1 << 20)], buckets, depth).astype(np.min_scalar_type(buckets)) for i in range(0, len(key), 1 << 20))])
     order = np.argsort(bucket, kind="stable")
-    at = np.searchsorted(bucket[order], np.arange(buckets + 1))
+    at = np.r_[0, np.cumsum(np.bincount(bucket, minlength=buckets))]
     own = [(i, order[at[i] : at[i + 1]]) for i in range(buckets) if at[i] < at[i + 1]]
     return _rows(chunk, "event", [i for i, _ in own], [packed(key[x]) for _, x in own], [packed(n[x]) for _, x in own])
 
@@ -334,9 +361,9 @@ def gathered(rows: DataFrame, buckets: int, depth: int = DEPTH) -> DataFrame:
             for held, texts in held_out.items():
                 if texts:
                     key, n = tallied(text_events(texts, depth)[0])
-                    keys.append(key)
-                    counts.append(n * (not held))
                     texts.clear()
+                    n *= not held
+                    keys[:], counts[:] = ([x] for x in (joined(keys[0], counts[0], key, n) if keys else (key, n)))
 
         def out():
             take()
@@ -344,7 +371,7 @@ def gathered(rows: DataFrame, buckets: int, depth: int = DEPTH) -> DataFrame:
                 yield chunk_events(now, keys, counts, buckets, depth)
                 yield chunk_words(now, train, buckets)
 
-        for b in batches:
+        for b in few_rows(batches):
             for chunk, text, held in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
                 if chunk != now:
                     yield from out()
@@ -362,6 +389,8 @@ def gathered(rows: DataFrame, buckets: int, depth: int = DEPTH) -> DataFrame:
                     take()
                     size = 0
         yield from out()
+        keys.clear(), counts.clear(), train.clear()
+        give_back()
 
     return rows.mapInArrow(run, "chunk long, kind string, b long, items binary, counts binary")
 
@@ -416,6 +445,13 @@ def sent_back(pieces: DataFrame, events: DataFrame) -> DataFrame:
     return pieces.select("chunk", "b", "items").groupBy("b").cogroup(events.groupBy("b")).applyInArrow(look, "chunk long, b long, items binary, logp binary")
 
 
+def few_rows(batches):
+    """The batches in parts, so that not all texts of a batch are held twice."""
+    for b in batches:
+        for i in range(0, b.num_rows, 500):
+            yield b.slice(i, 500)
+
+
 def text_scores(texts: list[bytes], found: Lookup, depth: int = DEPTH) -> tuple[np.ndarray, np.ndarray]:
     """(log10 chance, number of bytes) of each coded text."""
     total, size = [np.zeros(0)], [np.zeros(0, np.int64)]
@@ -485,6 +521,7 @@ def scored(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col
         lb = np.log10((c + SMOOTH) / below)
         base_end = math.log10((ends + SMOOTH) / below)
         found = Lookup(np.concatenate([unpacked(k.as_py()) for k in of_events.column("items")]), np.concatenate([unpacked(x.as_py()).astype(np.int32) for x in of_events.column("logp")]))
+        give_back()
         n, known_, base, total_logp, size = [], [], [], [], []
         for lo, hi in blocks(texts):
             split = [t.lower().split() for t in texts[lo:hi]]
@@ -499,6 +536,8 @@ def scored(docs: DataFrame, depth: int = DEPTH, id_col: str = "doc_id", text_col
         score = np.concatenate(total_logp)
         bits = -score * math.log2(10) / np.concatenate(size)
         k = len(texts)
+        del found, texts
+        give_back()
         return pa.table(
             [left.column("doc_id"), left.column("held_out"), pa.array(n, pa.int64()), pa.array(known_, pa.int64()), pa.array([total] * k, pa.int64()), pa.array(base, pa.float64()), pa.array(score), pa.array(bits)],
             names=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "bits_per_byte"],

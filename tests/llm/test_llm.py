@@ -5,9 +5,12 @@ import hashlib
 import math
 import random
 import re
+import tracemalloc
+import types
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -263,6 +266,42 @@ def test_context_tree_lookup():
         assert (ctw.Lookup(key, value)[key[asked]] == value[asked]).all()
 
 
+def _peak(run) -> int:
+    tracemalloc.start()
+    run()
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    return peak
+
+
+def test_ctw_takes_little_memory_at_once(monkeypatch):
+    monkeypatch.setattr(ctw, "BLOCK_BYTES", 1 << 18)
+    rng = np.random.default_rng(3)
+    key = np.unique(rng.integers(0, 1 << 56, 1_000_000))
+    assert _peak(lambda: ctw.Lookup(key, np.ones(len(key), np.int32))) < 56 * len(key)
+    texts = [rng.integers(97, 123, 1 << 17, np.uint8).tobytes() for _ in range(32)]  # few equal events
+    rows = types.SimpleNamespace(mapInArrow=lambda run, schema: run)
+    batch = pa.RecordBatch.from_arrays([pa.array([1] * 32), pa.array(texts), pa.array([i % 2 == 0 for i in range(32)])], names=["chunk", "bytes", "held_out"])
+    size = sum(map(len, texts))
+    events = []
+    assert _peak(lambda: events.extend(ctw.gathered(rows, 256)(iter([batch])))) < 45 * size
+    key, n = ctw.tallied(ctw.text_events([ctw.coded(t) for t in texts])[0])
+    found = np.sort(np.concatenate([ctw.unpacked(x) for x in events[0].column(3).to_pylist()]))
+    assert (found == key).all()
+    trained = sum(len(ctw.coded(t)) for t in texts[1::2])
+    assert sum(int(ctw.unpacked(x).sum()) for x in events[0].column(4).to_pylist()) == trained
+
+
+def test_ctw_joins_counts_as_merging_does():
+    rng = np.random.default_rng(4)
+    key, n = np.zeros(0, np.int64), np.zeros(0, np.int64)
+    lots = [ctw.tallied(rng.integers(0, 50, size)) for size in (0, 30, 1, 0, 200)]
+    for more, m in lots:
+        key, n = ctw.joined(key, n, more, m.copy())
+    for x, y in zip((key, n), ctw.merged(*(list(x) for x in zip(*lots))), strict=True):
+        assert (x == y).all()
+
+
 def test_context_tree_beats_the_word_model_on_held_out_texts(spark):
     """Mean log10 chance of a token over the held-out tenth of sf0.01, and one huge word."""
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
