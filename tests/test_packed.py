@@ -6,9 +6,12 @@ from urllib.parse import urlparse
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from nbr_rank import catalog
 from nbr_rank.config import RankConfig
+from nbr_rank.operators import graph as G
+from nbr_rank.operators import importance
 from nbr_rank.operators.walks import Csr, Packed, pieces, runs, units
 from nbr_rank.plans import baselines
 
@@ -112,3 +115,22 @@ def test_pairs_write_neither_residues_nor_walks(spark, graph, tight, dangling):
     got = run(None)
     assert [written(spark, x) for x in ("reverse", "pair_ends")] == before
     assert len(got) == pairs.count() and equal(got, run("relational"))
+
+
+def test_affinity_in_tasks_equals_the_joins(spark, monkeypatch):
+    """Ties, zero weights, a source with one edge and one with zero weights only; lots of a few arcs; messages not written."""
+    pairs = {(a, b) for a in range(12) for b in range(0, 12, 1 + a % 3) if a != b} | {(20, 3), (21, 3), (21, 4), (3, 20), (4, 21)}
+    g = G.build(spark.createDataFrame(sorted(pairs), "src long, dst long"))
+    w = g.edges.select("src", "dst", F.when(F.col("src") == 21, 0.0).otherwise((F.col("src") * F.col("dst") % 4).cast("double")).alias("weight")).where("dst <> 5")
+    s = spark.createDataFrame([(1,), (2,), (20,), (21,)], "src long")
+    written = []
+    monkeypatch.setattr(importance, "LOT", 7)
+    monkeypatch.setattr(importance, "stored", lambda df, name, put=importance.stored: written.append(name) or put(df, name))
+    for rounds in (0, 1, 5):
+        found = {plan: {(r["src"], r["dst"]): r["score"] for r in importance.affinity(g, w, rounds, sources=s, plan=plan).collect()} for plan in ("kernel", "relational")}
+        assert found["kernel"].keys() == found["relational"].keys() == {x for x in pairs if x[0] in (1, 2, 20, 21)}
+        for x, score in found["relational"].items():
+            assert (found["kernel"][x] is None) == (score is None) and found["kernel"][x] == pytest.approx(score)
+    written.clear()
+    importance.affinity(g, w, 5, sources=s).count()
+    assert written == ["affinity_lots"]
