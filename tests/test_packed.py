@@ -13,7 +13,7 @@ from nbr_rank.config import RankConfig
 from nbr_rank.operators import graph as G
 from nbr_rank.operators import importance
 from nbr_rank.operators.walks import Csr, Packed, pieces, runs, units
-from nbr_rank.plans import baselines
+from nbr_rank.plans import baselines, kernel
 
 SF = "/root/testdata/sf0.001"
 
@@ -134,3 +134,19 @@ def test_affinity_in_tasks_equals_the_joins(spark, monkeypatch):
     written.clear()
     importance.affinity(g, w, 5, sources=s).count()
     assert written == ["affinity_lots"]
+
+
+def test_truth_is_worked_out_in_several_tasks_over_what_a_source_reaches(spark):
+    """A ring of 700, one of 800 with chords, and dangling nodes: exact against the relational plan, no task for all."""
+    pairs = [(i, (i + 1) % 700) for i in range(700)] + [(1000 + i, 1000 + (i * k + 1) % 800) for i in range(800) for k in (1, 3) if i % 50]
+    g = G.build(spark.createDataFrame(sorted({(a, b) for a, b in pairs if a != b}), "src long, dst long"))
+    s = spark.createDataFrame([(i,) for i in (0, 1, 2, 350, 1000, 1001, 1400, 1050, 1799)], "src long")
+    csr = Csr.of(g)
+    assert len(kernel.reached(csr, 0)) == 700 == len(kernel.Turned(csr, kernel.reached(csr, 0)).owner)
+    for dangling in ("absorb", "restart"):
+        cfg = RankConfig(dangling=dangling).filled(g.n)
+        found = kernel.truth(s, g, cfg, 1e-6).withColumn("task", F.spark_partition_id()).collect()
+        assert len({r["task"] for r in found}) > 1
+        want = {(r["src"], r["dst"]): r["pi"] for r in baselines.power_iteration(g, s, cfg, 1e-6, restrict=False, plan="relational").collect()}
+        own = {(r["src"], r["dst"]): r["pi"] for r in found}
+        assert own.keys() >= want.keys() and all(own[k] == pytest.approx(want.get(k, 0.0), abs=1e-5) for k in own)
