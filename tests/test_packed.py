@@ -150,3 +150,23 @@ def test_truth_is_worked_out_in_several_tasks_over_what_a_source_reaches(spark):
         want = {(r["src"], r["dst"]): r["pi"] for r in baselines.power_iteration(g, s, cfg, 1e-6, restrict=False, plan="relational").collect()}
         own = {(r["src"], r["dst"]): r["pi"] for r in found}
         assert own.keys() >= want.keys() and all(own[k] == pytest.approx(want.get(k, 0.0), abs=1e-5) for k in own)
+
+
+@pytest.mark.parametrize("dangling", ["absorb", "restart"])
+@pytest.mark.parametrize("plan", ["residues", "store", "neither"])
+def test_pairs_over_the_bound_stay_in_tasks(spark, monkeypatch, plan, dangling):
+    """Residues, walks or both over the broadcast bound, walks kept for few sources at a time: equal scores, and neither
+    residues of pairs nor walks are joined."""
+    g, cfg = catalog.graph_of(spark, SF, "page_links" if dangling == "restart" else "next_user"), RankConfig(dangling=dangling)
+    pairs = g.edges.withColumnRenamed("dst", "target")
+    run = lambda plan=None: {(r["src"], r["dst"]): (r["score"],) for r in baselines.bidirectional(g, pairs, cfg, True, plan=plan).collect()}
+    want = run("relational")
+    if plan != "residues":
+        monkeypatch.setattr(kernel, "_residues", lambda *a: None)
+    if plan != "store":
+        monkeypatch.setattr(kernel, "draw", lambda *a: (None, 0))
+    monkeypatch.setattr(kernel, "LOCAL", 1 << 14)
+    before = [written(spark, x) for x in ("reverse", "pair_ends")]
+    got = run()
+    assert [written(spark, x) for x in ("reverse", "pair_ends")] == before
+    assert len(got) == g.m and equal(got, want)
