@@ -2,17 +2,14 @@
 
 from __future__ import annotations
 
-from functools import cache
-
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from . import oracle as O
-from .catalog import CFG, K, graph_of, over_all, query, r6, sources
+from .catalog import CFG, K, graph_of, meetings_of, over_all, query, r6, sources
 from .config import RankConfig
 from .operators import ab, importance
 from .plans import methods
-from .session import stored
 from .sources import tables as T
 from .sources.tables import table
 from .streaming import events as st
@@ -347,7 +344,7 @@ def _arm_scores(spark, sf):
     """Per arm, when called: src, dst, score for all edges of all inactive customers to their friends."""
     g = graph_of(spark, sf, "customer_customer")
     s = T.inactive_customers(spark, sf).join(g.nodes.where("deg > 0"), F.col("src") == F.col("id"), "left_semi")
-    meetings = cache(lambda: stored(T.buyer_meetings(spark, sf).groupBy(F.col("a").alias("src"), F.col("b").alias("dst")).agg(F.count("*").cast("double").alias("score")), "meetings"))  # of all months
+    meetings = lambda: meetings_of(spark, sf)  # noqa: E731 - of all months
     return {
         "ppr": lambda: methods.adaptive_one_hop(g, s, RankConfig()).answer,
         "affinity": lambda: importance.affinity(g, meetings().withColumnRenamed("score", "weight"), 4, sources=s),

@@ -22,7 +22,7 @@ def global_pagerank(g: Graph, cfg: RankConfig, tol: float = 1e-9, rounds_per_job
     """id, score: stop distribution of walks from a uniform start; dangling nodes absorb, or send a walk to a new uniform
     start (restart: the chances of the walks that stop, over their share)."""
     g.check(cfg)
-    if (plan or ("kernel" if g.small else "relational")) == "kernel":
+    if (plan or ("kernel" if g.packed else "relational")) == "kernel":
         return kernel.pagerank(g, cfg, tol)
     rounds = math.ceil(math.log(tol) / math.log(1 - cfg.alpha))
     adj = g.adjacency

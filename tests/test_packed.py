@@ -170,3 +170,32 @@ def test_pairs_over_the_bound_stay_in_tasks(spark, monkeypatch, plan, dangling):
     got = run()
     assert [written(spark, x) for x in ("reverse", "pair_ends")] == before
     assert len(got) == g.m and equal(got, want)
+
+
+@pytest.mark.parametrize("dangling", ["absorb", "restart"])
+def test_iteration_over_packed_arrays_only(spark, tight, dangling):
+    """Graphs over sixteen bytes an arc: no joins for power iteration and pagerank, and the values of the joins."""
+    g, cfg = G.build(catalog.T.customer_part(spark, SF).where("src % 7 <> 0")), RankConfig(dangling=dangling)
+    assert g.packed and not g.small and g.nodes.where("deg = 0").count()
+    s = catalog.T.random_sources(g.nodes, 3)
+    before = [written(spark, x) for x in ("state", "pagerank")]
+    truth = {(r["src"], r["dst"]): (r["pi"],) for r in baselines.power_iteration(g, s, cfg, 1e-2, restrict=False).collect()}
+    rank = {r["id"]: (r["score"],) for r in importance.global_pagerank(g, cfg, 1e-2).collect()}
+    assert [written(spark, x) for x in ("state", "pagerank")] == before
+    if dangling == "absorb":  # under restart the joins stop after a fixed number of rounds, so they differ by the tolerance
+        assert equal(truth, {(r["src"], r["dst"]): (r["pi"],) for r in baselines.power_iteration(g, s, cfg, 1e-2, restrict=False, plan="relational").collect()})
+    assert equal(rank, {r["id"]: (r["score"],) for r in importance.global_pagerank(g, cfg, 1e-2, plan="relational").collect()})
+    spark.conf.unset("nbr_rank.broadcastMaxBytes")  # the arcs that a source reaches, turned round
+    assert equal(truth, {(r["src"], r["dst"]): (r["pi"],) for r in baselines.power_iteration(g, s, cfg, 1e-2, restrict=False).collect()})
+
+
+def test_meetings_are_worked_out_once(spark, monkeypatch):
+    put = []
+    for module in (catalog, G):
+        monkeypatch.setattr(module, "stored", lambda df, name, put_=module.stored: put.append(name) or put_(df, name))
+    for kept in (catalog._GRAPHS, catalog._MEETINGS):
+        for key in [k for k in kept if k[1] == SF and (len(k) == 2 or k[2] == "customer_customer")]:
+            monkeypatch.delitem(kept, key)
+    g = catalog.graph_of(spark, SF, "customer_customer")
+    assert catalog.meetings_of(spark, SF).count() == g.m and put == ["meetings", "nodes"]
+    assert set(map(tuple, g.edges.collect())) == set(map(tuple, catalog.T.customer_customer(spark, SF).collect()))
