@@ -199,3 +199,31 @@ def test_meetings_are_worked_out_once(spark, monkeypatch):
     g = catalog.graph_of(spark, SF, "customer_customer")
     assert catalog.meetings_of(spark, SF).count() == g.m and put == ["meetings", "nodes"]
     assert set(map(tuple, g.edges.collect())) == set(map(tuple, catalog.T.customer_customer(spark, SF).collect()))
+
+
+def test_an_index_that_has_every_walk_needs_no_push_to_count_them(spark, monkeypatch):
+    g, cfg = catalog.graph_of(spark, SF, "next_user"), RankConfig()
+    s = catalog.T.random_sources(g.nodes, 10)
+    scores = lambda r: {(x["src"], x["dst"]): (x["score"],) for x in r.answer.collect()}
+    want = baselines.global_push_walk_indexed(g, s, cfg, baselines.indexed_push_walk(g, cfg))  # by tables
+    counted = []
+    monkeypatch.setattr(kernel, "most_needed", lambda *a, f=kernel.most_needed: counted.append(1) or f(*a))
+    found = baselines.global_push_walk_indexed(g, s, cfg)
+    assert not counted and equal(scores(found), scores(want))
+    few = baselines.index_need(g, cfg).withColumn("need", F.lit(1).cast("long"))  # an index that is too small is filled up
+    assert equal(scores(baselines.global_push_walk(g, s, cfg, ahead=few)), scores(want)) and counted
+
+
+@pytest.mark.parametrize("kept", [0, 1 << 22])
+def test_wide_and_narrow_pushes_agree(spark, monkeypatch, kept):
+    monkeypatch.setattr(kernel, "KEPT", kept)
+    csr = Csr.of(catalog.graph_of(spark, SF, "next_user"))
+    wide = Csr(np.r_[csr.ids, csr.ids.max() + 1 + np.arange(200_000)], np.r_[csr.offset, np.full(200_000, csr.offset[-1])], csr.to.lo, csr.to.hi)  # never half of the nodes
+    got = []
+    for c in (csr, wide):
+        x = kernel.Space(len(c.ids))
+        at, rounds = kernel.push_one(c, 3, 1e-7, 0.2, False, None, x)
+        got.append((rounds, sorted(at.tolist()), x.r[: len(csr.ids)], x.p[: len(csr.ids)], x.c[: len(csr.ids)].tolist()))
+    (a, b), (u, v) = zip(got[0][:2], got[1][:2], strict=True)
+    assert a == b > 5 and u == v and got[0][4] == got[1][4]
+    assert np.allclose(got[0][2], got[1][2], atol=1e-14) and np.allclose(got[0][3], got[1][3], atol=1e-14)
